@@ -1,0 +1 @@
+"""Concept similarity across ontologies, as DataFrames."""
