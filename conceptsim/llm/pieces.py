@@ -18,6 +18,7 @@ import hashlib
 import heapq
 import re
 from collections.abc import Iterable, Iterator
+from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -28,8 +29,8 @@ from .common import slices
 
 SPACE = "▁"
 LONG = 2048
-#: Distinct segments that a worker remembers; beyond it the memory is emptied (speed only, never results).
-REMEMBERED = 150_000
+#: Distinct segments that a worker remembers; beyond it only those in use stay (speed only, never results).
+REMEMBERED = 300_000
 _NONE = np.int32(2**31 - 1)
 
 
@@ -70,8 +71,19 @@ class PieceModel:
                 self.first[ord(c)] = i
         self.lookup = dict(zip(self.key.tolist(), zip(self.rank.tolist(), self.merged.tolist(), strict=True), strict=True))
         self.known: dict[str, tuple[str, int, str]] = {}
+        self.digits, self.shown = [str(i) for i in range(n)], [t.replace(SPACE, " ") for t in self.text]
+        self.low = max([2, *self.byte.values()])  # ids up to here need more than a look at their text
+        spans = {p[i : i + 2] for p in ids for i in range(len(p) - 1)}
+        self.marks = frozenset(m for m in ".,;:!?" if m in ids and not any(b[1] == m and b[0].isalpha() for b in spans))
         self.split = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+").findall
 
+    def _segments(self, text: str) -> list[str]:
+        """Segments without the ``▁`` that each begins with."""
+        words = text.split(" ")
+        if "" in words or SPACE in text:
+            return [s[1:] for s in self.split(SPACE + text.replace(" ", SPACE))] if text else []
+        return words
+
     @classmethod
     def of(cls, path: str) -> PieceModel:
         if path not in cls._made:
@@ -120,48 +132,55 @@ class PieceModel:
         point = np.frombuffer("".join(segments[i] for i in todo).encode("utf-32-le"), np.uint32).astype(np.int64)
         seg = np.repeat(np.asarray(todo), [len(segments[i]) for i in todo])
         sym = np.where(point < len(self.first), self.first[np.minimum(point, len(self.first) - 1)], -1).astype(np.int64)
-        while len(seg):
-            n = len(seg)
-            pair = np.full(n, -1, np.int64)
-            near = (seg[1:] == seg[:-1]) & (sym[1:] >= 0) & (sym[:-1] >= 0)
-            pair[:-1][near] = sym[:-1][near] * self.span + sym[1:][near]
+
+        def ranks(i: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            """Rank of the pair at each position with the next one, and the symbol it makes."""
+            j = np.minimum(i + 1, len(seg) - 1)
+            ok = (j > i) & (seg[j] == seg[i]) & (sym[i] >= 0) & (sym[j] >= 0)
+            pair = np.where(ok, sym[i] * self.span + sym[j], -1)
             at = np.minimum(np.searchsorted(self.key, pair), len(self.key) - 1)
-            rank = np.where(self.key[at] == pair, self.rank[at], _NONE)
+            return np.where(self.key[at] == pair, self.rank[at], _NONE), self.merged[at]
+
+        rank, makes = ranks(np.arange(len(seg)))
+        while len(seg):
             starts = np.flatnonzero(np.concatenate(([True], seg[1:] != seg[:-1])))
-            sizes = np.diff(np.append(starts, n))
+            sizes = np.diff(np.append(starts, len(seg)))
             best = np.minimum.reduceat(rank, starts)
             ended = best == _NONE
             if ended.any():
                 gone = np.repeat(ended, sizes)
-                s, p, w = sym[gone], point[gone], starts[ended]
-                plain = ((s >= 0) & (s < self.size)).all()
-                flat, edge = s.tolist(), np.concatenate(([0], np.cumsum(sizes[ended]))).tolist()
-                points = None if plain else p.tolist()
+                s, w = sym[gone], starts[ended]
+                edge = np.cumsum(sizes[ended]) - sizes[ended]
+                plain = (~np.logical_or.reduceat((s < 0) | (s >= self.size), edge)).tolist()
+                flat, points, edges = s.tolist(), None if all(plain) else point[gone].tolist(), [*edge.tolist(), len(s)]
                 for k, i in enumerate(seg[w].tolist()):
-                    a, b = edge[k], edge[k + 1]
-                    out[i] = flat[a:b] if plain else self._spell(flat[a:b], points[a:b])
+                    x, y = edges[k], edges[k + 1]
+                    out[i] = flat[x:y] if plain[k] else self._spell(flat[x:y], points[x:y])
                 stay = ~gone
-                seg, sym, point, rank, at = seg[stay], sym[stay], point[stay], rank[stay], at[stay]
+                seg, sym, point, rank, makes = seg[stay], sym[stay], point[stay], rank[stay], makes[stay]
                 best, sizes = best[~ended], sizes[~ended]
                 if not len(seg):
                     break
-                starts = np.cumsum(sizes) - sizes
-            hit = rank == np.repeat(best, sizes)
-            where = np.flatnonzero(hit)
+            where = np.flatnonzero(rank == np.repeat(best, sizes))
             # of consecutive hits, every second one overlaps the one before it
             run = np.concatenate(([True], where[1:] != where[:-1] + 1))
             odd = (np.arange(len(where)) - np.flatnonzero(run)[np.cumsum(run) - 1]) % 2 == 1
             where = where[~odd]
-            made = self.merged[at[where]]
-            owner = seg[where]
-            lead = np.concatenate(([True], owner[1:] != owner[:-1]))
+            made, owner = makes[where], seg[where]
             if self.hasty[made].any():  # such a segment merges only its leftmost pair now
+                lead = np.concatenate(([True], owner[1:] != owner[:-1]))
                 slow = np.isin(owner, owner[self.hasty[made]])
                 where, made = where[lead | ~slow], made[lead | ~slow]
             sym[where] = made
             keep = np.ones(len(seg), bool)
             keep[where + 1] = False
-            seg, sym, point = seg[keep], sym[keep], point[keep]
+            where = (np.cumsum(keep) - 1)[where]
+            seg, sym, point, rank, makes = seg[keep], sym[keep], point[keep], rank[keep], makes[keep]
+            # only pairs next to a merged symbol are new
+            touched = np.zeros(len(seg), bool)
+            touched[where] = touched[np.maximum(where - 1, 0)] = True
+            touched = np.flatnonzero(touched)
+            rank[touched], makes[touched] = ranks(touched)
         return out
 
     def pieces_text(self, ids: list[int]) -> str:
@@ -187,14 +206,24 @@ class PieceModel:
 
     def encode_many(self, texts: list[str]) -> list[list[tuple[str, int, str]]]:
         """Per text its segments as (ids in decimal, their number, decoded text)."""
-        if len(self.known) > REMEMBERED:
-            self.known = {}
-        parts = [self.split(SPACE + t.replace(" ", SPACE)) if t else [] for t in texts]
-        new = list(set().union(*parts) - self.known.keys()) if parts else []
-        for seg, ids in zip(new, self.encode_segments(new), strict=True):
-            self.known[seg] = (" ".join(map(str, ids)), len(ids), self.pieces_text(ids))
+        parts = [self._segments(t) for t in texts]
+        new = set(filterfalse(self.known.__contains__, chain.from_iterable(parts)))
+        if len(self.known) + len(new) > REMEMBERED:  # what the texts at hand use stays
+            used = set(chain.from_iterable(parts))
+            self.known = {s: self.known[s] for s in used - new}
+        # a final mark is encoded apart from the word before it, as no piece spans that place
+        cores = {w: w[:-1] if w[-1:] in self.marks and w[-2:-1].isalpha() else w for w in new}
+        todo = list(set(filterfalse(self.known.__contains__, cores.values())))
+        digits, shown, low = self.digits, self.shown, self.low
+        for seg, ids in zip(todo, self.encode_segments([SPACE + s for s in todo]), strict=True):
+            plain = min(ids) > low
+            self.known[seg] = (" ".join([digits[i] for i in ids]), len(ids), "".join([shown[i] for i in ids]) if plain else self.pieces_text(ids))
+        for w, core in cores.items():
+            if w is not core:
+                (a, n, text), m = self.known[core], w[-1]
+                self.known[w] = (f"{a} {digits[self.symbol[m]]}", n + 1, text + m)
         get = self.known.__getitem__
-        return [[get(s) for s in p] for p in parts]
+        return [list(map(get, p)) for p in parts]
 
     def encode(self, text: str) -> list[int]:
         return [int(i) for s in self.encode_many([text])[0] for i in s[0].split()] + [self.eos]
