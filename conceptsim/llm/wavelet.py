@@ -18,13 +18,14 @@ empty table writes no shard; other columns are ignored.
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
 from collections.abc import Iterable, Iterator
+from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -36,14 +37,14 @@ MAGIC = b"WMX1"
 END_ID = 0
 SHARD_TOKENS = 1 << 20
 BLOCK = 512
-#: Distinct pre-tokens that a worker remembers; beyond it the memory is emptied (speed only, never results).
-REMEMBERED = 300_000
+#: Distinct pre-tokens that a worker remembers; beyond it only those in use stay (speed only, never results).
+REMEMBERED = 200_000
 
-# The split pattern of the byte-level pre-tokenizer, and the one special token of the vocabulary file.
-SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+# The split pattern of the byte-level pre-tokenizer, written for the plain characters below, and the one special
+# token of the vocabulary file. Texts with other characters are left to the library as a whole, so Unicode versions cannot differ.
+SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?[^\s\w]+(?:[^\s\w]|_)*| ?_+(?:[^\s\w]|_)*|\s+(?!\S)|\s+"
 SPECIAL = "<|endoftext|>"
-# Texts with characters beyond these are left to the library as a whole, so Unicode versions cannot differ.
-PLAIN = r"[\t\n\r\x20-\x7e\xa1-ɏ–-…€]*"
+PLAIN = r"[\t\n\r\x20-\x7e\xa1-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f\u2013-\u2026\u20ac]*"
 
 
 class WaveletMatrix:
@@ -54,17 +55,17 @@ class WaveletMatrix:
 
     @classmethod
     def build(cls, ids: np.ndarray, bits: int | None = None) -> WaveletMatrix:
-        seq = np.asarray(ids, np.uint32)
+        seq = np.asarray(ids)
+        seq = seq if seq.dtype == np.uint16 else seq.astype(np.uint32)
         bits = bits or max(1, int(seq.max(initial=0)).bit_length())
         zeros, planes, ranks = [], [], []
         for b in range(bits - 1, -1, -1):
-            bit = (seq >> np.uint32(b)) & np.uint32(1)
-            padded = np.zeros(-(-len(bit) // BLOCK) * BLOCK, np.uint8)
-            padded[: len(bit)] = bit
-            planes.append(np.packbits(padded, bitorder="little").view(np.uint64))
-            ranks.append(np.concatenate(([0], np.cumsum(padded.reshape(-1, BLOCK).sum(1, dtype=np.int64)))).astype(np.uint32))
-            one = bit.astype(bool)
-            zeros.append(int(len(seq) - one.sum()))
+            one = (seq & seq.dtype.type(1 << b)) != 0
+            packed = np.zeros(-(-len(seq) // BLOCK) * BLOCK // 8, np.uint8)
+            packed[: -(-len(seq) // 8)] = np.packbits(one, bitorder="little")
+            planes.append(packed.view(np.uint64))
+            ranks.append(np.concatenate(([0], np.cumsum(np.bitwise_count(planes[-1]).reshape(-1, BLOCK // 64).sum(1, dtype=np.uint32)))).astype(np.uint32))
+            zeros.append(len(seq) - int(ranks[-1][-1]))
             seq = np.concatenate((seq[~one], seq[one]))
         return cls(len(ids), zeros, planes, ranks)
 
@@ -93,12 +94,13 @@ class WaveletMatrix:
 
     def decode(self) -> np.ndarray:
         """All ids: the stable sorts are undone from the lowest plane to the highest."""
-        seq = np.zeros(self.n, np.uint32)
+        kind = np.uint16 if len(self.planes) <= 16 else np.uint32
+        seq = np.zeros(self.n, kind)
         for level in range(len(self.planes) - 1, -1, -1):
-            one = self._bits(level).astype(bool)
-            z, out = self.zeros[level], np.empty(self.n, np.uint32)
+            one = self._bits(level).view(bool)
+            z, out = self.zeros[level], np.empty(self.n, kind)
             out[~one] = seq[:z]
-            out[one] = seq[z:] | np.uint32(1 << (len(self.planes) - 1 - level))
+            out[one] = seq[z:] | kind(1 << (len(self.planes) - 1 - level))
             seq = out
         return seq
 
@@ -150,7 +152,11 @@ class WaveletMatrix:
 
 
 class ByteEncoder:
-    """The tokenizers library, asked once for each distinct pre-token."""
+    """The tokenizers library, asked once for each distinct pre-token.
+
+    Plain texts are taken apart by the pre-tokenizer's own pattern (pre-tokens are encoded independently of each other); texts
+    with unusual characters or the special token's name go to the library whole.
+    """
 
     _made: dict[str, ByteEncoder] = {}
 
@@ -161,8 +167,9 @@ class ByteEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
+        self.special = self.library.token_to_id(SPECIAL)
         self.known: dict[str, bytes] = {}
-        self.split, self.plain = regex.compile(SPLIT).findall, regex.compile(PLAIN).fullmatch
+        self.split, self.plain = re.compile(SPLIT).findall, re.compile(PLAIN).fullmatch
 
     @classmethod
     def of(cls, path: str) -> ByteEncoder:
@@ -170,16 +177,22 @@ class ByteEncoder:
             cls._made[path] = cls(path)
         return cls._made[path]
 
+    def _learn(self, units: list[str]) -> None:
+        """Pre-tokens are encoded in one text, with the special token between them."""
+        for at in range(0, len(units), 2048):
+            some = units[at : at + 2048]
+            ids = np.asarray(self.library.encode_batch_fast([SPECIAL.join(some)], add_special_tokens=False)[0].ids, np.uint16)
+            cut, raw = 2 * np.flatnonzero(ids == self.special), ids.tobytes()
+            self.known.update(zip(some, [raw[i:j] for i, j in zip([0, *(cut + 2).tolist()], [*cut.tolist(), len(raw)], strict=True)], strict=True))
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """uint16 ids of each text."""
-        if len(self.known) > REMEMBERED:
-            self.known = {}
-        easy = [SPECIAL not in t and self.plain(t) is not None for t in texts]
-        parts = [self.split(t) if e else None for t, e in zip(texts, easy, strict=True)]
-        new = list(set().union(*(p for p in parts if p)) - self.known.keys())
-        for at in range(0, len(new), 4096):
-            some = new[at : at + 4096]
-            self.known.update((w, np.asarray(x.ids, np.uint16).tobytes()) for w, x in zip(some, self.library.encode_batch_fast(some, add_special_tokens=False), strict=True))
+        parts = [self.split(t) if SPECIAL not in t and self.plain(t) is not None else None for t in texts]
+        new = set(filterfalse(self.known.__contains__, chain.from_iterable(p for p in parts if p)))
+        if len(self.known) + len(new) > REMEMBERED:  # what the texts at hand use stays
+            used = set(chain.from_iterable(p for p in parts if p))
+            self.known = {u: self.known[u] for u in used - new}
+        self._learn(list(new))
         get = self.known.__getitem__
         return [b"".join(map(get, p)) if p is not None else np.asarray(self.library.encode(t, add_special_tokens=False).ids, np.uint16).tobytes() for t, p in zip(texts, parts, strict=True)]
 
