@@ -22,6 +22,8 @@ class Costs:
     replace: float = 1.0
 
     def __post_init__(self):
+        for name in ("insert", "delete", "replace"):
+            object.__setattr__(self, name, float(getattr(self, name)))
         if min(self.insert, self.delete, self.replace) < 0 or self.replace > self.insert + self.delete:
             raise ValueError("costs must be non-negative, and a replacement at most a deletion plus an insertion")
 

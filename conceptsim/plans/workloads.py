@@ -572,12 +572,12 @@ def _top(measure: str, best: bool, pairs: str = _ALL_NATION, x: str = "nation:0"
     return O.scores(pairs) + f"SELECT oy AS ontology, y AS concept, round({measure}, 6) AS similarity, row_number() OVER (ORDER BY round({measure}, 6) {'DESC' if best else 'ASC'}, oy, y)::int AS rank FROM scored WHERE y <> '{x}' QUALIFY rank <= {k}"
 
 
-_RANKED = ("ontology", "concept", r6("similarity").alias("similarity"), "rank")
+_RANKED = ("ontology", "concept", "round(similarity, 6) AS similarity", "rank")
 
 
 def _top_queries(measure: str) -> None:
-    query(_top(measure, True), f"w_top10_{measure}")(lambda spark, sf: engine_of(spark, sf).most_similar(NATION, 10, measure).select(*_RANKED))
-    query(_top(measure, False), f"w_bottom10_{measure}")(lambda spark, sf: engine_of(spark, sf).most_dissimilar(NATION, 10, measure).select(*_RANKED))
+    query(_top(measure, True), f"w_top10_{measure}")(lambda spark, sf: engine_of(spark, sf).most_similar(NATION, 10, measure).selectExpr(*_RANKED))
+    query(_top(measure, False), f"w_bottom10_{measure}")(lambda spark, sf: engine_of(spark, sf).most_dissimilar(NATION, 10, measure).selectExpr(*_RANKED))
 
 
 for _m in FIVE_MEASURES:
@@ -586,12 +586,12 @@ for _m in FIVE_MEASURES:
 
 @query(_top("lin", True, "SELECT 'part:0' AS x, concept AS y FROM closure WHERE ancestor = 'type:ECONOMY'", "part:0"))
 def w_top_subtree(spark, sf):
-    return engine_of(spark, sf).most_similar(PART, 10, "lin", subtree=("catalog", "type:ECONOMY")).select(*_RANKED)
+    return engine_of(spark, sf).most_similar(PART, 10, "lin", subtree=("catalog", "type:ECONOMY")).selectExpr(*_RANKED)
 
 
 @query(_top("conceptual", True, "SELECT 'nation:0' AS x, unnest(['nation:5', 'nation:1', 'part:0', 'page:3', 'doc:1']) AS y", k=3))
 def w_top_list(spark, sf):
-    return engine_of(spark, sf).most_similar(NATION, 3, "conceptual", concepts=[*TABLE_TARGETS, PART]).select(*_RANKED)
+    return engine_of(spark, sf).most_similar(NATION, 3, "conceptual", concepts=[*TABLE_TARGETS, PART]).selectExpr(*_RANKED)
 
 
 @query(O.DOC_TERMS + ", q AS (SELECT term, weight AS w FROM weights WHERE doc_id = 1), d AS (SELECT doc_id, sum(weight * w) / (sqrt(any_value(n.xx)) * sqrt((SELECT xx FROM norm WHERE doc_id = 1))) AS s FROM weights JOIN q USING (term) JOIN norm n USING (doc_id) WHERE doc_id <> 1 GROUP BY doc_id) SELECT doc_id, round(s, 6) AS similarity, row_number() OVER (ORDER BY round(s, 6) DESC, doc_id)::int AS rank FROM d QUALIFY rank <= 10")

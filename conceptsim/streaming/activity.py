@@ -20,22 +20,27 @@ def event_stream(spark: SparkSession, sf_dir: str, per_trigger: int | None = Non
     return reader.parquet(f"{sf_dir}/events.parquet*").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def once(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
-    """Each event once, as long as its repeats arrive within the watermark."""
-    return stream.withWatermark("ts", delay).dropDuplicatesWithinWatermark(["event_id"])
+def late_after(stream: DataFrame, delay: str | None) -> DataFrame:
+    """A watermark; None where the stream has one already (a second one is not allowed)."""
+    return stream.withWatermark("ts", delay) if delay else stream
 
 
-def instance_counts(stream: DataFrame, window: str = "1 day", slide: str | None = None, delay: str = "1 hour") -> DataFrame:
+def once(stream: DataFrame, delay: str | None = "1 hour") -> DataFrame:
+    """Each event once, as long as its repeats arrive within the watermark (further stateful steps then need append mode)."""
+    return late_after(stream, delay).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def instance_counts(stream: DataFrame, window: str = "1 day", slide: str | None = None, delay: str | None = "1 hour") -> DataFrame:
     """(start, concept, n): instances per concept and window; tumbling, or sliding with ``slide``."""
     w = F.window("ts", window, slide) if slide else F.window("ts", window)
     concept = F.concat(F.lit("key:"), "event_type", F.lit("/"), F.get_json_object("props", "$.k"))
-    return stream.withWatermark("ts", delay).groupBy(w.alias("w"), concept.alias("concept")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "concept", "n")
+    return late_after(stream, delay).groupBy(w.alias("w"), concept.alias("concept")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "concept", "n")
 
 
-def sessions(stream: DataFrame, gap: str = "30 minutes", delay: str = "1 hour") -> DataFrame:
+def sessions(stream: DataFrame, gap: str = "30 minutes", delay: str | None = "1 hour") -> DataFrame:
     """(user_id, start, end, n, string): events of a user without a longer gap; the string holds the first letters in order."""
     w = F.session_window("ts", gap)
-    got = stream.withWatermark("ts", delay).groupBy("user_id", w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_list(F.struct("ts", "event_id", F.substring("event_type", 1, 1).alias("s")))).alias("e"))
+    got = late_after(stream, delay).groupBy("user_id", w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_list(F.struct("ts", "event_id", F.substring("event_type", 1, 1).alias("s")))).alias("e"))
     return got.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", F.concat_ws("", F.transform("e", lambda x: x["s"])).alias("string"))
 
 
