@@ -36,7 +36,8 @@ def char_edit(a: Column, b: Column, threshold: int | None = None) -> Column:
     return F.levenshtein(a, b) if threshold is None else F.levenshtein(a, b, threshold)
 
 
-def _as_text(x: Column, axis: Column) -> Column:
+def as_text(x: Column, axis: Column) -> Column:
+    """Symbols as characters, by their position in ``axis``."""
     point = lambda s: F.decode(F.unhex(F.lpad(F.hex(F.array_position(axis, s) + FIRST_POINT - 1), 4, "0")), "UTF-16BE")
     return F.concat_ws("", F.transform(x, point))
 
@@ -44,7 +45,7 @@ def _as_text(x: Column, axis: Column) -> Column:
 def seq_edit(x: Column, y: Column) -> Column:
     """Insertions, removals and replacements between two arrays of strings."""
     axis = F.array_distinct(F.concat(x, y))
-    return F.levenshtein(_as_text(x, axis), _as_text(y, axis)).cast("double")
+    return F.levenshtein(as_text(x, axis), as_text(y, axis)).cast("double")
 
 
 def seq_edit_cost(x: Column, y: Column, costs: Costs = Costs()) -> Column:

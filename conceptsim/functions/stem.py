@@ -23,27 +23,28 @@ SHORT = f"^{_C}[aeiouy][^aeiouwxy]$"
 TWIN = "(bb|cc|dd|ff|gg|hh|jj|kk|mm|nn|pp|qq|rr|tt|vv|ww|xx)$"
 
 
-def _steps(match: str) -> list[str]:
+def _steps(match: str, ends: str) -> list[str]:
     has = lambda text, pattern: f"{match}({text}, '{pattern}')"
+    tail = lambda text, *suffixes: "(" + " OR ".join(f"{ends}({text}, '{s}')" for s in suffixes) + ")"
     cut = lambda n, w="w": f"left({w}, length({w}) - {n})"
 
     def table(rules: str, condition: str) -> str:
         pairs = sorted((r.split(">") for r in rules.split()), key=lambda p: -len(p[0]))
-        return "CASE " + " ".join(f"WHEN {has('w', a + '$')} THEN CASE WHEN {has(cut(len(a)), condition)} THEN concat({cut(len(a))}, '{b}') ELSE w END" for a, b in pairs) + " ELSE w END"
+        return "CASE " + " ".join(f"WHEN {tail('w', a)} THEN CASE WHEN {has(cut(len(a)), condition)} THEN concat({cut(len(a))}, '{b}') ELSE w END" for a, b in pairs) + " ELSE w END"
 
     def tidy(w: str) -> str:
-        return f"CASE WHEN {has(w, '(at|bl|iz)$')} THEN concat({w}, 'e') WHEN {has(w, TWIN)} THEN {cut(1, w)} WHEN {has(w, ONE)} AND {has(w, SHORT)} THEN concat({w}, 'e') ELSE {w} END"
+        return f"CASE WHEN {tail(w, 'at', 'bl', 'iz')} THEN concat({w}, 'e') WHEN {has(w, TWIN)} THEN {cut(1, w)} WHEN {has(w, ONE)} AND {has(w, SHORT)} THEN concat({w}, 'e') ELSE {w} END"
 
     four = sorted(STEP4.split() + ["ion"], key=lambda s: -len(s))
     return [
-        f"CASE WHEN {has('w', '(sses|ies)$')} THEN {cut(2)} WHEN {has('w', 'ss$')} THEN w WHEN {has('w', 's$')} THEN {cut(1)} ELSE w END",
-        f"CASE WHEN {has('w', 'eed$')} THEN CASE WHEN {has(cut(3), SOME)} THEN {cut(1)} ELSE w END WHEN {has('w', 'ed$')} AND {has(cut(2), VOWEL)} THEN {tidy(cut(2))} WHEN {has('w', 'ing$')} AND {has(cut(3), VOWEL)} THEN {tidy(cut(3))} ELSE w END",
-        f"CASE WHEN {has('w', 'y$')} AND {has(cut(1), VOWEL)} THEN concat({cut(1)}, 'i') ELSE w END",
+        f"CASE WHEN {tail('w', 'sses', 'ies')} THEN {cut(2)} WHEN {tail('w', 'ss')} THEN w WHEN {tail('w', 's')} THEN {cut(1)} ELSE w END",
+        f"CASE WHEN {tail('w', 'eed')} THEN CASE WHEN {has(cut(3), SOME)} THEN {cut(1)} ELSE w END WHEN {tail('w', 'ed')} AND {has(cut(2), VOWEL)} THEN {tidy(cut(2))} WHEN {tail('w', 'ing')} AND {has(cut(3), VOWEL)} THEN {tidy(cut(3))} ELSE w END",
+        f"CASE WHEN {tail('w', 'y')} AND {has(cut(1), VOWEL)} THEN concat({cut(1)}, 'i') ELSE w END",
         table(STEP2, SOME),
         table(STEP3, SOME),
-        "CASE " + " ".join(f"WHEN {has('w', s + '$')} THEN CASE WHEN {has(cut(len(s)), MORE)}" + (f" AND {has(cut(3), '[st]$')}" if s == "ion" else "") + f" THEN {cut(len(s))} ELSE w END" for s in four) + " ELSE w END",
-        f"CASE WHEN {has('w', 'e$')} AND ({has(cut(1), MORE)} OR ({has(cut(1), ONE)} AND NOT {has(cut(1), SHORT)})) THEN {cut(1)} ELSE w END",
-        f"CASE WHEN {has('w', 'll$')} AND {has('w', MORE)} THEN {cut(1)} ELSE w END",
+        "CASE " + " ".join(f"WHEN {tail('w', s)} THEN CASE WHEN {has(cut(len(s)), MORE)}" + (f" AND {tail(cut(3), 's', 't')}" if s == "ion" else "") + f" THEN {cut(len(s))} ELSE w END" for s in four) + " ELSE w END",
+        f"CASE WHEN {tail('w', 'e')} AND ({has(cut(1), MORE)} OR ({has(cut(1), ONE)} AND NOT {has(cut(1), SHORT)})) THEN {cut(1)} ELSE w END",
+        f"CASE WHEN {tail('w', 'll')} AND {has('w', MORE)} THEN {cut(1)} ELSE w END",
     ]
 
 
@@ -53,9 +54,10 @@ def porter_stem(column: str) -> Column:
     Each step binds its input as a lambda variable, so the expression grows linearly however often the optimizer copies it.
     """
     text = column
-    for step in _steps("regexp_like"):
+    for step in _steps("regexp_like", "endswith"):
         text = f"transform(array({text}), w -> {step})[0]"
-    return F.when(F.col(column).rlike("^[a-z]{3,}$"), F.expr(text)).otherwise(F.col(column))
+    stem = F.when(F.col(column).rlike("^[a-z]{3,}$"), F.expr(text)).otherwise(F.col(column))
+    return F.coalesce(stem, F.lit(""))  # never null, so that no null check makes the chain run twice
 
 
 def stem_words(words: DataFrame, column: str, into: str) -> DataFrame:
@@ -65,6 +67,6 @@ def stem_words(words: DataFrame, column: str, into: str) -> DataFrame:
 def stem_sql(relation: str, column: str, into: str) -> str:
     """DuckDB: a SELECT over ``relation`` with all its columns and the stem."""
     sql = f"SELECT *, {column} AS w FROM {relation}"
-    for step in _steps("regexp_matches"):
+    for step in _steps("regexp_matches", "ends_with"):
         sql = f"SELECT * REPLACE ({step} AS w) FROM ({sql})"
     return f"SELECT * EXCLUDE (w), CASE WHEN regexp_matches({column}, '^[a-z]{{3,}}$') THEN w ELSE {column} END AS {into} FROM ({sql})"

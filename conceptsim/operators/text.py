@@ -31,7 +31,9 @@ def term_counts(docs: DataFrame, key: list[str], stem: bool = True, stop: list[s
     words = docs.select(*key, F.explode(tokens(F.col("text"), 1, stop)).alias("word")).groupBy(*key, "word").agg(F.count(F.lit(1)).alias("tf"))
     if not stem:
         return words.withColumnRenamed("word", "term")
-    vocabulary = stem_words(words.select("word").distinct(), "word", "term")
+    # the vocabulary is small in bytes but costly per word: a fixed number of partitions keeps AQE from folding it into one task
+    wide = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    vocabulary = stem_words(words.select("word").distinct().repartition(wide, "word"), "word", "term")
     return words.join(vocabulary, "word").groupBy(*key, "term").agg(F.sum("tf").alias("tf"))
 
 

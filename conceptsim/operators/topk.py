@@ -13,6 +13,8 @@ from .service import DIGITS, KEY, Engine, ranked
 
 BOUNDED = ("resnik", "lin", "conceptual", "inverse_path", "edge")
 _Q = ["query_ontology", "query_concept"]
+#: Distinct symbols that ``sequence_join`` can encode (it checks).
+MAX_SYMBOLS = 5_000
 
 
 def top_k_join(engine: Engine, queries: DataFrame, targets: DataFrame, k: int, measure: str, strategy: str = "broadcast") -> DataFrame:
@@ -121,16 +123,21 @@ def sequence_join(seqs: DataFrame, key: str, threshold: float) -> DataFrame:
 
     Sequences are dealt to bands of equal length ranges, so a sequence meets only those whose length allows the threshold.
     """
+    symbols = [r.s for r in seqs.select(F.explode("seq").alias("s")).distinct().limit(MAX_SYMBOLS + 1).collect()]
+    if len(symbols) > MAX_SYMBOLS:
+        raise ValueError(f"more than {MAX_SYMBOLS} distinct symbols")
+    axis = F.array(*[F.lit(x) for x in sorted(symbols)]) if symbols else F.array(F.lit(""))
     n = F.size("seq")
+    # every sequence is encoded once, not once per pair
     bag = F.map_from_entries(F.transform(F.array_distinct("seq"), lambda s: F.struct(s, F.size(F.filter("seq", lambda t: t == s)))))
-    rows = seqs.where(n > 0).select(F.col(key).alias("k"), "seq", n.alias("n"), bag.alias("bag"))
+    rows = seqs.where(n > 0).select(F.col(key).alias("k"), sequence.as_text(F.col("seq"), axis).alias("txt"), n.alias("n"), bag.alias("bag"))
     step = F.lit(1.0 / max(threshold, 0.05))
     band = lambda c: F.floor(F.log(c.cast("double")) / F.log(step) + 1e-9).cast("int")
     rows = rows.withColumn("band", band(F.col("n"))) if threshold < 1 else rows.withColumn("band", F.col("n"))
-    a = rows.select(F.col("k").alias("a"), F.col("seq").alias("sa"), F.col("n").alias("na"), F.col("bag").alias("ba"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
-    b = rows.select(F.col("k").alias("b"), F.col("seq").alias("sb"), F.col("n").alias("nb"), F.col("bag").alias("bb"), "band")
+    a = rows.select(F.col("k").alias("a"), F.col("txt").alias("sa"), F.col("n").alias("na"), F.col("bag").alias("ba"), F.explode(F.array(F.col("band") - 1, F.col("band"), F.col("band") + 1)).alias("band"))
+    b = rows.select(F.col("k").alias("b"), F.col("txt").alias("sb"), F.col("n").alias("nb"), F.col("bag").alias("bb"), "band")
     worst = F.greatest("na", "nb")
     common = F.aggregate(F.map_keys("ba"), F.lit(0), lambda s, t: s + F.least(F.coalesce(F.try_element_at("ba", t), F.lit(0)), F.coalesce(F.try_element_at("bb", t), F.lit(0))))
     room = (1 - threshold) * worst + 1e-9
     pairs = a.join(b, "band").where("a < b").where((F.abs(F.col("na") - F.col("nb")) <= room) & ((worst - common) <= room))
-    return pairs.select("a", "b", sequence.seq_similarity(F.col("sa"), F.col("sb")).alias("similarity")).where(F.col("similarity") >= threshold - 1e-12)
+    return pairs.select("a", "b", (1.0 - F.levenshtein("sa", "sb") / F.greatest("na", "nb")).alias("similarity")).where(F.col("similarity") >= threshold - 1e-12)
