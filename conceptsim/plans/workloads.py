@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -18,7 +20,9 @@ from ..operators import text as X
 from ..operators import topk
 from ..operators import unify as U
 from ..operators.access import FIVE, Kb
+from ..operators.scratch import scratch
 from ..sources.common import key, table
+from ..sources.edge_list import edge_list
 from ..streaming import activity as stream
 from . import oracles as O
 
@@ -875,6 +879,62 @@ def op_udtf_ancestors(spark, sf):
     return kb.sql("SELECT c.concept, a.ancestor FROM concepts c, LATERAL expand_ancestors(c.concept) a WHERE c.kind = 'nation'")
 
 
+@query("SELECT 'csv' AS format, count(*) AS n FROM isa WHERE ontology = 'geo' UNION ALL SELECT 'json', count(*) FROM isa WHERE ontology = 'geo'")
+def op_scan_edge_files(spark, sf):
+    """An edge list written and read back as CSV and JSON, then through the edge-list adapter."""
+    rows, where = kb_of(spark, sf).isa().where("ontology = 'geo'").select("child", "parent"), scratch(spark).rstrip("/")
+    out = None
+    for fmt in ("csv", "json"):
+        path = f"{where}/edges-{fmt}-{uuid.uuid4().hex}"
+        rows.write.format(fmt).option("header", "true").save(path)
+        got = edge_list(spark.read.format(fmt).schema("child string, parent string").option("header", "true").load(path), "child", "parent", "copy").isa
+        one = got.agg(F.count(F.lit(1)).alias("n")).select(F.lit(fmt).alias("format"), "n")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("SELECT o_orderpriority, date_trunc('month', o_orderdate)::date::varchar AS month, count(*) AS n, max(date_diff('day', DATE '1992-01-01', o_orderdate::date))::int AS last_day FROM orders GROUP BY ALL", prefix=False)
+def op_date_parts(spark, sf):
+    o = table(spark, sf, "orders").select("o_orderpriority", F.to_date("o_orderdate").alias("d"))
+    return o.groupBy("o_orderpriority", F.date_format(F.trunc("d", "month"), "yyyy-MM-dd").alias("month")).agg(F.count(F.lit(1)).alias("n"), F.max(F.datediff("d", F.to_date(F.lit("1992-01-01")))).alias("last_day"))
+
+
+@query("SELECT n_name, (SELECT count(*) FROM customer WHERE c_nationkey = n_nationkey) AS customers FROM nation", prefix=False)
+def op_correlated(spark, sf):
+    """A correlated scalar subquery, decorrelated by the optimizer."""
+    for t in ("nation", "customer"):
+        table(spark, sf, t).createOrReplaceTempView(f"{t}_rows")
+    return spark.sql("SELECT n_name, (SELECT count(*) FROM customer_rows WHERE c_nationkey = n_nationkey) AS customers FROM nation_rows")
+
+
+@query("SELECT user_id, round(sum(value * (extract(hour FROM ts) + 1)) / sum(extract(hour FROM ts) + 1), 6) AS weighted FROM events GROUP BY user_id", prefix=False)
+def op_udaf_weighted(spark, sf):
+    """A user aggregate as a grouped Arrow function (only where no built-in one serves)."""
+
+    @F.pandas_udf("double")
+    def weighted(v: pd.Series, w: pd.Series) -> float:
+        return float((v * w).sum() / w.sum())
+
+    e = table(spark, sf, "events").select("user_id", "value", (F.hour("ts") + 1).alias("w"))
+    return e.groupBy("user_id").agg(r6(weighted("value", "w")).alias("weighted"))
+
+
+@query("SELECT concept, round(depth::double / (SELECT max(depth) FROM depth), 6) AS value FROM depth WHERE ontology = 'web'")
+def op_sql_function(spark, sf):
+    """A scalar SQL function used in a plan."""
+    kb = kb_of(spark, sf)
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION share_of(a INT, b INT) RETURNS DOUBLE RETURN a / b")
+    top = kb.depths().agg(F.max("depth").alias("top"))
+    return kb.depths().where("ontology = 'web'").crossJoin(F.broadcast(top)).select("concept", F.expr("round(share_of(depth, top), 6)").alias("value"))
+
+
+@query(None)
+def op_sample_pairs(spark, sf):
+    """A sample of nation pairs, a tenth of each query's, for tuning a threshold."""
+    rows = nation_rows(spark, sf)
+    return rows.sample(fraction=0.1, seed=5).groupBy("x").agg(F.count(F.lit(1)).alias("n"), F.avg("s").alias("mean"))
+
+
 # ---- accuracy -----------------------------------------------------------------------------------------------------------------
 
 

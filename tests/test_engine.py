@@ -171,3 +171,15 @@ def test_against_the_other_engine(spark, sf, name):
     rel = con.sql(W.ORACLES[name])
     at = [rel.columns.index(c) for c in cols]
     assert got == sorted((tuple(fix(r[i]) for i in at) for r in rel.fetchall()), key=str)
+
+
+def test_sinks(spark, engine, tmp_path):
+    from conceptsim.operators import sinks
+
+    rows = engine.most_similar("nation:0", 5, "lin")
+    for fmt in ("parquet", "csv", "json"):
+        sinks.write_results(rows, str(tmp_path / fmt), fmt)
+        back = spark.read.format(fmt).option("header", "true").load(str(tmp_path / fmt))
+        assert back.where("ontology = 'geo'").count() == rows.where("ontology = 'geo'").count()
+    with pytest.raises(ValueError):
+        sinks.write_results(rows, str(tmp_path / "x"), "xls")
