@@ -22,7 +22,6 @@ import re
 import struct
 import zlib
 from collections.abc import Iterable, Iterator
-from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +37,7 @@ END_ID = 0
 SHARD_TOKENS = 1 << 20
 BLOCK = 512
 #: Distinct pre-tokens that a worker remembers; beyond it only those in use stay (speed only, never results).
-REMEMBERED = 200_000
+REMEMBERED = 300_000
 
 # The split pattern of the byte-level pre-tokenizer, written for the plain characters below, and the one special
 # token of the vocabulary file. Texts with other characters are left to the library as a whole, so Unicode versions cannot differ.
@@ -66,7 +65,7 @@ class WaveletMatrix:
             planes.append(packed.view(np.uint64))
             ranks.append(np.concatenate(([0], np.cumsum(np.bitwise_count(planes[-1]).reshape(-1, BLOCK // 64).sum(1, dtype=np.uint32)))).astype(np.uint32))
             zeros.append(len(seq) - int(ranks[-1][-1]))
-            seq = np.concatenate((seq[~one], seq[one]))
+            seq = np.concatenate((np.compress(~one, seq), np.compress(one, seq)))
         return cls(len(ids), zeros, planes, ranks)
 
     def to_bytes(self) -> bytes:
@@ -99,8 +98,8 @@ class WaveletMatrix:
         for level in range(len(self.planes) - 1, -1, -1):
             one = self._bits(level).view(bool)
             z, out = self.zeros[level], np.empty(self.n, kind)
-            out[~one] = seq[:z]
-            out[one] = seq[z:] | kind(1 << (len(self.planes) - 1 - level))
+            out[np.flatnonzero(~one)] = seq[:z]
+            out[np.flatnonzero(one)] = seq[z:] | kind(1 << (len(self.planes) - 1 - level))
             seq = out
         return seq
 
@@ -188,13 +187,16 @@ class ByteEncoder:
     def encode(self, texts: list[str]) -> list[bytes]:
         """uint16 ids of each text."""
         parts = [self.split(t) if SPECIAL not in t and self.plain(t) is not None else None for t in texts]
-        new = set(filterfalse(self.known.__contains__, chain.from_iterable(p for p in parts if p)))
+        get = self.known.get
+        found = [list(map(get, p)) if p is not None else [] for p in parts]
+        open_ = [i for i, v in enumerate(found) if None in v]
+        new = {u for i in open_ for u, v in zip(parts[i], found[i], strict=True) if v is None}
         if len(self.known) + len(new) > REMEMBERED:  # what the texts at hand use stays
-            used = set(chain.from_iterable(p for p in parts if p))
-            self.known = {u: self.known[u] for u in used - new}
+            self.known = {u: v for p, f in zip(parts, found, strict=True) if p for u, v in zip(p, f, strict=True) if v is not None}
         self._learn(list(new))
-        get = self.known.__getitem__
-        return [b"".join(map(get, p)) if p is not None else np.asarray(self.library.encode(t, add_special_tokens=False).ids, np.uint16).tobytes() for t, p in zip(texts, parts, strict=True)]
+        for i in open_:
+            found[i] = [v if v is not None else self.known[u] for u, v in zip(parts[i], found[i], strict=True)]
+        return [b"".join(f) if p is not None else np.asarray(self.library.encode(t, add_special_tokens=False).ids, np.uint16).tobytes() for t, p, f in zip(texts, parts, found, strict=True)]
 
 
 _SHARD = "part int, seq int, docs array<long>, ends array<long>, blob binary, n long"
