@@ -4,7 +4,7 @@ First pass: every page is parsed into element subtrees; each distinct subtree of
 Subtrees that recur on at least ``MIN_PAGES`` pages and ``MIN_SHARE`` of the pages of a host are its template; a host keeps at most (subtrees per page /
 share) of them, so the list that is joined back is bounded by the pages' own size. Counts are summed per task before the shuffle.
 
-Second pass: template subtrees are deleted, then what marks itself as page furniture by tag, role, class or id (menus, headers, footers,
+Second pass: the templates are broadcast if they are few (their number is checked), else joined by host and salt; template subtrees are deleted, then what marks itself as page furniture by tag, role, class or id (menus, headers, footers,
 sidebars, notices, adverts, forms, scripts, styles, comments). If a page has articles (or else a main element), only these are
 read. A subtree that holds, is or lies in the article is never deleted as template: a passage many articles share is still text.
 
@@ -27,10 +27,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices
+from .common import slices, written
 
 MIN_PAGES = 10
 MIN_SHARE = 0.1
+#: Template hashes (8 bytes each) that are broadcast at most; beyond it pages are dealt by host and salt.
+BROADCAST_HASHES = 1_000_000
+SALTS = 32
 
 # Element names and marks of page furniture.
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
@@ -270,5 +273,12 @@ def templates(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = M
 def extract(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE) -> DataFrame:
     """page_id, url, text, n_chars of every row."""
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host_of(F.col("url")).alias("host"))
-    joined = rows.join(templates(pages, min_pages, min_share), "host", "left").select("page_id", "url", "html", "template")
+    known = written(templates(pages, min_pages, min_share), "templates")
+    size = known.agg(F.coalesce(F.sum(F.size("template")), F.lit(0))).first()[0]
+    if size <= BROADCAST_HASHES:
+        joined = rows.join(F.broadcast(known), "host", "left")
+    else:  # a host's pages are dealt over salts, so that a hot host is no single task
+        spread = known.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        joined = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(spread, ["host", "salt"], "left")
+    joined = joined.select("page_id", "url", "html", "template")
     return joined.mapInArrow(_extract, "page_id long, url string, text string, n_chars long")

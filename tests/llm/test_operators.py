@@ -424,3 +424,11 @@ def test_pipeline_stages(spark, sf):
     assert len({low(texts[i]) for i in seen["exact_dedup"]}) == len(seen["exact_dedup"]) == len({low(texts[i]) for i in seen["toxicity"]})
     assert seen["near_dedup"] <= seen["exact_dedup"] and seen["mixing"] == seen["near_dedup"] == seen["encoding"]
     assert {r.doc_id for r in p.run(spark, sf).collect()} == seen["encoding"]
+
+
+def test_templates_beyond_the_broadcast_bound(spark, monkeypatch):
+    rows = [(i, f"http://h.example/{i}", f"<body><div><p>rules of the site</p></div><div><p>story {i}</p></div></body>") for i in range(30)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    whole = sorted(map(tuple, sitetext.extract(pages).collect()))
+    monkeypatch.setattr(sitetext, "BROADCAST_HASHES", 0)
+    assert sorted(map(tuple, sitetext.extract(pages).collect())) == whole and whole[3][2] == "story 3"
