@@ -8,8 +8,10 @@ Two sets agree in a coordinate with the probability of their (weighted) Jaccard
 
 Bands of r coordinates are joined. To stay linear, each bucket names its smallest member as hub, and a hub's group holds all
 members of its buckets, so every candidate pair meets in some group. Inside a group all similarities are computed exactly from the
-shingles (a matrix product over shared shingles) and only a spanning forest of the true links leaves it. Groups
-over ``GROUP_BYTES`` are dealt as pairs of blocks. Components of the links are the classes.
+shingles (a matrix product over shared shingles) and only a spanning forest of the true links leaves it. A group
+over ``GROUP_BYTES`` is cut into blocks, and each block meets the hub. Members that this leaves outside the group's largest component
+then meet all other members in pairs of blocks; pairs inside that component would add nothing. So a group of copies costs rows in
+proportion to its size, and only the members that stay apart are multiplied. Components of the links are the classes.
 
 Cases: rows of equal word sequence are one class from the start; texts without words are alone, as null texts are; doc_id names
 a document, so rows that repeat it share their class; rows with null doc_id get a key from their text; an empty table gives an empty result.
@@ -33,6 +35,8 @@ THRESHOLD = 0.8
 BANDS = 20
 ROWS = 4
 GROUP_BYTES = 2 << 20
+#: What a member counts for besides its shingles: two blocks together have at most 4,096 members, whose matrix has 128 MB.
+MEMBER_BYTES = 1024
 
 _POISSON = np.cumsum([math.exp(-1) / math.factorial(n) for n in range(18)])
 _U = np.uint64
@@ -170,26 +174,17 @@ def links_of(members: list[int], sets: list[np.ndarray], counts: list[np.ndarray
                 m[row[lo:hi], col[lo:hi] - a] = amount[lo:hi]
                 for i in range(n):
                     inter[i] += np.minimum(m[i], m).sum(1)
-    root = list(range(n))
-
-    def find(x: int) -> int:
-        while root[x] != x:
-            root[x] = x = root[root[x]]
-        return x
-
-    union = size[:, None] + size[None, :] - inter if n > 2 else None
-    if n == 2:
-        pairs = [(0, 1)] if inter[0, 1] >= threshold * (size[0] + size[1] - inter[0, 1]) - 1e-9 else []
-    else:
-        pairs = zip(*(x.tolist() for x in np.nonzero(np.triu(inter >= threshold * union - 1e-9, 1))), strict=True)
-    out = []
-    for i, j in pairs:
-        if side is not None and side[i] == side[j]:
-            continue
-        a, b = find(i), find(j)
-        if a != b:
-            root[max(a, b)] = min(a, b)
-            out.append((max(members[i], members[j]), min(members[i], members[j])))
+    label, out = np.arange(n), []
+    where = np.asarray(side) if side is not None else None
+    for i in range(n - 1):
+        row = inter[i, i + 1 :]
+        hit = (row >= threshold * (size[i] + size[i + 1 :] - row) - 1e-9) & (label[i + 1 :] != label[i])
+        if where is not None:
+            hit &= where[i + 1 :] != where[i]
+        for j in (np.flatnonzero(hit) + i + 1).tolist():
+            if label[j] != label[i]:
+                label[label == label[j]] = label[i]
+                out.append((max(members[i], members[j]), min(members[i], members[j])))
     return out
 
 
@@ -228,23 +223,43 @@ def _keyed(docs: DataFrame) -> DataFrame:
     return docs.withColumn("__key", F.coalesce(F.col("doc_id").cast("long"), missing))
 
 
+def _links(dealt: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
+    """(u, v): true links among the members (hub, rep, own) that meet in a block (i = j) or in a pair of blocks."""
+    groups = dealt.join(sets.drop("bytes"), "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
+    return groups.mapInArrow(_verify(threshold), "u long, v long")
+
+
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False) -> DataFrame:
     """key, rep (smallest key of equal word sequences), class_id (smallest key of the class) of every key of ``docs``."""
     texts = _keyed(docs).select(F.col("__key").alias("key"), "text")
     sketch = written(texts.mapInArrow(_sketch(bands, rows, weighted), "key long, t1 long, t2 long, n long, bands array<long>"), "sketch")
     empty = F.col("n") == 0
-    rep = sketch.where(~empty).groupBy("t1", "t2").agg(F.min("key").alias("rep"), F.min_by(F.struct("n", "bands"), "key").alias("s"))
-    rep = written(rep.select("t1", "t2", "rep", "s.n", "s.bands"), "rep")
-    flat = rep.select("rep", "n", F.explode("bands").alias("band"))
+    rep = sketch.where(~empty).groupBy("t1", "t2").agg(F.min("key").alias("rep"), F.min_by("bands", "key").alias("bands"))
+    rep = written(rep, "rep")
+    flat = rep.select("rep", F.explode("bands").alias("band"))
     hubs = flat.groupBy("band").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).where("hub < last").select("band", "hub")
-    member = written(flat.join(hubs, "band").groupBy("hub", "rep").agg(F.max("n").alias("n")), "member")
-    size = member.groupBy("hub").agg(F.sum("n").alias("all")).select("hub", F.ceil(F.col("all") * 8 / GROUP_BYTES).cast("int").alias("blocks"))
-    sets = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi").mapInArrow(_sets(weighted), "rep long, shingles array<long>, counts array<long>")
-    dealt = member.join(size, "hub").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("hub", "rep", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-    groups = dealt.join(sets, "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
-    links = groups.mapInArrow(_verify(threshold), "u long, v long")
-    roots = components(links)
+    member = written(flat.join(hubs, "band").select("hub", "rep").distinct(), "member")
+    sets = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
+    sets = written(sets.mapInArrow(_sets(weighted), "rep long, shingles array<long>, counts array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
+    member = member.join(sets.select("rep", "bytes"), "rep")
+    size = member.groupBy("hub").agg(F.ceil(F.sum("bytes") / GROUP_BYTES).cast("int").alias("blocks"))
+    member, spread = member.join(size, "hub"), F.xxhash64("rep")
+    # every block with the hub: about a row per member
+    own = F.when(F.col("rep") == F.col("hub"), F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array(F.pmod(spread, "blocks").cast("int")))
+    first = member.select("hub", "rep", F.explode(own).alias("own")).select("*", F.col("own").alias("i"), F.col("own").alias("j"))
+    roots = components(_links(first, sets, threshold))
+    # groups of several blocks: what is not yet tied to the group's largest component meets everything else in the group
+    wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").select("hub", "rep", "bytes", F.coalesce("root", "rep").alias("root"))
+    part = wide.groupBy("hub", "root").agg(F.sum("bytes").alias("s")).groupBy("hub").agg(F.max_by("root", F.struct("s", "root")).alias("main"), F.max("s").alias("s"), F.sum("s").alias("all"))
+    blocks = [F.ceil(x / GROUP_BYTES).cast("int") for x in (F.col("all") - F.col("s"), F.col("s"))]
+    part = written(part.where("s < all").select("hub", "main", blocks[0].alias("apart"), blocks[1].alias("tied")), "apart")
+    if not part.isEmpty():
+        loose = F.col("root") != F.col("main")
+        own = F.when(loose, F.pmod(spread, "apart")).otherwise(F.col("apart") + F.pmod(spread, "tied")).cast("int")
+        other = F.sequence(F.lit(0), F.col("apart") - 1 + F.when(loose, F.col("tied")).otherwise(F.lit(0)))
+        rest = wide.join(part, "hub").select("hub", "rep", own.alias("own"), F.explode(other).alias("other")).select("hub", "rep", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+        more = _links(rest, sets, threshold)
+        roots = components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
     known = sketch.where(~empty).join(rep.select("t1", "t2", "rep"), ["t1", "t2"]).select("key", "rep").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")
     out = known.select("key", "rep", F.coalesce("root", "rep").alias("class_id"))
     return out.unionByName(sketch.where(empty).select("key", F.col("key").alias("rep"), F.col("key").alias("class_id"))).groupBy("key").agg(F.min("rep").alias("rep"), F.min("class_id").alias("class_id"))

@@ -154,6 +154,55 @@ def test_large_groups_are_dealt_in_blocks(docs, rows, monkeypatch):
     assert sorted(map(tuple, dartminhash.near_duplicates(docs).collect()), key=str) == whole
 
 
+def _drifting(rng):
+    """A chain (each text is like its neighbours only), many copies of its start, pairs less like it, and texts alone."""
+    text, out = words(rng, 150, 10_000), []
+    for step in range(12):
+        out.append(" ".join(text))
+        text = text[:]
+        text[12 * step] = f"new{step}"
+        text[12 * step + 1] = f"more{step}"
+    for i in range(40):
+        w = out[0].split()
+        w[3 * i] = f"copy{i}"
+        out.append(" ".join(w))
+    for i in range(5):  # candidates that are not alike enough, in twos
+        w = out[0].split()
+        for j in range(7):
+            w[20 * j + i] = f"far{i}.{j}"
+        out += [" ".join(w), " ".join([*w[:-1], f"twin{i}"])]
+    return out + [" ".join(words(rng, 100, 10_000)) for _ in range(5)]
+
+
+def test_members_apart_from_the_hub_meet_the_whole_group(spark, monkeypatch):
+    texts = _drifting(random.Random(8))
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in texts]
+    root = list(range(len(texts)))
+    for j in range(len(texts)):
+        for i in range(j):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) and root[i] != root[j]:
+                low, high = sorted((root[i], root[j]))
+                root = [low if x == high else x for x in root]
+    assert any(len(sets[0] & sets[i]) < 0.8 * len(sets[0] | sets[i]) and root[i] == 0 for i in range(12))
+    dealt, real = [], dartminhash._links
+    monkeypatch.setattr(dartminhash, "_links", lambda rows, *a: (dealt.append(rows.count()), real(rows, *a))[1])
+    for size in (2 << 20, 6000, 600):  # one block, several, about one member each
+        monkeypatch.setattr(dartminhash, "GROUP_BYTES", size)
+        got = dartminhash.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)).collect()
+        assert {r.doc_id: r.class_id for r in got} == dict(enumerate(root))
+    assert dealt[1] <= 2 * dealt[0] and len(dealt) > 3  # blocks cost no row per pair of blocks; some members were apart
+
+
+def test_alike_copies_are_not_dealt_in_pairs_of_blocks(spark, monkeypatch):
+    base, dealt, real = words(random.Random(4), 300, 10_000), [], dartminhash._links
+    copies = [(i, " ".join([*base[:i], f"c{i}", *base[i + 1 :]])) for i in range(200)]
+    monkeypatch.setattr(dartminhash, "_links", lambda rows, *a: (dealt.append((rows.count(), rows.groupBy("hub").count().count())), real(rows, *a))[1])
+    monkeypatch.setattr(dartminhash, "GROUP_BYTES", 24_000)
+    got = dartminhash.near_duplicates(spark.createDataFrame(copies, "doc_id long, text string")).collect()
+    assert {r.class_id for r in got} == {0} and len(dealt) == 1
+    assert dealt[0][0] <= dealt[0][1] * (200 + 20)
+
+
 def test_components(spark):
     rng = random.Random(2)
     pairs = [(i, i + 1) for i in range(60) if i % 20 != 19] + [(rng.randrange(100, 160), rng.randrange(100, 160)) for _ in range(45)] + [(7, 7)]
