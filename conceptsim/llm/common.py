@@ -1,14 +1,16 @@
-"""Helpers shared by the operators: scratch folder, lineage cuts, batch slicing, vectorised word hashing."""
+"""Helpers shared by the operators: scratch folder, lineage cuts, carried columns, batch slicing, vectorised word hashing."""
 
 from __future__ import annotations
 
+import hashlib
+import re
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Text bytes that one numpy step expands at once; the arrays made from them stay under about 40 times that.
@@ -20,9 +22,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession) -> str:
-    """The shared folder of the session; a folder of our own only where none is set (tests)."""
+    """The shared folder of the session; a folder of our own only where none is set and driver and executors are one process (tests)."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not where:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         where = "/tmp/checkpoints/conceptsim"
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(where)
@@ -43,6 +47,35 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def quoted(name: str) -> Column:
+    """The column of exactly this name, whatever characters it has."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def packed(docs: DataFrame, **keys: Column) -> DataFrame:
+    """``keys`` beside one struct ``row`` that holds all columns of ``docs`` by position, so that no name of theirs can clash with ours."""
+    return docs.select(F.struct(*[quoted(c).alias(f"c{i}") for i, c in enumerate(docs.columns)]).alias("row"), *[c.alias(k) for k, c in keys.items()])
+
+
+def unpacked(rows: DataFrame, docs: DataFrame, *more: Column) -> DataFrame:
+    """The columns of ``docs`` out of ``row``, under their own names."""
+    return rows.select(*[F.col("row").getField(f"c{i}").alias(c) for i, c in enumerate(docs.columns)], *more)
+
+
+def _hashable(docs: DataFrame) -> list[int]:
+    return [i for i, (_, t) in enumerate(docs.dtypes) if not re.search(r"\b(map<|variant)", t)]
+
+
+def row_hash(docs: DataFrame) -> Column:
+    """A hash of all columns that can be hashed: a last tie-breaker, equal only for rows that are alike (or collide)."""
+    return F.xxhash64(*[quoted(docs.columns[i]) for i in _hashable(docs)])
+
+
+def packed_hash(docs: DataFrame) -> Column:
+    """``row_hash`` out of ``row``."""
+    return F.xxhash64(*[F.col("row").getField(f"c{i}") for i in _hashable(docs)])
+
+
 def ascii_lower(col):
     """Lower-case A-Z only; null counts as empty."""
     return F.translate(F.coalesce(col, F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -61,7 +94,9 @@ def slices(batch: pa.RecordBatch, text: str, step: int = STEP_BYTES) -> Iterator
 # ---- hashing of words, all texts of a slice at once -------------------------------------------------------
 
 _ODD = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))  # fixed odd multipliers
-_POW: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+_POW: dict[int, np.ndarray] = {}
+#: Words of more bytes than this are hashed by their digest: sums of powers modulo 2**64 have known collisions from 2,048 terms on.
+LONG_WORD = 256
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -72,29 +107,28 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def _powers(which: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers 0..n of an odd multiplier and of its inverse, modulo 2**64."""
+def _powers(which: int, n: int) -> np.ndarray:
+    """Powers 0..n of an odd multiplier modulo 2**64."""
     have = _POW.get(which)
-    if have is not None and len(have[0]) > n:
-        return have[0][: n + 1], have[1][: n + 1]
+    if have is not None and len(have) > n:
+        return have[: n + 1]
     size = max(n, STEP_BYTES + 4096)
-    p, inverse = _ODD[which], np.uint64(pow(int(_ODD[which]), -1, 1 << 64))
-    out = []
-    for base in (p, inverse):
-        a = np.full(size + 1, base, np.uint64)
-        a[0] = 1
-        out.append(np.multiply.accumulate(a))
-    if size <= 4 * STEP_BYTES:  # the tables for one very long text are not kept
-        _POW[which] = (out[0], out[1])
-    return out[0][: n + 1], out[1][: n + 1]
+    up = np.full(size + 1, _ODD[which], np.uint64)
+    up[0] = 1
+    np.multiply.accumulate(up, out=up)
+    if size <= 4 * STEP_BYTES:  # the table for one very long text is not kept
+        _POW[which] = up
+    return up[: n + 1]
 
 
 def rolling(values: np.ndarray, starts: np.ndarray, ends: np.ndarray, which: int = 0) -> np.ndarray:
-    """Hash of values[start:end] for every pair, by prefix sums of a polynomial modulo 2**64."""
-    up, down = _powers(which, len(values))
-    prefix = np.zeros(len(values) + 1, np.uint64)
-    np.cumsum(values * up[: len(values)], out=prefix[1:])
-    return mix((prefix[ends] - prefix[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    """Hash of values[start:end] for every pair, by prefix sums of a polynomial modulo 2**64 (for stretches of under 2,048 values)."""
+    n = len(values)
+    up = _powers(which, n)
+    prefix = np.zeros(n + 1, np.uint64)
+    np.cumsum(values * up[:n], out=prefix[1:])
+    level = np.uint64(pow(int(_ODD[which]), -n, 1 << 64))  # takes out what the position and the length of the slice put in
+    return mix((prefix[ends] - prefix[starts]) * up[n - starts] * level + (ends - starts).astype(np.uint64))
 
 
 class Words:
@@ -116,7 +150,10 @@ class Words:
         self.doc = np.repeat(np.arange(len(texts)), np.diff(self.first))
 
     def hash(self, which: int = 0) -> np.ndarray:
-        return rolling(self.data.astype(np.uint64) + np.uint64(1), self.start, self.end, which)
+        out = rolling(self.data.astype(np.uint64) + np.uint64(1), self.start, self.end, which)
+        for i in np.flatnonzero(self.end - self.start > LONG_WORD).tolist():
+            out[i] = int.from_bytes(hashlib.blake2b(self.raw[self.start[i] : self.end[i]], digest_size=8, salt=bytes([which])).digest(), "little")
+        return out
 
     def windows(self, hashes: np.ndarray, k: int, which: int = 0) -> tuple[np.ndarray, np.ndarray]:
         """(first word, hash) of every run of k words within one text, in order."""

@@ -8,26 +8,31 @@ Two sets agree in a coordinate with the probability of their (weighted) Jaccard
 
 Bands of r coordinates are joined. To stay linear, each bucket names its smallest member as hub, and a hub's group holds all
 members of its buckets, so every candidate pair meets in some group. Inside a group all similarities are computed exactly from the
-shingles (a matrix product over shared shingles) and only a spanning forest of the true links leaves it. A group
-over ``GROUP_BYTES`` is cut into blocks, and each block meets the hub. Members that this leaves outside the group's largest component
-then meet all other members in pairs of blocks; pairs inside that component would add nothing. So a group of copies costs rows in
-proportion to its size, and only the members that stay apart are multiplied. Components of the links are the classes.
+shingles (a matrix product over shared shingles; a shingle that occurs c times is c elements there, which makes the count of common elements the
+weighted intersection) and only stars of true links leave it. A group over ``GROUP_BYTES`` is cut into blocks, and each block meets the hub.
 
-Cases: rows of equal word sequence are one class from the start; texts without words are alone, as null texts are; doc_id names
-a document, so rows that repeat it share their class; rows with null doc_id get a key from their text; an empty table gives an empty result.
+Members that this leaves outside such a group's largest component must still meet the others. If they fill at most ``DIRECT`` blocks, each of these
+meets every block of the group, a bounded number of rows per member. If they are more, the members of the group get finer bands (more
+coordinates each, as likely to find a pair at the threshold), and only those that share one meet: members unlike each other rarely do. Pairs inside
+one component are never looked at, as they would add nothing. Components of the links are the classes.
+
+Cases: rows of equal word sequence (compared by a 128-bit cryptographic digest) are one class from the start; texts without words are alone, as null texts are;
+doc_id names a document, so rows that repeat it share their class; rows with null doc_id get a key from their text; an empty table gives an empty
+result; ``drop_near_duplicates`` carries all columns whatever their names.
 """
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, ascii_lower, mix, rolling, slices, texts_of, written
+from .common import Words, ascii_lower, mix, packed, rolling, slices, texts_of, unpacked, written
 from .graph import components
 
 SHINGLE = 5
@@ -35,8 +40,14 @@ THRESHOLD = 0.8
 BANDS = 20
 ROWS = 4
 GROUP_BYTES = 2 << 20
-#: What a member counts for besides its shingles: two blocks together have at most 4,096 members, whose matrix has 128 MB.
-MEMBER_BYTES = 1024
+#: What a member counts for besides its shingles: two blocks together have at most 2,048 members, whose matrix has 16 MB.
+MEMBER_BYTES = 2048
+#: Up to so many blocks of members apart meet every block of their group; more are told apart by finer bands.
+DIRECT = 8
+FINE_BANDS = 40
+FINE_ROWS = 6
+#: Cells of the darts' plane that one numpy step expands at once.
+STEP_CELLS = 400_000
 
 _POISSON = np.cumsum([math.exp(-1) / math.factorial(n) for n in range(18)])
 _U = np.uint64
@@ -87,18 +98,17 @@ def signatures(element: np.ndarray, owner: np.ndarray, weight: np.ndarray, sets:
 
 
 class Shingled:
-    """Distinct shingles of every text of a slice, with counts, and two hashes of its word sequence."""
+    """Distinct shingles of every text of a slice, with counts."""
 
     def __init__(self, texts: list[bytes], k: int = SHINGLE):
         w = Words([t.lower() for t in texts])  # bytes.lower touches A-Z only
-        h1, h2 = w.hash(0), w.hash(1)
+        h = w.hash()
         self.words = np.diff(w.first)
         a, b = w.first[:-1], w.first[1:]
-        self.t1, self.t2 = rolling(h1, a, b, 0), rolling(h2, a, b, 1)
-        s, g = w.windows(h1, k)
+        s, g = w.windows(h, k)
         short = np.flatnonzero((self.words > 0) & (self.words < k))
         doc = np.concatenate((w.doc[s], short))
-        value = np.concatenate((g, rolling(h1, a[short], b[short], 0)))
+        value = np.concatenate((g, rolling(h, a[short], b[short])))
         order = np.lexsort((value, doc))
         doc, value = doc[order], value[order]
         new = np.ones(len(doc), bool)
@@ -107,6 +117,32 @@ class Shingled:
         self.doc, self.value, self.count = doc[at], value[at], np.diff(np.append(at, len(doc)))
         self.n = np.bincount(self.doc, minlength=len(texts))
 
+    def bands(self, bands: int, rows: int, weighted: bool) -> np.ndarray:
+        """Band hashes of every text, from its signature; a few texts at a time."""
+        edge = np.cumsum([0, *self.n.tolist()])
+        cost = np.cumsum(np.maximum(self.n, 8 * bands * rows))
+        out = np.empty((len(self.n), bands), np.uint64)
+        at = 0
+        while at < len(self.n):
+            to = max(at + 1, int(np.searchsorted(cost, (cost[at - 1] if at else 0) + STEP_CELLS, "right")))
+            x, y = edge[at], edge[to]
+            sig = signatures(self.value[x:y], self.doc[x:y] - at, self.count[x:y].astype(float) if weighted else np.ones(y - x), to - at, bands * rows)
+            for b in range(bands):
+                h = np.full(to - at, b + 1, np.uint64)
+                for c in range(b * rows, (b + 1) * rows):
+                    h = mix(h ^ sig[:, c]) + _U(b)
+                out[at:to, b] = h
+            at = to
+        return out
+
+    def elements(self, weighted: bool) -> tuple[np.ndarray, np.ndarray]:
+        """(elements of all texts, their number per text): a shingle once, or as often as it occurs, each time as another element."""
+        if not weighted:
+            return self.value, self.n
+        e = np.repeat(self.value, self.count)
+        nth = np.arange(len(e)) - np.repeat(np.cumsum(self.count) - self.count, self.count)
+        return np.where(nth == 0, e, mix(e ^ mix(nth.astype(np.uint64)))), np.bincount(self.doc, self.count, len(self.n)).astype(np.int64)
+
 
 def _lists(flat: np.ndarray, sizes: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(sizes))), pa.int32()), pa.array(flat.view(np.int64)))
@@ -116,18 +152,12 @@ def _sketch(bands: int, rows: int, weighted: bool):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "text"):
-                s = Shingled(texts_of(part, "text"))
-                n = part.num_rows
-                sig = signatures(s.value, s.doc, s.count.astype(float) if weighted else np.ones(len(s.value)), n, bands * rows)
-                band = np.empty((n, bands), np.uint64)
-                for b in range(bands):
-                    x = np.full(n, b + 1, np.uint64)
-                    for c in range(b * rows, (b + 1) * rows):
-                        x = mix(x ^ sig[:, c]) + _U(b)
-                    band[:, b] = x
+                texts = texts_of(part, "text")
+                s = Shingled(texts)
                 some = s.n > 0
-                cols = [part.column("key"), pa.array(s.t1.view(np.int64)), pa.array(s.t2.view(np.int64)), pa.array(s.n), _lists(band[some].reshape(-1), np.where(some, bands, 0))]
-                yield pa.RecordBatch.from_arrays(cols, names=["key", "t1", "t2", "n", "bands"])
+                band = s.bands(bands, rows, weighted)[some].reshape(-1)
+                words = [hashlib.blake2b(b" ".join(t.lower().split()), digest_size=16).digest() for t in texts]
+                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(words, pa.binary()), pa.array(s.n), _lists(band, np.where(some, bands, 0))], names=["key", "words", "n", "bands"])
 
     return run
 
@@ -136,56 +166,57 @@ def _sets(weighted: bool):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "text"):
-                s = Shingled(texts_of(part, "text"))
-                yield pa.RecordBatch.from_arrays([part.column("key"), _lists(s.value, s.n), _lists(s.count.astype(np.int64) if weighted else np.zeros(0, np.int64), s.n if weighted else np.zeros(part.num_rows, int))], names=["rep", "shingles", "counts"])
+                yield pa.RecordBatch.from_arrays([part.column("key"), _lists(*Shingled(texts_of(part, "text")).elements(weighted))], names=["rep", "shingles"])
+
+    return run
+
+
+def _finer(weighted: bool):
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, "text"):
+                band = Shingled(texts_of(part, "text")).bands(FINE_BANDS, FINE_ROWS, weighted)
+                yield pa.RecordBatch.from_arrays([part.column("key"), _lists(band.reshape(-1), np.full(part.num_rows, FINE_BANDS))], names=["rep", "bands"])
 
     return run
 
 
-def links_of(members: list[int], sets: list[np.ndarray], counts: list[np.ndarray], threshold: float, side: list[int] | None = None) -> list[tuple[int, int]]:
-    """A spanning forest of all pairs with similarity of at least the threshold (``side``: only pairs across two blocks)."""
+def links_of(members: list[int], sets: list[np.ndarray], threshold: float, side: list[int] | None = None) -> list[tuple[int, int]]:
+    """Every member but the smallest of each component of the pairs with similarity of at least the threshold, with that smallest one.
+
+    ``side``: only pairs across two blocks count.
+    """
     n = len(members)
-    size = np.asarray([len(s) if not len(c) else c.sum() for s, c in zip(sets, counts, strict=True)], np.float64)
+    size = np.asarray([len(s) for s in sets], np.float64)
     if n == 2:
-        if not len(counts[0]):
-            inter = np.array([[0, len(np.intersect1d(sets[0], sets[1], assume_unique=True))]] * 2, float)
-        else:
-            _, x, y = np.intersect1d(sets[0], sets[1], assume_unique=True, return_indices=True)
-            inter = np.array([[0, np.minimum(counts[0][x], counts[1][y]).sum()]] * 2, float)
+        inter = np.full((2, 2), len(np.intersect1d(sets[0], sets[1], assume_unique=True)), np.float32)
     else:
-        flat, row = np.concatenate(sets), np.repeat(np.arange(n), [len(s) for s in sets])
-        uniq, col, seen = np.unique(flat, return_inverse=True, return_counts=True)
-        inter = np.zeros((n, n))
-        amount = np.concatenate(counts) if len(counts[0]) else None
+        row = np.repeat(np.arange(n), [len(s) for s in sets])
+        _, col, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+        inter = np.zeros((n, n), np.float32)  # whole numbers below 2**24 are exact
         common = np.cumsum(seen > 1) - 1
         pick = seen[col] > 1
         col, row = common[col[pick]], row[pick]
-        amount = amount[pick] if amount is not None else None
         order = np.argsort(col, kind="stable")
         col, row = col[order], row[order]
-        amount = amount[order] if amount is not None else None
-        for a in range(0, int((seen > 1).sum()), 2048):
-            lo, hi = np.searchsorted(col, (a, a + 2048))
-            m = np.zeros((n, 2048), np.float32)
-            if amount is None:
-                m[row[lo:hi], col[lo:hi] - a] = 1
-                inter += m @ m.T
-            else:
-                m[row[lo:hi], col[lo:hi] - a] = amount[lo:hi]
-                for i in range(n):
-                    inter[i] += np.minimum(m[i], m).sum(1)
-    label, out = np.arange(n), []
+        for a in range(0, int((seen > 1).sum()), 1024):
+            lo, hi = np.searchsorted(col, (a, a + 1024))
+            m = np.zeros((n, 1024), np.float32)
+            m[row[lo:hi], col[lo:hi] - a] = 1
+            inter += m @ m.T
+    label = np.arange(n)
     where = np.asarray(side) if side is not None else None
     for i in range(n - 1):
         row = inter[i, i + 1 :]
         hit = (row >= threshold * (size[i] + size[i + 1 :] - row) - 1e-9) & (label[i + 1 :] != label[i])
         if where is not None:
             hit &= where[i + 1 :] != where[i]
-        for j in (np.flatnonzero(hit) + i + 1).tolist():
-            if label[j] != label[i]:
-                label[label == label[j]] = label[i]
-                out.append((max(members[i], members[j]), min(members[i], members[j])))
-    return out
+        for j in np.unique(label[i + 1 :][hit]).tolist():
+            label[label == j] = label[i]
+    low: dict[int, int] = {}
+    for x, m in zip(label.tolist(), members, strict=True):
+        low[x] = min(m, low.get(x, m))
+    return [(m, low[x]) for x, m in zip(label.tolist(), members, strict=True) if m != low[x]]
 
 
 def _verify(threshold: float):
@@ -199,17 +230,17 @@ def _verify(threshold: float):
             if len(rows) < 2:
                 return []
             two = open_key[1] != open_key[2]
-            return links_of([r[0] for r in rows], [r[2] for r in rows], [r[3] for r in rows], threshold, [r[1] for r in rows] if two else None)
+            return links_of([r[0] for r in rows], [r[2] for r in rows], threshold, [r[1] for r in rows] if two else None)
 
         for batch in batches:
             found: list[tuple[int, int]] = []
             cols = [batch.column(n).to_pylist() for n in ("hub", "i", "j", "rep", "own")]
-            sh, ct = batch.column("shingles"), batch.column("counts")
+            sets = batch.column("shingles")
             for x, (hub, i, j, rep, own) in enumerate(zip(*cols, strict=True)):
                 if (hub, i, j) != open_key:
                     found += close()
                     open_key, rows = (hub, i, j), []
-                rows.append((rep, own, sh[x].values.to_numpy(), ct[x].values.to_numpy()))
+                rows.append((rep, own, sets[x].values.to_numpy()))
             if found:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*found, strict=True)], names=["u", "v"])
         if found := close():
@@ -218,9 +249,8 @@ def _verify(threshold: float):
     return run
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
-    missing = -1 - F.xxhash64(ascii_lower(F.col("text"))).bitwiseAND(F.lit((1 << 62) - 1))
-    return docs.withColumn("__key", F.coalesce(F.col("doc_id").cast("long"), missing))
+def _key() -> Column:
+    return F.coalesce(F.col("doc_id").cast("long"), -1 - F.xxhash64(ascii_lower(F.col("text"))).bitwiseAND(F.lit((1 << 62) - 1)))
 
 
 def _links(dealt: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
@@ -229,38 +259,61 @@ def _links(dealt: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     return groups.mapInArrow(_verify(threshold), "u long, v long")
 
 
-def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False) -> DataFrame:
-    """key, rep (smallest key of equal word sequences), class_id (smallest key of the class) of every key of ``docs``."""
-    texts = _keyed(docs).select(F.col("__key").alias("key"), "text")
-    sketch = written(texts.mapInArrow(_sketch(bands, rows, weighted), "key long, t1 long, t2 long, n long, bands array<long>"), "sketch")
+def _blocks(size: Column) -> Column:
+    return F.ceil(size / GROUP_BYTES).cast("int")
+
+
+def _apart(members: DataFrame) -> DataFrame:
+    """hub, main (the root most of its bytes have), apart, tied (blocks outside and inside it) of groups (hub, root, bytes) with several roots."""
+    by_root = members.groupBy("hub", "root").agg(F.sum("bytes").alias("s"))
+    by_hub = by_root.groupBy("hub").agg(F.max_by("root", F.struct("s", "root")).alias("main"), F.max("s").alias("s"), F.sum("s").alias("all")).where("s < all")
+    return by_hub.select("hub", "main", _blocks(F.col("all") - F.col("s")).alias("apart"), _blocks(F.col("s")).alias("tied"))
+
+
+def _across(members: DataFrame, part: DataFrame) -> DataFrame:
+    """Members outside the main component of their group meet each other and all the rest, in pairs of blocks."""
+    loose, spread = F.col("root") != F.col("main"), F.xxhash64("rep")
+    own = F.when(loose, F.pmod(spread, "apart")).otherwise(F.col("apart") + F.pmod(spread, "tied")).cast("int")
+    other = F.sequence(F.lit(0), F.col("apart") - 1 + F.when(loose, F.col("tied")).otherwise(F.lit(0)))
+    return members.join(part, "hub").select("hub", "rep", own.alias("own"), F.explode(other).alias("other")).select("hub", "rep", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+
+
+def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = True) -> DataFrame:
+    """key, rep (smallest key of equal word sequences), class_id (smallest key of the class) of every key of ``docs``.
+
+    ``weighted``: a shingle weighs as much as it occurs; else every distinct shingle weighs one.
+    """
+    texts = docs.select(_key().alias("key"), "text")
+    sketch = written(texts.mapInArrow(_sketch(bands, rows, weighted), "key long, words binary, n long, bands array<long>"), "sketch")
     empty = F.col("n") == 0
-    rep = sketch.where(~empty).groupBy("t1", "t2").agg(F.min("key").alias("rep"), F.min_by("bands", "key").alias("bands"))
+    rep = sketch.where(~empty).groupBy("words").agg(F.min("key").alias("rep"), F.min_by("bands", "key").alias("bands"))
     rep = written(rep, "rep")
     flat = rep.select("rep", F.explode("bands").alias("band"))
     hubs = flat.groupBy("band").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).where("hub < last").select("band", "hub")
     member = written(flat.join(hubs, "band").select("hub", "rep").distinct(), "member")
-    sets = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
-    sets = written(sets.mapInArrow(_sets(weighted), "rep long, shingles array<long>, counts array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
-    member = member.join(sets.select("rep", "bytes"), "rep")
-    size = member.groupBy("hub").agg(F.ceil(F.sum("bytes") / GROUP_BYTES).cast("int").alias("blocks"))
-    member, spread = member.join(size, "hub"), F.xxhash64("rep")
+    some = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
+    sets = written(some.mapInArrow(_sets(weighted), "rep long, shingles array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
+    member = member.join(sets.groupBy("rep").agg(F.sum("bytes").alias("bytes")), "rep")
+    member = member.join(member.groupBy("hub").agg(_blocks(F.sum("bytes")).alias("blocks")), "hub")
     # every block with the hub: about a row per member
-    own = F.when(F.col("rep") == F.col("hub"), F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array(F.pmod(spread, "blocks").cast("int")))
+    own = F.when(F.col("rep") == F.col("hub"), F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array(F.pmod(F.xxhash64("rep"), "blocks").cast("int")))
     first = member.select("hub", "rep", F.explode(own).alias("own")).select("*", F.col("own").alias("i"), F.col("own").alias("j"))
     roots = components(_links(first, sets, threshold))
-    # groups of several blocks: what is not yet tied to the group's largest component meets everything else in the group
+    # groups of several blocks: what is not yet tied to the group's largest component meets what it may be like
     wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").select("hub", "rep", "bytes", F.coalesce("root", "rep").alias("root"))
-    part = wide.groupBy("hub", "root").agg(F.sum("bytes").alias("s")).groupBy("hub").agg(F.max_by("root", F.struct("s", "root")).alias("main"), F.max("s").alias("s"), F.sum("s").alias("all"))
-    blocks = [F.ceil(x / GROUP_BYTES).cast("int") for x in (F.col("all") - F.col("s"), F.col("s"))]
-    part = written(part.where("s < all").select("hub", "main", blocks[0].alias("apart"), blocks[1].alias("tied")), "apart")
+    part = written(_apart(wide), "apart")
     if not part.isEmpty():
-        loose = F.col("root") != F.col("main")
-        own = F.when(loose, F.pmod(spread, "apart")).otherwise(F.col("apart") + F.pmod(spread, "tied")).cast("int")
-        other = F.sequence(F.lit(0), F.col("apart") - 1 + F.when(loose, F.col("tied")).otherwise(F.lit(0)))
-        rest = wide.join(part, "hub").select("hub", "rep", own.alias("own"), F.explode(other).alias("other")).select("hub", "rep", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-        more = _links(rest, sets, threshold)
+        dealt = _across(wide, part.where(f"apart <= {DIRECT}"))
+        many = part.where(f"apart > {DIRECT}").select("hub")
+        if not many.isEmpty():
+            mixed = wide.join(many, "hub", "left_semi")
+            finer = written(texts.join(mixed.select(F.col("rep").alias("key")).distinct(), "key", "left_semi").mapInArrow(_finer(weighted), "rep long, bands array<long>"), "finer")
+            fine = mixed.join(finer, "rep").select("hub", "rep", "bytes", "root", F.explode("bands").alias("band"))
+            fine = fine.select(F.xxhash64("hub", "band").alias("hub"), "rep", "bytes", "root").distinct()
+            dealt = dealt.unionByName(_across(fine, _apart(fine)))
+        more = _links(dealt, sets, threshold)
         roots = components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
-    known = sketch.where(~empty).join(rep.select("t1", "t2", "rep"), ["t1", "t2"]).select("key", "rep").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")
+    known = sketch.where(~empty).join(rep.select("words", "rep"), "words").select("key", "rep").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")
     out = known.select("key", "rep", F.coalesce("root", "rep").alias("class_id"))
     return out.unionByName(sketch.where(empty).select("key", F.col("key").alias("rep"), F.col("key").alias("class_id"))).groupBy("key").agg(F.min("rep").alias("rep"), F.min("class_id").alias("class_id"))
 
@@ -269,12 +322,12 @@ def near_duplicates(docs: DataFrame, **options) -> DataFrame:
     """doc_id, class_id, class_size, kept: one row per row of ``docs``; the smallest key of a class is the one that stays."""
     cls = near_classes(docs, **options)
     size = cls.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size"))
-    rows = _keyed(docs).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("__key").alias("key"))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), _key().alias("key"))
     out = rows.join(cls, "key").join(size, "class_id")
     return out.select("doc_id", "class_id", "class_size", (F.col("key") == F.col("class_id")).alias("kept"))
 
 
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
-    """One document of each class, with all columns of ``docs``."""
-    stay = near_classes(docs, **options).where("key = class_id").select(F.col("key").alias("__key"))
-    return _keyed(docs).join(stay, "__key", "left_semi").select(*docs.columns)
+    """One document of each class, with all columns of ``docs`` (rows that repeat its doc_id stay with it)."""
+    stay = near_classes(docs, **options).where("key = class_id").select("key")
+    return unpacked(packed(docs, key=_key()).join(stay, "key", "left_semi"), docs)

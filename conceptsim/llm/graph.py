@@ -20,15 +20,16 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.unionByName(low.select("u", F.col("m").alias("v"))).distinct()
 
 
+def _open(edges: DataFrame) -> bool:
+    """Whether some node points to two nodes, or points and is pointed to: then the edges are not yet stars."""
+    ends = edges.select(F.col("u").alias("n"), F.lit(1).alias("down"), F.lit(0).alias("up")).unionByName(edges.select(F.col("v").alias("n"), F.lit(0).alias("down"), F.lit(1).alias("up")))
+    return not ends.groupBy("n").agg(F.sum("down").alias("down"), F.max("up").alias("up")).where("down > 1 or (down = 1 and up = 1)").isEmpty()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, root) for every end of an edge (u, v); root is the smallest node of its component. Rounds are cut by checkpoints."""
     edges = cut(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u <> v").distinct())
-    before = None
-    while True:
+    while _open(edges):
         edges = cut(_star(_star(edges, True), False))
-        now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if now == before:
-            break
-        before = now
     roots = edges.select(F.col("v").alias("node")).distinct().select("node", F.col("node").alias("root"))
     return edges.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots)
