@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, mix, rolling, slices, texts_of
+from .common import Words, mix, rolling, slices, texts_of, written
 
 MAX_TRAIN = 24_000
 MAX_LEXICON = 4096
@@ -113,7 +113,7 @@ def features(texts: list[bytes], lexicon: Lexicon, second: np.ndarray) -> np.nda
     kinds = np.bincount(np.unique(w.doc[hit].astype(np.int64) << 32 | entry[hit]) >> 32, minlength=n) if hit.any() else np.zeros(n)
     masked = Words(texts, _MASK)
     plain = _PLAIN[masked.data]
-    odd = np.add.reduceat(np.concatenate(((masked.data[:-1] != 32) & ~_LETTER[masked.data[:-1]], [False])), masked.start) if len(masked.start) else np.zeros(0)
+    odd = np.add.reduceat(np.concatenate(((_MASK & ~_LETTER)[masked.data[:-1]], [False])), masked.start) if len(masked.start) else np.zeros(0)
     letters = np.add.reduceat(np.concatenate((_LETTER[masked.data[:-1]], [False])), masked.start) if len(masked.start) else np.zeros(0)
     # signs after the last letter are only attached, not inside; a disguise needs a letter as its last byte
     inside = (odd > 0) & (letters > 0) & _LETTER[masked.data[np.maximum(masked.end - 1, 0)]] if len(masked.start) else np.zeros(0, bool)
@@ -254,28 +254,28 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN) -> Mode
     ok = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("toxic") > 0).cast("int").alias("toxic"))
     ok = ok.where(F.crc32(F.col("doc_id").cast("string")) % 4 != 2).orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(max_rows)
     fold = F.pmod(F.xxhash64("doc_id", F.lit(13)), F.lit(5)).cast("int").alias("fold")
-    # at most max_rows pairs of numbers are broadcast
+    # at most max_rows pairs of numbers are broadcast; the sample is stored, so that every step below sees the same rows
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(ok), "doc_id").select("text", "toxic", fold)
-    rows = rows.persist()
-    try:
-        n, bad = rows.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-        model = Model(prior=bad / n if n else 0.0)
-        if n < 20 or not 0 < bad < n:
-            return model
-        some = rows.where("fold < 2").dropDuplicates(["text"])
-        some = some.withColumn("a", F.xxhash64(F.substring("text", 1, 48))).withColumn("b", F.xxhash64(F.expr("right(text, 48)"))).dropDuplicates(["a"]).dropDuplicates(["b"])
-        m, mb = some.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
-        least = max(3, mb // 100)
-        base = (mb + 1) / (m - mb + 1)
-        tokens = some.select("text", "toxic").mapInArrow(_token_counts, "token long, bad long, n long").groupBy("token").agg(F.sum("bad").alias("bad"), F.sum("n").alias("n"))
-        odds = F.log((F.col("bad") + 0.5) / (F.col("n") - F.col("bad") + 0.5) / F.lit(base))
-        lex = tokens.where((F.col("bad") >= least) & (F.col("bad") >= 0.5 * F.col("n"))).select("token", odds.alias("o"), "bad").orderBy(F.desc(F.col("o") * F.sqrt("bad")), "token").limit(MAX_LEXICON).collect()
-        keys = np.asarray([r.token for r in lex], np.int64).view(np.uint64)
-        order = np.argsort(keys)
-        model.lexicon = Lexicon(keys[order], np.asarray([r.o for r in lex], np.float64)[order])
-        got = rows.mapInArrow(_rows_of_features(model), "toxic int, fold int, x array<double>").collect()
-    finally:
-        rows.unpersist()
+    rows = written(rows, "labelled")
+    n, bad = rows.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    model = Model(prior=bad / n if n else 0.0)
+    if n < 20 or not 0 < bad < n:
+        return model
+    # of texts that begin or end alike one stays: the one of the smallest hash, then the smallest text, whatever the partitions
+    some = rows.where("fold < 2").select("text", "toxic")
+    for end in (F.substring("text", 1, 48), F.expr("right(text, 48)")):
+        some = some.groupBy(F.xxhash64(end).alias("end")).agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text", "toxic")).alias("r")).select("r.text", "r.toxic")
+    some = written(some, "lexicon-texts")
+    m, mb = some.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    least = max(3, mb // 100)
+    base = (mb + 1) / (m - mb + 1)
+    tokens = some.select("text", "toxic").mapInArrow(_token_counts, "token long, bad long, n long").groupBy("token").agg(F.sum("bad").alias("bad"), F.sum("n").alias("n"))
+    odds = F.log((F.col("bad") + 0.5) / (F.col("n") - F.col("bad") + 0.5) / F.lit(base))
+    lex = tokens.where((F.col("bad") >= least) & (F.col("bad") >= 0.5 * F.col("n"))).select("token", odds.alias("o"), "bad").orderBy(F.desc(F.col("o") * F.sqrt("bad")), "token").limit(MAX_LEXICON).collect()
+    keys = np.asarray([r.token for r in lex], np.int64).view(np.uint64)
+    order = np.argsort(keys)
+    model.lexicon = Lexicon(keys[order], np.asarray([r.o for r in lex], np.float64)[order])
+    got = rows.mapInArrow(_rows_of_features(model), "toxic int, fold int, x array<double>").collect()
     got.sort(key=lambda r: (r.fold, r.toxic, r.x))
     x, y, k = np.asarray([r.x for r in got]), np.asarray([r.toxic for r in got], float), np.asarray([r.fold for r in got])
     grow, fit = ((k == 2) | (k == 3), k == 4) if n >= 400 else (k >= 0, k < 0)
@@ -287,26 +287,32 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN) -> Mode
     return model
 
 
-def _scorer(model: Model, keep_below: float | None):
+def _scored(model: Model):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, "text"):
-                s = model.score(texts_of(part, "text"))
-                if keep_below is None:
-                    yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(s)], names=["doc_id", "score"])
-                else:
-                    yield part.filter(pa.array(s < keep_below))
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(model.score(texts_of(part, "text")))], names=["doc_id", "score"])
+
+    return run
+
+
+def _kept(model: Model, text: str, threshold: float):
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch, text):
+                yield part.filter(pa.array(model.score(texts_of(part, text)) < threshold))
 
     return run
 
 
 def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id, held_out, score, predicted of every row."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scorer(model, None), "doc_id long, score double")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scored(model), "doc_id long, score double")
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 4 == 2, F.lit(False))
     return rows.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
 def drop_toxic(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
-    """The rows of ``docs`` whose score is below the threshold, with all their columns."""
-    return docs.mapInArrow(_scorer(model, threshold), docs.schema)
+    """The rows of ``docs`` whose score is below the threshold, with all their columns whatever their names."""
+    rows = docs.toDF(*[f"c{i}" for i in range(len(docs.columns))])
+    return rows.mapInArrow(_kept(model, f"c{docs.columns.index('text')}", threshold), rows.schema).toDF(*docs.columns)
