@@ -9,7 +9,8 @@ row per partition before any shuffle; (2) those rows are dealt by digest and mer
 are joined back to (digest, doc_id). No text is shuffled. Step 3 is an ordinary equi join, whose hot keys AQE splits.
 
 Cases: null text counts as empty; null doc_id is smaller than any id; rows that repeat a doc_id and text are one document each,
-and exactly one of them has ``kept``; an empty table gives an empty result; columns of other names are ignored.
+and exactly one of them has ``kept`` (or stays: the one of the smallest row hash); an empty table gives an empty result; other columns are
+ignored, or carried whatever their names (``drop_exact_duplicates``).
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import ascii_lower
+from .common import ascii_lower, packed, packed_hash, unpacked
 
 SLOTS = 4
 KICKS = 200
@@ -188,12 +189,12 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
 
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` that stay, with all their columns."""
-    top = classes(docs).select(F.col("digest").alias("__digest"), F.col("top").alias("__top"), F.col("n_top").alias("__n"))
-    rows = docs.withColumn("__digest", F.unhex(F.sha2(ascii_lower(F.col("text")), 256))).join(top, "__digest").where(F.col("doc_id").eqNullSafe(F.col("__top")))
-    w = Window.partitionBy("__digest").orderBy(F.xxhash64(*[c for c, t in docs.dtypes if not t.startswith(("map", "variant"))]))
-    again = rows.where("__n > 1").withColumn("__k", F.row_number().over(w)).where("__k = 1").drop("__k")
-    return rows.where("__n = 1").unionByName(again).select(*docs.columns)
+    """The rows of ``docs`` that stay, with all their columns whatever their names."""
+    rows = packed(docs, digest=F.unhex(F.sha2(ascii_lower(F.col("text")), 256)), doc=F.col("doc_id").cast("long"))
+    rows = rows.join(classes(docs).select("digest", "top", "n_top"), "digest").where(F.col("doc").eqNullSafe(F.col("top")))
+    w = Window.partitionBy("digest").orderBy(packed_hash(docs))  # taken after the join, so that both branches share its exchanges
+    again = rows.where("n_top > 1").withColumn("nth", F.row_number().over(w)).where("nth = 1").drop("nth")
+    return unpacked(rows.where("n_top = 1").unionByName(again), docs)
 
 
 ORACLE = """

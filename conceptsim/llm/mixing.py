@@ -10,11 +10,12 @@ is dropped or repeated. Periods between two such events are alike, so only one p
 document finds its slot by arithmetic: no step is sequential in the number of documents.
 
 Ranks within a source come from hash buckets (``salts``): counts per (source, bucket) are summed up, and the row number is taken
-inside a bucket only; a source with a third of all rows is spread over all tasks. Tables that are broadcast: one row per (source, bucket) and one per
-slot of the scheduled periods; their sizes are bounded by the number of sources (checked), ``salts`` and ``period``, not by the data.
+inside a bucket only; a source with a third of all rows is spread over all tasks. Tables that are broadcast: one row per source (at most
+``MAX_SOURCES``, checked; more are refused) and, if they are counted to be at most ``BROADCAST_SLOTS``, the slots of the scheduled periods.
 
-Cases: null source counts as the empty name; null doc_id hashes as null; rows that repeat a doc_id are placed one after the
-other; an empty table gives an empty result; all other columns are carried, whatever their names; sources without a weight get the smallest one.
+Cases: null source counts as the empty name; rows of null doc_id are spread and ordered by a hash of all their columns, which also decides the order
+of rows that repeat a doc_id; an empty table gives an empty result; all other columns are carried, whatever their names; sources without a weight get
+the smallest one.
 """
 
 from __future__ import annotations
@@ -23,12 +24,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from .common import packed, quoted, row_hash, unpacked, written
+
 BLOCK = 8
 PERIOD = 1000
 #: Target weights by default: the number of documents to this power (below 1: small sources are favoured).
 POWER = 0.5
 MAX_SOURCES = 1024
 ROWS_PER_BUCKET = 20_000
+#: Rows of the schedule (about 100 bytes each) that are broadcast; a longer one is joined by shuffle.
+BROADCAST_SLOTS = 200_000
 
 
 def source_table(docs: DataFrame, weights: dict[str, float] | None, block: int, period: int, power: float) -> DataFrame:
@@ -64,37 +69,55 @@ def schedule(sources: DataFrame) -> DataFrame:
     return slots.select(F.expr("s[p.i].name").alias("name"), "m0", F.col("p.k").alias("k"), F.col("slot").cast("long").alias("slot"), "len", "base", F.expr("p.k * len div c[p.i]").alias("release"), F.col("p.deadline").alias("deadline"))
 
 
-def mix(docs: DataFrame, weights: dict[str, float] | None = None, block: int = BLOCK, period: int = PERIOD, power: float = POWER) -> DataFrame:
-    """``docs`` with a struct ``__mix``: source, block (of the source), slot (of the mixture), release, deadline, position, target weight."""
+def mix(docs: DataFrame, weights: dict[str, float] | None = None, block: int = BLOCK, period: int = PERIOD, power: float = POWER, into: str = "__mix") -> DataFrame:
+    """``docs`` with a struct ``into``: source, block (of the source), slot (of the mixture), release, deadline, position, target weight.
+
+    A column of ``docs`` that already has the name ``into`` is kept; the struct's name then gets underscores until it is new.
+    """
     if block < 1 or period < 1:
         raise ValueError("block and period must be positive")
+    while into.lower() in (c.lower() for c in docs.columns):
+        into += "_"
     salts = min(65_536, max(64, docs.count() // ROWS_PER_BUCKET))
-    name = F.coalesce(F.col("source").cast("string"), F.lit(""))
-    salt = F.pmod(F.xxhash64("doc_id", F.lit(7)), F.lit(salts)).cast("int")
-    src = source_table(docs, weights, block, period, power)
-    plan = schedule(src)
-    per = docs.groupBy(name.alias("__name"), salt.alias("__salt")).agg(F.count(F.lit(1)).alias("c"))
-    before = Window.partitionBy("__name").orderBy("__salt").rowsBetween(Window.unboundedPreceding, -1)
-    per = per.withColumn("__off", F.coalesce(F.sum("c").over(before), F.lit(0))).drop("c")
-    breaks = plan.groupBy().agg(F.sort_array(F.collect_set("m0")).alias("__breaks"))
-    info = src.select(F.col("name").alias("__name"), "quota", "weight").join(F.broadcast(breaks.withColumn("__one", F.lit(1))), F.lit(1) == F.col("__one"))
-    info = info.select("__name", F.col("quota").alias("__quota"), F.col("weight").alias("__weight"), "__breaks")
-    rows = docs.withColumn("__name", name).withColumn("__salt", salt)
-    inside = Window.partitionBy("__name", "__salt").orderBy(F.xxhash64("doc_id"), "doc_id")
-    rows = rows.withColumn("__rn", F.row_number().over(inside)).join(F.broadcast(per), ["__name", "__salt"]).join(F.broadcast(info), "__name")
-    rows = rows.withColumn("__r", F.col("__off") + F.col("__rn") - 1).withColumn("__b", F.expr(f"__r div {block}"))
-    rows = rows.withColumn("__m", F.expr("__b div __quota")).withColumn("__k", F.expr("__b % __quota")).withColumn("__m0", F.expr("array_max(filter(__breaks, x -> x <= __m))"))
-    plan = plan.select(F.col("name").alias("__name"), F.col("m0").alias("__m0"), F.col("k").alias("__k"), F.struct("slot", "len", "base", "release", "deadline").alias("__p"))
-    rows = rows.join(F.broadcast(plan), ["__name", "__m0", "__k"])
-    start = F.expr("__p.base + (__m - __m0) * __p.len")
-    slot = start + F.col("__p.slot")
+    src = written(source_table(docs, weights, block, period, power), "sources")
+    plan = written(schedule(src), "schedule")
+    tie = row_hash(docs)
+    salt = F.pmod(F.xxhash64("doc_id", F.when(F.col("doc_id").isNull(), tie), F.lit(7)), F.lit(salts)).cast("int")
+    rows = packed(docs, name=F.coalesce(F.col("source").cast("string"), F.lit("")), salt=salt, doc=F.col("doc_id"), tie=tie)
+    per = rows.groupBy("name", "salt").agg(F.count(F.lit(1)).alias("c"))
+    before = Window.partitionBy("name").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
+    per = per.select("name", "salt", F.coalesce(F.sum("c").over(before), F.lit(0)).alias("off"))
+    breaks = F.broadcast(plan.groupBy().agg(F.sort_array(F.collect_set("m0")).alias("breaks"), F.lit(1).alias("one")))  # one row
+    info = src.select("name", "quota", "weight").join(breaks, F.lit(1) == F.col("one")).drop("one")
+    inside = Window.partitionBy("name", "salt").orderBy(F.xxhash64("doc"), "doc", "tie")
+    # dealt by (name, salt) for the window already: this join moves the small side only
+    rows = rows.withColumn("rn", F.row_number().over(inside)).join(per, ["name", "salt"]).join(F.broadcast(info), "name")  # at most MAX_SOURCES rows
+    rows = rows.withColumn("r", F.col("off") + F.col("rn") - 1).withColumn("b", F.expr(f"r div {block}"))
+    rows = rows.withColumn("m", F.expr("b div quota")).withColumn("k", F.expr("b % quota")).withColumn("m0", F.expr("array_max(filter(breaks, x -> x <= m))"))
+    plan = plan.select("name", "m0", "k", F.struct("slot", "len", "base", "release", "deadline").alias("p"))
+    rows = rows.join(F.broadcast(plan) if plan.count() <= BROADCAST_SLOTS else plan, ["name", "m0", "k"])
+    start = F.expr("p.base + (m - m0) * p.len")
+    slot = start + F.col("p.slot")
     mixed = F.struct(
-        F.col("__name").alias("source"), F.col("__b").alias("block"), slot.alias("slot"), (start + F.col("__p.release")).alias("release"), (start + F.col("__p.deadline")).alias("deadline"),
-        (slot * block + F.expr(f"__r % {block}")).alias("position"), F.col("__weight").alias("weight"),
+        F.col("name").alias("source"), F.col("b").alias("block"), slot.alias("slot"), (start + F.col("p.release")).alias("release"), (start + F.col("p.deadline")).alias("deadline"),
+        (slot * block + F.expr(f"r % {block}")).alias("position"), F.col("weight").alias("weight"),
     )
-    return rows.select(*docs.columns, mixed.alias("__mix"))
+    return unpacked(rows, docs, mixed.alias(into))
 
 
 def mixed_order(docs: DataFrame, **options) -> DataFrame:
     """All rows of ``docs``, range-partitioned and sorted in the order of the mixture."""
-    return mix(docs, **options).repartitionByRange("__mix.position").sortWithinPartitions("__mix.position").select(*docs.columns)
+    rows = mix(docs, **options)
+    place = quoted(rows.columns[-1]).getField("position")
+    return rows.repartitionByRange(place).sortWithinPartitions(place).select(*[quoted(c) for c in docs.columns])
+
+
+def placed(docs: DataFrame) -> DataFrame:
+    """``docs`` read from files that ``mixed_order`` wrote, with the position (0, 1, ...) of each row in the mixture as last column ``__position``.
+
+    A row's place is its file's place by name and its own place in the file; only one count per file is gathered.
+    """
+    rows = packed(docs, file=F.col("_metadata.file_name"), at=F.col("_metadata.row_index"))
+    size = rows.groupBy("file").agg(F.count(F.lit(1)).alias("n"))
+    base = written(size.select("file", F.coalesce(F.sum("n").over(Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base")), "files")
+    return unpacked(rows.join(F.broadcast(base) if base.count() <= BROADCAST_SLOTS else base, "file"), docs, (F.col("base") + F.col("at")).alias("__position"))

@@ -233,7 +233,7 @@ _OUT = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256
 _FULL = pa.schema([("doc_id", pa.int64()), ("ids", pa.list_(pa.int32())), ("decoded", pa.string())])
 
 
-def _run(path: str, digest: bool):
+def _run(path: str, digest: bool, carry: tuple[str, ...] = ()):
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, end = PieceModel.of(path), str(PieceModel.of(path).eos)
         schema = _OUT if digest else _FULL
@@ -248,7 +248,8 @@ def _run(path: str, digest: bool):
                     else:
                         rows.append((doc, np.fromstring(ids, np.int32, sep=" "), text))
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+                    made = [pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)]
+                    yield pa.RecordBatch.from_arrays([*made, *(part.column(c) for c in carry)], names=[*schema.names, *carry])
 
     return run
 
@@ -258,6 +259,8 @@ def encode_documents(docs: DataFrame, path: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_run(path, False), "doc_id long, ids array<int>, decoded string")
 
 
-def encode_digests(docs: DataFrame, path: str) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256: digests taken where the ids are made, so that they need not be moved."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_run(path, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def encode_digests(docs: DataFrame, path: str, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256, then the columns ``carry``: digests taken where the ids are made, so that they need not be moved."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *carry)
+    more = "".join(f", {f.name} {f.dataType.simpleString()}" for f in rows.schema[2:])
+    return rows.mapInArrow(_run(path, True, carry), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + more)
