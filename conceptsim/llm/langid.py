@@ -2,7 +2,8 @@
 
 Each language has a multinomial over hashed byte n-grams (n = 2 to 4, lower-cased, everything but letters read as a gap), counted over all training rows.
 A document's n-grams are taken as drawn from a mixture of languages; expectation-maximisation estimates the proportions. The set of languages
-is the one of smallest penalised likelihood (BIC on an effective sample size, as n-grams overlap) among the nested sets of the likeliest ones.
+takes in the likeliest languages one by one, as many as there are, while the penalised likelihood (BIC on an effective sample size, as n-grams overlap)
+improves.
 
 Spark plan: counting is one ``mapInArrow`` pass that emits each partition's non-zero counts, summed by Spark; the model (languages x
 ``BUCKETS`` numbers, bounded) is sent to the tasks of one scoring pass. All documents of a slice go through EM together.
@@ -22,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts_of
+from .common import STEP_BYTES, slices, texts_of
 
 BITS = 16
 BUCKETS = 1 << BITS
@@ -41,9 +42,9 @@ _ANY_LETTER = regex.compile(r"\p{L}")
 
 
 def grams(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(document, bucket, count), sorted by document and bucket."""
-    data = _FOLD[np.frombuffer(b"\0".join(texts) + b"\0\0\0\0", np.uint8)]
-    doc = np.repeat(np.arange(len(texts)), [len(t) + 1 for t in texts])
+    """(document, bucket, count), sorted by document and bucket. A gap stands before and after each text, so no gram spans two."""
+    data = _FOLD[np.frombuffer(b"\0" + b"\0\0".join(texts) + b"\0\0\0\0\0", np.uint8)]
+    doc = np.repeat(np.arange(len(texts)), [len(t) + 2 for t in texts])
     a = data.astype(np.uint32)
     n = len(doc)
     parts = []
@@ -101,15 +102,22 @@ class LanguageModel:
         weight = np.bincount(doc, count, n) / OVERLAP
         score = np.full(n, np.inf)
         some = weight > 0
-        for s in range(1, min(k, 3) + 1):
-            pi = np.zeros((n, k), np.float32)
-            rows = np.arange(n)[:, None]
-            pi[rows, order[:, :s]] = np.maximum(full[rows, order[:, :s]], 1e-6)
+        open_ = some.copy()  # texts whose set still grows
+        for s in range(1, k + 1):
+            at = np.flatnonzero(open_)
+            if not len(at):
+                break
+            mine = open_[doc]
+            d = (np.cumsum(open_) - 1)[doc[mine]]
+            pi = np.zeros((len(at), k), np.float32)
+            rows = np.arange(len(at))[:, None]
+            pi[rows, order[at, :s]] = np.maximum(full[at[:, None], order[at, :s]], 1e-6)
             pi /= pi.sum(1, keepdims=True)
-            pi, like = self._em(doc, p, count, pi, 2 if s > 1 else 0)
-            bic = -2 * like / OVERLAP + PENALTY * (s - 1) * np.log(np.maximum(weight, 2))
-            win = some & (bic < score)
-            best[win], score[win], size[win] = pi[win], bic[win], s
+            pi, like = self._em(d, p[mine], count[mine], pi, 2 if s > 1 else 0)
+            bic = -2 * like / OVERLAP + PENALTY * (s - 1) * np.log(np.maximum(weight[at], 2))
+            win = bic < score[at]
+            best[at[win]], score[at[win]], size[at[win]] = pi[win], bic[win], s
+            open_[at[~win]] = False
         return best, size
 
     def predict(self, texts: list[bytes]) -> tuple[list[str], np.ndarray, list[list[str]]]:
@@ -154,9 +162,11 @@ def train(docs: DataFrame) -> LanguageModel:
 
 
 def _scorer(model: LanguageModel):
+    step = STEP_BYTES * 8 // max(8, len(model.names))  # n-grams times languages stay bounded
+
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, "text"):
+            for part in slices(batch, "text", step):
                 lang, score, sets = model.predict(texts_of(part, "text"))
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(lang, pa.string()), pa.array(score), pa.array(sets, pa.list_(pa.string()))], names=["doc_id", "lang_pred", "score", "languages"])
 
