@@ -1,7 +1,8 @@
 """The corpus pipeline: toxicity, exact dedup, near dedup, mixing to target weights, encoding.
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and read again as the next one's docs. All
-but the last return the columns of documents. Mixing drops nothing: it returns all rows in the order of its schedule.
+but the last return the columns of documents. Mixing drops nothing: it returns all rows in the order of its schedule, and the encoding
+stage, which reads the files so ordered, gives every document its position in the mixture.
 """
 
 from __future__ import annotations
@@ -35,8 +36,10 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, n_tokens and digests of ids and decoded text of every document."""
-    return pieces.encode_digests(docs, tokenizer_path("piece_bpe_32k.model"))
+    """doc_id, n_tokens, digests of ids and decoded text, and position in the mixture (the order of the files read) of every document."""
+    placed = mixing.placed(docs)
+    place = placed.columns[-1]
+    return pieces.encode_digests(placed, tokenizer_path("piece_bpe_32k.model"), (place,)).withColumnRenamed(place, "position")
 
 
 STAGES = [("toxicity", toxic), ("exact_dedup", exact), ("near_dedup", near), ("mixing", mixed), ("encoding", encoded)]
