@@ -1,12 +1,14 @@
 """Main text of web pages by site template removal (operator 7).
 
-First pass: every page is parsed into element subtrees; each distinct subtree of a page is hashed (tag, class, text, children) and counted once per host.
-Subtrees that recur on at least ``MIN_PAGES`` pages and ``MIN_SHARE`` of the pages of a host are its template; a host keeps at most (subtrees per page /
-share) of them, so the list that is joined back is bounded by the pages' own size. Counts are summed per task before the shuffle.
+First pass: every page is parsed into element subtrees; each distinct subtree of a page is hashed (tag, class, text, children) and counted once per
+host. Subtrees that recur on at least ``MIN_PAGES`` pages and a share of the host's pages are its template: ``MIN_SHARE`` outside articles, ``STRONG_SHARE``
+inside them. A host keeps at most (subtrees per page / share) of them. Counts are summed per task before the shuffle, and stored once.
 
-Second pass: the templates are broadcast if they are few (their number is checked), else joined by host and salt; template subtrees are deleted, then what marks itself as page furniture by tag, role, class or id (menus, headers, footers,
-sidebars, notices, adverts, forms, scripts, styles, comments). If a page has articles (or else a main element), only these are
-read. A subtree that holds, is or lies in the article is never deleted as template: a passage many articles share is still text.
+Second pass: template subtrees are deleted, then what marks itself as page furniture by tag, role, class or id (menus, headers, footers,
+sidebars, notices, adverts, forms, scripts, styles, comments; a class or id counts only if all its words are such marks or neutral ones). If a page has
+articles (or else a main element), only these are read. What holds an article is never deleted. Inside one, only containers (``WRAPS``) are, and only if
+they hold at most half of its text: a paragraph that many articles share is still text, and so are pages that are alike as a whole.
+Templates are broadcast if they are few (their number is checked); else they are dealt with the pages by host and salt, once per group.
 
 Blocks are the runs of text between block elements; character references are decoded, white space becomes one space, empty blocks vanish, blocks
 are joined by an empty line in page order.
@@ -20,6 +22,7 @@ from __future__ import annotations
 import html as charrefs
 import re
 from collections.abc import Iterable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +35,8 @@ from .common import slices, written
 MIN_PAGES = 10
 MIN_SHARE = 0.1
 #: Template hashes (8 bytes each) that are broadcast at most; beyond it pages are dealt by host and salt.
-BROADCAST_HASHES = 1_000_000
+STRONG_SHARE = 0.5
+BROADCAST_HASHES = 200_000
 SALTS = 32
 
 # Element names and marks of page furniture.
@@ -44,6 +48,10 @@ MARKS = set(
     "ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices popup modal overlay sidebar sidebars aside nav navbar navigation menu menus breadcrumb breadcrumbs "
     "footer foot masthead comment comments reply replies disqus respond share sharing social related recommended newsletter subscribe subscription signup login search widget widgets pagination pager toolbar skip".split()
 )
+# Words that say nothing by themselves beside a mark ("site-footer", "comment-list").
+NEUTRAL = set("site page top bottom left right box bar list item items link links wrapper wrap container inner outer block section area slot unit global primary secondary form button buttons icon icons title text header the my user users reader readers post main fixed sticky small large big mini".split())
+# Containers that may be deleted inside an article.
+WRAPS = set("div section ul ol dl table figure details header span center hgroup".split())
 CLOSES_P = BLOCK - {"td", "th", "tr", "tbody", "thead", "tfoot", "caption", "body", "html"}
 # Start tags that end an open element of these names (up to the nearest container).
 ENDS = {"li": ({"li"}, {"ul", "ol", "menu"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}), "tr": ({"tr"}, {"table"}), "td": ({"td", "th"}, {"tr", "table"}), "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"})}
@@ -55,6 +63,15 @@ _TOKEN = re.compile(
 )
 _ATTR = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?")
 _SPLIT = re.compile(r"[^a-z0-9]+")
+_CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
+
+
+@lru_cache(4096)
+def _marked(name: str) -> bool:
+    """Whether a class or id names page furniture: a mark, and nothing but marks, neutral words and numbers."""
+    words = [w for w in _SPLIT.split(_CAMEL.sub("-", name).lower()) if w and not w.isdigit()]
+    words = [w.rstrip("0123456789") for w in words]
+    return any(w in MARKS for w in words) and all(w in MARKS or w in NEUTRAL for w in words)
 
 
 class Element:
@@ -68,8 +85,7 @@ class Element:
             got = {k.lower(): (v or "").strip("\"'") for k, v in _ATTR.findall(attrs)}
             self.key = f"{got.get('class', '')} {got.get('id', '')}".strip()
             role = got.get("role", "").lower()
-            words = set(_SPLIT.split(self.key.lower()))
-            self.drop |= role in ROLES or "hidden" in got or bool(words & MARKS)
+            self.drop |= role in ROLES or "hidden" in got or any(map(_marked, self.key.split()))
             if role in ("main", "article") or got.get("itemprop", "").lower() == "articlebody":
                 self.kind = "main"
         if tag in ("article", "main"):
@@ -128,24 +144,19 @@ def _walk(root: Element) -> list[Element]:
     return out
 
 
-def _holding(order: list[Element]) -> set[int]:
-    """ids of elements that are, hold or lie in an article or main element."""
+def _inside(order: list[Element]) -> set[int]:
+    """ids of the elements within an article or main element."""
     inside: set[int] = set()
     for e in order:
         if e.kind or id(e) in inside:
-            inside.add(id(e))
             inside.update(id(k) for k in e.kids if isinstance(k, Element))
-    held = set(inside)
-    for e in reversed(order):
-        if any(isinstance(k, Element) and id(k) in held for k in e.kids):
-            held.add(id(e))
-    return held
+    return inside
 
 
-def subtree_hashes(root: Element) -> dict[int, int]:
-    """id of element -> 64-bit hash of its subtree, for elements that a template may hold."""
-    order = _walk(root)
-    held, made = _holding(order), {}
+def subtree_hashes(order: list[Element], inside: set[int]) -> tuple[dict[int, int], dict[int, int]]:
+    """id of element -> 64-bit hash of its subtree, for those that a template may hold: outside of articles, and containers inside them."""
+    made: dict[int, int] = {}
+    held = set()  # is or holds an article
     for e in reversed(order):
         h = xxhash.xxh64(f"{e.tag}\0{e.key}")
         for k in e.kids:
@@ -154,14 +165,41 @@ def subtree_hashes(root: Element) -> dict[int, int]:
             elif t := " ".join(k.split()):
                 h.update(b"\1" + t.encode("utf-8", "replace"))
         made[id(e)] = h.intdigest()
-    plain = {"#root", "html", "head", "body", "br", "hr", "meta", "link"}
-    return {id(e): made[id(e)] for e in order if id(e) not in held and e.tag not in plain}
+        if e.kind or any(isinstance(k, Element) and id(k) in held for k in e.kids):
+            held.add(id(e))
+    free = [e for e in order if id(e) not in held]
+    return {id(e): made[id(e)] for e in free if id(e) not in inside and e.tag not in _NEVER}, {id(e): made[id(e)] for e in free if id(e) in inside and e.tag in WRAPS}
+
+
+def _deleted(order: list[Element], inside: set[int], template: frozenset[int], strong: frozenset[int]) -> set[int]:
+    """ids of the elements that are template."""
+    if not template and not strong:
+        return set()
+    out, within = subtree_hashes(order, inside)
+    gone = {i for i, h in out.items() if h in template}
+    hit = {i for i, h in within.items() if h in strong}
+    if hit:
+        size: dict[int, int] = {}
+        for e in reversed(order):
+            size[id(e)] = sum(size[id(k)] if isinstance(k, Element) else len("".join(k.split())) for k in e.kids)
+        whole: dict[int, int] = {}  # text of the outermost article around an element
+        for e in order:
+            if e.kind or id(e) in whole:
+                for k in e.kids:
+                    if isinstance(k, Element):
+                        whole[id(k)] = whole.get(id(e), size[id(e)])
+        gone |= {i for i in hit if 2 * size[i] <= whole[i]}
+    return gone
 
 
-def main_text(source: str, template: frozenset[int] = frozenset()) -> str:
+def main_text(source: str, template: frozenset[int] = frozenset(), strong: frozenset[int] = frozenset()) -> str:
     root = parse(source)
     order = _walk(root)
-    gone = {i for i, h in subtree_hashes(root).items() if h in template} if template else set()
+    inside = _inside(order)
+    gone = _deleted(order, inside, template, strong)
+    for e in order:
+        if e.tag == "label" and id(e) in inside:  # part of the prose; those of forms go with the form
+            e.drop = any(map(_marked, e.key.split()))
 
     def blocks_of(tops: list[Element]) -> list[str]:
         blocks, run = [], []
@@ -193,10 +231,6 @@ def main_text(source: str, template: frozenset[int] = frozenset()) -> str:
             end()
         return blocks
 
-    inside: set[int] = set()
-    for e in order:
-        if e.kind or id(e) in inside:
-            inside.update(id(k) for k in e.kids if isinstance(k, Element))
     inside_of = lambda x: id(x) in inside
     shut: set[int] = set()  # within furniture
     for e in order:
@@ -217,6 +251,9 @@ def main_text(source: str, template: frozenset[int] = frozenset()) -> str:
     return "\n\n".join(blocks_of([root]))
 
 
+_NEVER = {"#root", "html", "head", "body", "br", "hr", "meta", "link"}
+
+
 def _preorder(root: Element) -> Iterator[Element]:
     todo = [root]
     while todo:
@@ -230,55 +267,98 @@ def _as_long(h: int) -> int:
 
 
 def _count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    seen: dict[tuple[str, int], int] = {}
-    pages: dict[str, int] = {}
+    seen: dict[tuple[str, int | None, bool], int] = {}
 
     def flush() -> pa.RecordBatch:
         keys = list(seen)
-        out = pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys] + list(pages), pa.string()), pa.array([_as_long(k[1]) for k in keys] + [None] * len(pages), pa.int64()), pa.array(list(seen.values()) + list(pages.values()), pa.int64())], names=["host", "hash", "n"])
+        out = pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] if k[1] is None else _as_long(k[1]) for k in keys], pa.int64()), pa.array([k[2] for k in keys], pa.bool_()), pa.array(list(seen.values()), pa.int64())], names=["host", "hash", "within", "n"])
         seen.clear()
-        pages.clear()
         return out
 
     for batch in batches:
         for part in slices(batch, "html"):
             for host, source in zip(part.column("host").to_pylist(), part.column("html").to_pylist(), strict=True):
-                pages[host] = pages.get(host, 0) + 1
-                for h in set(subtree_hashes(parse(source or "")).values()):
-                    seen[host, h] = seen.get((host, h), 0) + 1
+                order = _walk(parse(source or ""))
+                out, within = subtree_hashes(order, _inside(order))
+                for key in [(host, None, False), *((host, h, False) for h in set(out.values())), *((host, h, True) for h in set(within.values()))]:
+                    seen[key] = seen.get(key, 0) + 1
             if len(seen) > 200_000:
                 yield flush()
     yield flush()
 
 
-def _extract(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+_OUT = ["page_id", "url", "text", "n_chars"]
+_OUT_DDL = "page_id long, url string, text string, n_chars long"
+
+
+def _sets(hashes: list[int] | None, within: list[bool] | None) -> tuple[frozenset[int], frozenset[int]]:
+    both = [(h & (1 << 64) - 1, w) for h, w in zip(hashes or (), within or (), strict=True)]
+    return frozenset(h for h, w in both if not w), frozenset(h for h, w in both if w)
+
+
+def _texts(part: pa.RecordBatch, rows: list[int], texts: list[str]) -> pa.RecordBatch:
+    at = pa.array(rows, pa.int64())
+    return pa.RecordBatch.from_arrays([part.column("page_id").take(at), part.column("url").take(at), pa.array(texts, pa.string()), pa.array(np.asarray([len(t) for t in texts], np.int64))], names=_OUT)
+
+
+def _extract_known(known):
+    """``known``: a broadcast of host -> (hashes, within). Each host's sets are made once per task."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        made: dict[str, tuple[frozenset[int], frozenset[int]]] = {}
+        table = known.value
+        for batch in batches:
+            for part in slices(batch, "html"):
+                texts = []
+                for host, source in zip(part.column("host").to_pylist(), part.column("html").to_pylist(), strict=True):
+                    if host not in made:
+                        made[host] = _sets(*table.get(host, (None, None)))
+                    texts.append(main_text(source or "", *made[host]))
+                yield _texts(part, list(range(part.num_rows)), texts)
+
+    return run
+
+
+def _extract_dealt(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by (host, salt, is_page): the templates of a host and salt stand before its pages."""
+    now: tuple[frozenset[int], frozenset[int]] = (frozenset(), frozenset())
+    at = None
     for batch in batches:
         for part in slices(batch, "html"):
-            texts = [main_text(s or "", frozenset(h & (1 << 64) - 1 for h in t or ())) for s, t in zip(part.column("html").to_pylist(), part.column("template").to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([part.column("page_id"), part.column("url"), pa.array(texts, pa.string()), pa.array(np.asarray([len(t) for t in texts], np.int64))], names=["page_id", "url", "text", "n_chars"])
+            rows, texts = [], []
+            cols = [part.column(c).to_pylist() for c in ("host", "salt", "is_page", "html", "hashes", "within")]
+            for i, (host, salt, is_page, source, hashes, within) in enumerate(zip(*cols, strict=True)):
+                if (host, salt) != at:
+                    at, now = (host, salt), _sets(hashes, within)
+                if is_page:
+                    rows.append(i)
+                    texts.append(main_text(source or "", *now))
+            yield _texts(part, rows, texts)
 
 
 def host_of(url):
     return F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), r"^[a-zA-Z][a-zA-Z0-9+.-]*://([^/?#]*)", 1))
 
 
-def templates(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE) -> DataFrame:
-    """host, template (hashes of the subtrees that recur across the host's pages)."""
-    counts = pages.select(host_of(F.col("url")).alias("host"), "html").mapInArrow(_count, "host string, hash long, n long").groupBy("host", "hash").agg(F.sum("n").alias("n"))
+def templates(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE, strong_share: float = STRONG_SHARE) -> DataFrame:
+    """host, template (array of (hash, within): the subtrees that recur across the host's pages, outside and inside articles)."""
+    counts = pages.select(host_of(F.col("url")).alias("host"), "html").mapInArrow(_count, "host string, hash long, within boolean, n long").groupBy("host", "hash", "within").agg(F.sum("n").alias("n"))
+    counts = written(counts.where(f"hash is null or n >= {int(min_pages)}"), "subtrees")
     total = counts.where("hash is null").select("host", F.col("n").alias("all"))
-    often = counts.where(f"hash is not null and n >= {int(min_pages)}").join(total, "host").where(F.col("n") >= F.col("all") * min_share)
-    return often.groupBy("host").agg(F.sort_array(F.collect_list("hash")).alias("template"))
+    share = F.when(F.col("within"), F.lit(float(strong_share))).otherwise(F.lit(float(min_share)))
+    often = counts.where("hash is not null").join(total, "host").where(F.col("n") >= F.col("all") * share)
+    return often.groupBy("host").agg(F.sort_array(F.collect_list(F.struct("hash", "within"))).alias("template"))
 
 
-def extract(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE) -> DataFrame:
+def extract(pages: DataFrame, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE, strong_share: float = STRONG_SHARE) -> DataFrame:
     """page_id, url, text, n_chars of every row."""
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", host_of(F.col("url")).alias("host"))
-    known = written(templates(pages, min_pages, min_share), "templates")
-    size = known.agg(F.coalesce(F.sum(F.size("template")), F.lit(0))).first()[0]
-    if size <= BROADCAST_HASHES:
-        joined = rows.join(F.broadcast(known), "host", "left")
-    else:  # a host's pages are dealt over salts, so that a hot host is no single task
-        spread = known.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-        joined = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(spread, ["host", "salt"], "left")
-    joined = joined.select("page_id", "url", "html", "template")
-    return joined.mapInArrow(_extract, "page_id long, url string, text string, n_chars long")
+    known = written(templates(pages, min_pages, min_share, strong_share), "templates").select("host", F.col("template.hash").alias("hashes"), F.col("template.within").alias("within"))
+    size = known.agg(F.coalesce(F.sum(F.size("hashes")), F.lit(0))).first()[0]
+    if size <= BROADCAST_HASHES:  # at most so many hashes pass the driver
+        table = pages.sparkSession.sparkContext.broadcast({r.host: (r.hashes, r.within) for r in known.collect()})
+        return rows.mapInArrow(_extract_known(table), _OUT_DDL)
+    salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")  # so that a hot host is no single task
+    first = known.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).withColumn("is_page", F.lit(False))
+    dealt = first.unionByName(rows.withColumn("salt", salt).withColumn("is_page", F.lit(True)), allowMissingColumns=True)
+    return dealt.repartition("host", "salt").sortWithinPartitions("host", "salt", "is_page").mapInArrow(_extract_dealt, _OUT_DDL)
