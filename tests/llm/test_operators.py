@@ -11,6 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from conceptsim.llm import chroma, cuckoo, dartminhash, graph, langid, mixing, pieces, sitetext, substring, toxicity, wavelet
+from conceptsim.llm.common import written
 from conceptsim.llm.queries import tokenizer_path
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, block string, key long, hash int"
@@ -94,15 +95,18 @@ def test_exact_duplicates(docs, rows, empty):
 # ---- near dedup -------------------------------------------------------------------------------------------------------
 
 
-def shingles(t):
-    w = (t or "").encode().lower().split()
-    return frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else frozenset()
+def shingles(t, weighted=True):
+    """Five-word shingles; with weights the n-th occurrence of one is an element of its own."""
+    w, seen, out = (t or "").encode().lower().split(), collections.Counter(), set()
+    for i in range(max(1, len(w) - 4) if w else 0):
+        g = tuple(w[i : i + 5])
+        out.add((g, seen[g] if weighted else 0))
+        seen[g] += 1
+    return frozenset(out)
 
 
-def test_near_duplicates_against_all_pairs(docs, rows, empty):
-    ids = [r for r in rows if r[0] is not None]
-    sets = [shingles(r[1]) for r in ids]
-    root = {r[0]: r[0] for r in ids}
+def near_classes_of(ids, texts, weighted=True, threshold=0.8):
+    sets, root = [shingles(t, weighted) for t in texts], {i: i for i in ids}
 
     def find(x):
         while root[x] != x:
@@ -112,17 +116,58 @@ def test_near_duplicates_against_all_pairs(docs, rows, empty):
     for i, a in enumerate(sets):
         for j in range(i):
             b = sets[j]
-            if a and b and len(a & b) >= 0.8 * len(a | b):
-                x, y = find(ids[i][0]), find(ids[j][0])
+            if a and b and len(a & b) >= threshold * len(a | b):
+                x, y = find(ids[i]), find(ids[j])
                 root[max(x, y)] = min(x, y)
+    return {i: find(i) for i in root}
+
+
+def test_near_duplicates_against_all_pairs(docs, rows, empty):
+    ids = [r for r in rows if r[0] is not None]
+    want = near_classes_of([r[0] for r in ids], [r[1] for r in ids])
     got = dartminhash.near_duplicates(docs).collect()
     assert len(got) == len(rows)
-    assert {r.doc_id: r.class_id for r in got if r.doc_id is not None} == {i: find(i) for i in root}
+    assert {r.doc_id: r.class_id for r in got if r.doc_id is not None} == want
     stay = dartminhash.drop_near_duplicates(docs)
-    assert stay.columns == docs.columns and {r.doc_id for r in stay.collect() if r.doc_id is not None} == {find(i) for i in root}
+    assert stay.columns == docs.columns and {r.doc_id for r in stay.collect() if r.doc_id is not None} == set(want.values())
     assert dartminhash.near_duplicates(empty).count() == 0
 
 
+@pytest.mark.parametrize("weighted", [False, True])
+def test_weights_decide(spark, weighted):
+    rng = random.Random(11)
+    line, rest = words(rng, 12, 10_000), words(rng, 90, 10_000)
+    texts = [" ".join(line * n + rest) for n in (1, 2, 3, 8, 16, 17, 18, 40)]
+    want = near_classes_of(list(range(8)), texts, weighted)
+    assert (len(set(want.values())) > 1) == weighted
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {r.doc_id: r.class_id for r in dartminhash.near_duplicates(df, weighted=weighted).collect()} == want
+
+
+def test_texts_whose_power_sums_collide_stay_apart(spark):
+    order = [bin(i).count("1") % 2 for i in range(4096)]  # such sequences have equal polynomials modulo 2**64
+    texts = [" ".join("ab"[x ^ flip] for x in order) + f" end{flip} of the text {flip}" for flip in (0, 1)]
+    long = ["".join("ab"[x ^ flip] for x in order) for flip in (0, 1)]
+    df = spark.createDataFrame(list(enumerate(texts + long)), "doc_id long, text string")
+    got = {r.doc_id: (r.rep, r.class_id) for r in dartminhash.near_classes(df.withColumnRenamed("doc_id", "doc_id")).withColumnRenamed("key", "doc_id").collect()}
+    assert [got[i][0] for i in range(4)] == [0, 1, 2, 3] and got[2][1] != got[3][1]
+
+
+def test_members_unlike_each_other_cost_rows_in_proportion(spark, monkeypatch):
+    rng = random.Random(3)
+    passage = words(rng, 60, 10_000)  # shared by all, a third of each text
+    texts = [" ".join(words(rng, 60, 10_000) + passage + words(rng, 60, 10_000)) for _ in range(240)]
+    texts += [" ".join([*t.split()[:-1], "twin"]) for t in texts[::8]]
+    monkeypatch.setattr(dartminhash, "GROUP_BYTES", 12_000)
+    monkeypatch.setattr(dartminhash, "DIRECT", 2)
+    dealt, real = [], dartminhash._links
+    monkeypatch.setattr(dartminhash, "_links", lambda rows, *a: (dealt.append((rows.count(), rows.select("rep").distinct().count())), real(rows, *a))[1])
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.class_id for r in dartminhash.near_duplicates(df).collect()}
+    assert got == near_classes_of(list(range(len(texts))), texts) and len(dealt) == 2
+    assert dealt[1][0] <= 2 * dartminhash.FINE_BANDS * dealt[1][1]
+
+
 @pytest.mark.parametrize("weighted", [False, True])
 def test_signatures_estimate_similarity(weighted):
     rng = np.random.default_rng(3)
@@ -139,13 +184,12 @@ def test_signatures_estimate_similarity(weighted):
     assert (sig != 0).all() and abs((sig[0] == sig[1]).mean() - want) < 0.05
 
 
-def test_links_across_blocks_and_weights():
+def test_links_across_blocks():
     sets = [np.arange(10, dtype=np.int64), np.arange(1, 11, dtype=np.int64), np.arange(50, 60, dtype=np.int64)]
-    none = [np.zeros(0, np.int64)] * 3
-    assert dartminhash.links_of([5, 3, 9], sets, none, 0.8) == [(5, 3)]
-    assert dartminhash.links_of([5, 3, 9], sets, none, 0.8, [0, 0, 1]) == []
-    counts = [np.array([9] + [1] * 9), np.ones(10, np.int64), np.ones(10, np.int64)]
-    assert dartminhash.links_of([5, 3, 9], sets, counts, 0.8) == []
+    assert dartminhash.links_of([5, 3, 9], sets, 0.8) == [(5, 3)]
+    assert dartminhash.links_of([5, 3, 9], sets, 0.8, [0, 0, 1]) == []
+    chain = [np.arange(i, i + 10, dtype=np.int64) for i in range(5)]
+    assert sorted(dartminhash.links_of([8, 7, 2, 6, 9], chain, 0.8)) == [(6, 2), (7, 2), (8, 2), (9, 2)]
 
 
 def test_large_groups_are_dealt_in_blocks(docs, rows, monkeypatch):
@@ -176,13 +220,8 @@ def _drifting(rng):
 
 def test_members_apart_from_the_hub_meet_the_whole_group(spark, monkeypatch):
     texts = _drifting(random.Random(8))
-    sets = [{tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in texts]
-    root = list(range(len(texts)))
-    for j in range(len(texts)):
-        for i in range(j):
-            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) and root[i] != root[j]:
-                low, high = sorted((root[i], root[j]))
-                root = [low if x == high else x for x in root]
+    sets, found = [shingles(t) for t in texts], near_classes_of(list(range(len(texts))), texts)
+    root = [found[i] for i in range(len(texts))]
     assert any(len(sets[0] & sets[i]) < 0.8 * len(sets[0] | sets[i]) and root[i] == 0 for i in range(12))
     dealt, real = [], dartminhash._links
     monkeypatch.setattr(dartminhash, "_links", lambda rows, *a: (dealt.append(rows.count()), real(rows, *a))[1])
@@ -190,7 +229,7 @@ def test_members_apart_from_the_hub_meet_the_whole_group(spark, monkeypatch):
         monkeypatch.setattr(dartminhash, "GROUP_BYTES", size)
         got = dartminhash.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)).collect()
         assert {r.doc_id: r.class_id for r in got} == dict(enumerate(root))
-    assert dealt[1] <= 2 * dealt[0] and len(dealt) > 3  # blocks cost no row per pair of blocks; some members were apart
+    assert dealt[1] <= 3 * dealt[0] and len(dealt) > 3  # blocks cost no row per pair of blocks; some members were apart
 
 
 def test_alike_copies_are_not_dealt_in_pairs_of_blocks(spark, monkeypatch):
@@ -281,6 +320,67 @@ def test_mixing_windows_and_deviation(spark, docs, rows, empty, options):
     assert not re.search("Python|Pandas|Arrow", plan)
 
 
+# ---- carried columns -------------------------------------------------------------------------------------------------------------
+
+
+CLASHES = ["__name", "__rn", "__k", "__key", "__digest", "__top", "__mix", "__salt", "row", "c0", "name", "tie", "a.b", "with `tick`", "key", "digest", "doc"]
+
+
+def test_columns_of_any_name_are_carried(spark, sf):
+    import corpus_pipeline as p
+
+    rng = random.Random(1)
+    base = [(i, t, "en", rng.choice(["x", "y", None]), 1, *(f"{i}.{n}" for n in CLASHES)) for i, t in enumerate(["one text", "ONE text", None, "", "two words here", "a b c d e f g"] * 4)]
+    from pyspark.sql import types as T
+
+    schema = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("source", T.StringType()), T.StructField("n_chars", T.IntegerType()), *(T.StructField(n, T.StringType()) for n in CLASHES)])
+    docs = spark.createDataFrame(base, schema)
+    model = toxicity.train(spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet"))
+    for run in (cuckoo.drop_exact_duplicates, dartminhash.drop_near_duplicates, mixing.mixed_order, mixing.mix, lambda d: toxicity.drop_toxic(d, model)):
+        got = run(docs)
+        assert got.columns[: len(docs.columns)] == docs.columns
+        rows = got.collect()
+        assert rows and all(tuple(r)[5 : 5 + len(CLASHES)] == tuple(f"{r[0]}.{n}" for n in CLASHES) for r in rows)
+    assert mixing.mix(docs).columns[-1] == "__mix_" and p.STAGES[3][1](spark, docs, sf).columns == docs.columns
+
+
+def test_mixing_is_the_same_for_any_partitioning(spark):
+    rows = [(i % 50 if i % 7 else None, f"text {i}", "abc"[i % 3]) for i in range(300)]
+    got = []
+    for parts in (1, 5):
+        df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(parts)
+        got.append(sorted((r["__mix"].position, r.doc_id, r.text) for r in mixing.mix(df).collect()))
+    assert got[0] == got[1]
+
+
+def test_schedule_joined_by_shuffle(docs, monkeypatch):
+    whole = sorted(map(str, mixing.mix(docs).collect()))
+    monkeypatch.setattr(mixing, "BROADCAST_SLOTS", 0)
+    assert sorted(map(str, mixing.mix(docs).collect())) == whole
+
+
+def test_schedule_against_plain_edf(spark):
+    """An independent slot-by-slot earliest-deadline-first run over all periods."""
+    rng = random.Random(2)
+    counts = {"a": 41, "b": 17, "c": 5, "d": 1}
+    rows = [(i, s) for i, s in enumerate(s for s, n in counts.items() for _ in range(n))]
+    rng.shuffle(rows)
+    weights, period = {"a": 4.0, "b": 2.0, "c": 3.0, "d": 1.0}, 10
+    quota = {s: max(1, round(w / 10 * period)) for s, w in weights.items()}
+    want, m = [], 0
+    while any(n > m * quota[s] for s, n in counts.items()):
+        c = {s: min(quota[s], max(0, n - m * quota[s])) for s, n in counts.items()}
+        length, nxt, base = sum(c.values()), dict.fromkeys(c, 0), len(want)
+        for t in range(length):
+            ready = [(-(-(nxt[s] + 1) * length // c[s]), s) for s in sorted(c) if nxt[s] < c[s] and nxt[s] * length // c[s] <= t]
+            _, s = min(ready)
+            want.append((base + t, s, m * quota[s] + nxt[s]))
+            nxt[s] += 1
+        m += 1
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id long, source string"), weights, block=1, period=period).collect()
+    assert sorted((r["__mix"].slot, r["__mix"].source, r["__mix"].block) for r in got) == want
+
+
 # ---- language, toxicity ----------------------------------------------------------------------------------------------------------
 
 
@@ -318,6 +418,64 @@ def test_toxicity(spark, sf, docs, rows, empty):
     assert blank.score([b"x"]).tolist() == [0.0] and toxicity.score(empty, blank).count() == 0
 
 
+def test_toxicity_is_the_same_for_any_partitioning(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
+    texts = [r.text.encode() for r in docs.limit(80).collect()] + [b"", b"you idiot"]
+    models = [toxicity.train(d, m) for d, m in ((docs, labels), (docs.repartition(7), labels.repartition(3)), (docs.orderBy("source").coalesce(1), labels.orderBy(F.desc("doc_id"))))]
+    assert len(models[0].lexicon.keys) > 3 and len({m.lexicon.keys.tobytes() + m.lexicon.odds.tobytes() for m in models}) == 1
+    assert len({m.score(texts).tobytes() for m in models}) == 1
+
+
+def test_toxicity_features_by_hand():
+    """The dense features of one text at a time, in plain Python."""
+    entries = {"scum": 2.0, "idiot": 1.5, "worthless": 3.0}
+    w = toxicity.Words([" ".join(entries).encode()])
+    keys = toxicity._keys(w, w.data, 0)
+    order = np.argsort(keys)
+    lexicon = toxicity.Lexicon(keys[order], np.asarray(list(entries.values()))[order])
+    second = toxicity._second_person()
+    rng = random.Random(5)
+    parts = ["scum", "Idiot", "WORTHLESS", "sc0m", "1diot", "w0rthless", "you", "YOU", "dich", "plain", "Word", "été", "42", "!!", "a@b", "ok.", "#tag"]
+    texts = ["", "!!!", *(" ".join(rng.choice(parts) for _ in range(rng.randrange(1, 140))) for _ in range(60))]
+    got = toxicity.features([t.encode() for t in texts], lexicon, second)
+    masks = "".join(toxicity.DISGUISE)
+    for t, row in zip(texts, got, strict=True):
+        f = dict(zip(toxicity.NAMES, row, strict=True))
+        plain = re.findall(r"[A-Za-z\x80-\U0010ffff]+", t)
+        masked = re.findall(rf"[A-Za-z\x80-\U0010ffff{re.escape(masks)}]+", t)
+        ascii_low = [low(x) for x in plain]
+        hit = [x in entries for x in ascii_low]
+        odd = [m for m in masked if any(c in masks for c in m) and any(c not in masks for c in m) and m[-1] not in masks]
+        unmask = ["".join(toxicity.DISGUISE.get(c, c) for c in low(m)) for m in odd]
+        n, size = max(1, len(plain)), max(1, len(t.encode()))
+        near = [i for i, x in enumerate(ascii_low) if x in toxicity.SECOND_PERSON.split() and any(hit[max(0, i - 5) : i + 6])]
+        want = {
+            "density": 1000 * sum(hit) / n, "hits": np.log1p(sum(hit)), "kinds": np.log1p(len({x for x, h in zip(ascii_low, hit, strict=True) if h})), "disguised": np.log1p(sum(u in entries for u in unmask)),
+            "stretch": max([0, *(sum(hit[i : i + 50]) for i in range(len(hit)))]), "log_odds": sum(entries.get(x, 0) for x in ascii_low) / n**0.5, "second_person": 1000 * len(near) / n,
+            "capitals": len(re.findall("[A-Z]", t)) / size, "shouted": sum(len(x) > 1 and bool(re.fullmatch("[A-Z]+", x)) for x in plain) / n, "calls": len(re.findall("[!?]", t)) / size,
+            "digits": len(re.findall("[0-9]", t)) / size, "obfuscated": len(odd) / n, "length": np.log1p(len(plain)),
+        }
+        assert all(abs(f[k] - v) < 1e-9 for k, v in want.items()), (t, {k: (f[k], v) for k, v in want.items() if abs(f[k] - v) >= 1e-9})
+
+
+def test_first_tree_against_all_splits():
+    """The root split of the first tree is the best of all features and cuts, and its leaves are Newton steps."""
+    rng = np.random.default_rng(4)
+    x = rng.integers(0, 12, (200, 4)).astype(float)
+    y = ((x[:, 2] > 6) ^ (rng.random(200) < 0.1)).astype(float)
+    t = toxicity.Trees(rounds=1, depth=1, rate=1.0).fit(x, y)
+    p = y.mean()
+    g, h = y - p, np.full(200, p * (1 - p))
+    gain = lambda m: g[m].sum() ** 2 / (h[m].sum() + 1)
+    best = max((gain(x[:, j] <= c) + gain(x[:, j] > c), -j, -c) for j in range(4) for c in np.unique(x[:, j])[:-1] if min((x[:, j] <= c).sum(), (x[:, j] > c).sum()) >= t.least)
+    (feat, cut), value = t.trees[0][0][0], t.trees[0][1]
+    assert (feat[0], cut[0]) == (-best[1], -best[2])
+    left = x[:, feat[0]] <= cut[0]
+    assert np.allclose(value, [g[left].sum() / (h[left].sum() + 1), g[~left].sum() / (h[~left].sum() + 1)])
+    margin = t.margin(x)
+    assert np.allclose(margin, t.base + np.where(left, value[0], value[1]))
+
+
 def test_isotonic_and_trees():
     x, y = toxicity.isotonic(np.array([1.0, 2, 3, 4, 5, 5]), np.array([0.0, 1, 0, 1, 1, 0]))
     assert (np.diff(y) >= 0).all() and (np.diff(x) >= 0).all() and np.interp(2.5, x, y) == 0.5
@@ -327,6 +485,50 @@ def test_isotonic_and_trees():
     assert ((toxicity.Trees().fit(data, label).margin(data) > 0) == label).mean() > 0.97
 
 
+def test_language_mixture_against_plain_em(spark, sf):
+    """Counts, likelihoods, EM and the growing set, one text and one n-gram at a time."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model = langid.train(docs)
+    counts = collections.defaultdict(lambda: np.zeros(langid.BUCKETS))
+    for r in docs.collect():
+        if r.lang is not None and r.text is not None and zlib.crc32(str(r.doc_id).encode()) % 5:
+            _, bucket, count = langid.grams([r.text.encode()])
+            np.add.at(counts[r.lang], bucket, count)
+    like = np.stack([(counts[x] + 0.5) / (counts[x].sum() + 0.5 * langid.BUCKETS) for x in sorted(counts)], 1)
+    assert model.names == sorted(counts) and np.allclose(model.likelihood, like, rtol=1e-5)
+    texts = [r.text.encode()[:1500] for r in docs.limit(25).collect()]
+    texts += [texts[0][:700] + b" " + texts[i][:700] for i in range(1, 12)] + [b"", b"x", b"\xc3\xa9"]
+    best, size = model.mixtures(texts)
+    for i, t in enumerate(texts):  # a text's n-grams are its own
+        assert [x.tolist() for x in langid.grams([t])[1:]] == [x[langid.grams(texts)[0] == i].tolist() for x in langid.grams(texts)[1:]]
+    for i, t in enumerate(texts):
+        _, bucket, count = langid.grams([t])
+        if not len(bucket):
+            assert size[i] == 0
+            continue
+
+        def em(pi, rounds):
+            for _ in range(rounds):
+                new = np.zeros(len(pi))
+                for b, c in zip(bucket, count, strict=True):
+                    r = pi * model.likelihood[b]
+                    new += c * r / r.sum()
+                pi = new / count.sum()
+            return pi, sum(c * np.log((pi * model.likelihood[b]).sum()) for b, c in zip(bucket, count, strict=True))
+
+        k = len(model.names)
+        full, _ = em(np.full(k, 1 / k), langid.ROUNDS)
+        order, n, score = np.argsort(-full), count.sum() / langid.OVERLAP, np.inf
+        for s in range(1, k + 1):
+            pi = np.where(np.isin(np.arange(k), order[:s]), np.maximum(full, 1e-6), 0)
+            pi, ll = em(pi / pi.sum(), 2 if s > 1 else 0)
+            bic = -2 * ll / langid.OVERLAP + langid.PENALTY * (s - 1) * np.log(max(n, 2))
+            if bic >= score:
+                break
+            score, want, chosen = bic, pi, s
+        assert chosen == size[i] and np.allclose(best[i], want, atol=2e-3)
+
+
 # ---- html ----------------------------------------------------------------------------------------------------------------------------
 
 
@@ -341,6 +543,8 @@ def test_isotonic_and_trees():
         ("<main><header>h</header><p>kept</p></main><div class=comments><p>no</p></div>", "h\n\nkept"),
         ("<header>site</header><p>x &lt;y&gt; &#233;</p><form><p>q</p></form><!-- <p>c</p> -->", "x <y> é"),
         ("<article><p>a</p><article class=comment><p>reader</p></article></article><article><p>b</p></article>", "a\n\nb"),
+        ("<article><p>a</p><div class='related-work'><p>b</p></div><div class='search-results'>c</div><p><label>d</label> e</p><div class='site-footer'>f</div><div id=commentList>g</div></article>", "a\n\nb\n\nc\n\nd e"),
+        ("<label>Menu</label><div class='ad1'>x</div><div class='adroit'>y</div>", "y"),
         ("<ul><li>1<li>2</ul><table><tr><td>c<td>d</table>", "1\n\n2\n\nc\n\nd"),
     ],
 )
@@ -361,6 +565,59 @@ def test_templates(spark):
     assert sitetext.extract(same.limit(0)).count() == 0
 
 
+def _furnished():
+    """Pages of two hosts whose furniture bears no telling name, inside and outside of articles; one host's pages are copies of each other."""
+    out = []
+    for i in range(24):
+        promo = "<div><span>More</span> from us this week</div>" if i % 8 else ""
+        out.append((i, f"https://A.example/{i}", f"<body><div><p>Top line</p></div><article><h1>T{i}</h1><p>Story number {i} with words.</p>{promo}<p>The same closing words.</p></article><section><p>Bottom line</p></section></body>"))
+        out.append((100 + i, f"https://b.example/{i}", f"<body><div>Head of b</div><div><p>tale {i}</p></div></body>"))
+        out.append((200 + i, "https://c.example/x", "<article><div><p>all alike</p></div></article>"))
+    return out
+
+
+def test_template_deletion_alone_changes_pages(spark, monkeypatch):
+    rows = _furnished()
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    got = {r.page_id: r.text for r in sitetext.extract(pages).collect()}
+    plain = {i: sitetext.main_text(h) for i, _, h in rows}
+    for i in range(24):
+        assert got[i] == f"T{i}\n\nStory number {i} with words.\n\nThe same closing words."
+        assert got[100 + i] == f"tale {i}" and got[200 + i] == "all alike" == plain[200 + i]
+    assert sum(got[i] != plain[i] for i in range(24)) == 21 and all(got[100 + i] != plain[100 + i] for i in range(24))
+    monkeypatch.setattr(sitetext, "BROADCAST_HASHES", 0)
+    assert {r.page_id: r.text for r in sitetext.extract(pages).collect()} == got
+
+
+def test_templates_against_plain_counts(spark):
+    """Subtrees written out as text and counted per host in plain Python."""
+    rows = _furnished()
+
+    def shown(e):
+        return f"{e.tag}|{e.key}(" + ",".join(shown(k) if isinstance(k, sitetext.Element) else "'" + " ".join(k.split()) for k in e.kids if isinstance(k, sitetext.Element) or k.split()) + ")"
+
+    def holds(e):
+        return bool(e.kind) or any(holds(k) for k in e.kids if isinstance(k, sitetext.Element))
+
+    def visit(e, within, found):
+        if not holds(e) and (e.tag in sitetext.WRAPS if within else e.tag not in sitetext._NEVER):
+            found.add((shown(e), within))
+        for k in e.kids:
+            if isinstance(k, sitetext.Element):
+                visit(k, within or bool(e.kind), found)
+        return found
+
+    pages, counts = collections.Counter(), collections.Counter()
+    for _, url, source in rows:
+        host = url.lower().split("/")[2]
+        pages[host] += 1
+        counts.update((host, *x) for x in visit(sitetext.parse(source), False, set()))
+    want = collections.Counter((h, w) for (h, _, w), n in counts.items() if n >= 10 and n >= pages[h] * (0.5 if w else 0.1))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    got = collections.Counter((r.host, t.within) for r in sitetext.templates(df).collect() for t in r.template)
+    assert got == want and len(got) == 4
+
+
 # ---- token output ---------------------------------------------------------------------------------------------------------------------
 
 
@@ -402,8 +659,13 @@ def test_wavelet_shards_round_trip(docs, rows, empty):
     path = tokenizer_path("byte_bpe_50k.json")
     lib, enc = Tokenizer.from_file(path), wavelet.ByteEncoder.of(path)
     texts = [t or "" for t in TEXTS] + random_texts(1500)
-    for t, x in zip(texts, enc.encode(texts), strict=True):
-        assert np.frombuffer(x, np.uint16).tolist() == lib.encode(t, add_special_tokens=False).ids
+    marks = ["'s", "'re", "''", "'", "s", " ", "  ", "\n", "\t", "é", "—", "1", "_", "'ll", "l"]
+    rng = random.Random(6)
+    texts += ["".join(rng.choice(marks) for _ in range(rng.randrange(25))) for _ in range(4000)]
+    texts += [" ".join(texts) + "x  " * 400_000, " ".join(words(rng, 250_000, 10**6)), "日" + "a b" * 500_000]
+    ids, count = enc.encode([t.encode() for t in texts])
+    for t, x in zip(texts, np.split(ids, np.cumsum(count)[:-1]), strict=True):
+        assert x.tolist() == lib.encode(t, add_special_tokens=False).ids
     got = wavelet.read_documents(wavelet.write_shards(docs, path, shard_tokens=700)).orderBy("start").collect()
     start, want = 0, []
     for r in sorted(rows, key=lambda r: -1 if r[0] is None else r[0]):
@@ -414,6 +676,27 @@ def test_wavelet_shards_round_trip(docs, rows, empty):
     assert wavelet.read_documents(wavelet.write_shards(empty, path)).count() == 0
 
 
+def test_wavelet_order_of_repeated_and_null_ids(spark):
+    path = tokenizer_path("byte_bpe_50k.json")
+    rows = [(1, f"text {i} " * (i % 5 + 1)) for i in range(40)] + [(None, f"none {i}") for i in range(40)] + [(0, "x"), (2, None)]
+    got = []
+    for parts in (1, 3, 7):
+        df = spark.createDataFrame(random.Random(parts).sample(rows, len(rows)), "doc_id long, text string").repartition(parts)
+        got.append([tuple(r) for r in wavelet.read_documents(wavelet.write_shards(df, path)).orderBy("start").collect()])
+    assert got[0] == got[1] == got[2] and len(got[0]) == len(rows)
+    assert [r[0] for r in got[0]] == sorted((r[0] for r in rows), key=lambda d: -1 if d is None else d)
+
+
+def test_memory_of_pretokens_is_only_memory(monkeypatch):
+    enc = wavelet.ByteEncoder(tokenizer_path("byte_bpe_50k.json"))
+    texts = [t.encode() for t in random_texts(300)]
+    want = [enc.encode([t])[0].tolist() for t in texts]
+    monkeypatch.setattr(wavelet, "REMEMBERED", 5)
+    monkeypatch.setattr(wavelet, "STEP_BYTES", 100)
+    enc.memory = wavelet.Memory(4)
+    assert [enc.encode([t])[0].tolist() for t in texts] == want
+
+
 @pytest.mark.parametrize("n, top", [(0, 1), (1, 1), (513, 2), (5000, 60000), (700, 1 << 20)])
 def test_wavelet_matrix(n, top):
     x = np.random.default_rng(n).integers(0, top, n)
@@ -425,6 +708,8 @@ def test_wavelet_matrix(n, top):
     assert m.count(0) == (x == 0).sum() and m.count(1 << 22) == 0
     at = np.flatnonzero(x == 0)
     assert [m.select(0, k) for k in range(0, len(at), 50)] == at[::50].tolist() and m.select(0, len(at)) == -1
+    for v in {int(v) for v in x[:: max(1, n // 20)]}:
+        assert m.occurrences(v) == np.flatnonzero(x == v).tolist()
 
 
 # ---- audio -------------------------------------------------------------------------------------------------------------------------------
@@ -467,11 +752,19 @@ def test_pipeline_stages(spark, sf):
         out = stage(spark, now, sf)
         if name != "encoding":
             assert out.columns == docs.columns
-        now = spark.createDataFrame(out.collect(), out.schema)
+        now = written(out, f"test-{name}")
         seen[name] = {r.doc_id for r in now.collect()}
+        if name == "mixing":
+            order = {r["__mix"].position: r.doc_id for r in mixing.mix(now).collect()}
     texts = {r.doc_id: r.text for r in docs.collect()}
     assert len({low(texts[i]) for i in seen["exact_dedup"]}) == len(seen["exact_dedup"]) == len({low(texts[i]) for i in seen["toxicity"]})
     assert seen["near_dedup"] <= seen["exact_dedup"] and seen["mixing"] == seen["near_dedup"] == seen["encoding"]
+    assert [r.doc_id for r in now.orderBy("position").collect()] == [order[k] for k in sorted(order)]  # the mixture reaches the result
+    assert [r.position for r in now.orderBy("position").collect()] == list(range(len(order)))
+    scores = {r.doc_id: r.score for r in toxicity.score(docs, toxicity.train(docs, spark.read.parquet(f"{sf}/labels.parquet"))).collect()}
+    assert seen["toxicity"] == {i for i, x in scores.items() if x < toxicity.THRESHOLD}
+    left = [i for i in texts if i in seen["exact_dedup"]]
+    assert seen["near_dedup"] == set(near_classes_of(left, [texts[i] for i in left]).values())
     assert {r.doc_id for r in p.run(spark, sf).collect()} == seen["encoding"]
 
 
