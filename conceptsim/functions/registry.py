@@ -41,6 +41,7 @@ class Context:
     longest: int
     costs: sequence.Costs = sequence.Costs()
     root_depth: int = 1
+    proper: bool = False
 
 
 _MEASURES: dict[str, Measure] = {}
@@ -102,16 +103,14 @@ def _length(ctx: Context) -> Column:
 register_measure("conceptual", lambda x, y, c: taxonomy.conceptual(c.mrca, c.root_depth), ("profile", "mrca"), (0.0, 1.0), True, "distance", "twice the ancestor's depth over that plus both distances", 1)
 register_measure("sequence", lambda x, y, c: sequence.seq_similarity(x.path, y.path, c.costs), ("path",), (0.0, 1.0), True, "string", "edit distance of the strings of concepts from the root", 2)
 register_measure("lin", lambda x, y, c: taxonomy.lin(x.profile, y.profile, c.mrca), ("profile", "mrca"), (0.0, 1.0), True, "information", "shared information over the information of both", 3)
-register_measure("resnik", lambda x, y, c: taxonomy.resnik(x.profile, y.profile), ("profile",), (0.0, None), True, "information", "largest information content of a common subsumer", 4)
+register_measure("resnik", lambda x, y, c: taxonomy.resnik(x.profile, y.profile, c.proper), ("profile",), (0.0, None), True, "information", "largest information content of a common subsumer", 4)
 register_measure("inverse_path", lambda x, y, c: taxonomy.inverse_path(_length(c)), ("profile", "mrca"), (0.0, 1.0), True, "distance", "one over one plus the path length", 5)
 register_measure("edge", lambda x, y, c: taxonomy.edge_similarity(_length(c), c.longest), ("profile", "mrca"), (0.0, 1.0), True, "distance", "share of the longest possible path not used", 6)
 
 
 def _text(kind: str):
     def fn(x: Inputs, y: Inputs, ctx: Context) -> Column:
-        shared = F.array_intersect(F.map_keys(x.terms), F.map_keys(y.terms))
-        product = F.aggregate(F.transform(F.array_sort(shared), lambda k: x.terms[k] * y.terms[k]), F.lit(0.0), lambda s, v: s + v)
-        return vector.sparse(kind, product, x.norm, y.norm)
+        return vector.sparse(kind, vector.term_dot(x.terms, y.terms), x.norm, y.norm)
 
     return fn
 

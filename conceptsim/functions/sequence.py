@@ -43,15 +43,18 @@ def as_text(x: Column, axis: Column) -> Column:
 
 
 def seq_edit(x: Column, y: Column) -> Column:
-    """Insertions, removals and replacements between two arrays of strings."""
+    """Insertions, removals and replacements between two arrays of strings; pairs of more distinct symbols than code points use the fold."""
     axis = F.array_distinct(F.concat(x, y))
-    return F.levenshtein(as_text(x, axis), as_text(y, axis)).cast("double")
+    return F.when(F.size(axis) <= LAST_POINT - FIRST_POINT + 1, F.levenshtein(as_text(x, axis), as_text(y, axis)).cast("double")).otherwise(_folded(x, y, Costs()))
 
 
 def seq_edit_cost(x: Column, y: Column, costs: Costs = Costs()) -> Column:
     """Cheapest transformation of x into y under any admissible costs."""
-    if costs.unit:
-        return seq_edit(x, y)
+    return seq_edit(x, y) if costs.unit else _folded(x, y, costs)
+
+
+def _folded(x: Column, y: Column, costs: Costs) -> Column:
+    """The rows of the dynamic program, one symbol of x after the other."""
     first = F.transform(F.sequence(F.lit(0), F.size(y)), lambda i: i * F.lit(costs.insert))
 
     def row(prev: Column, a: Column) -> Column:

@@ -55,9 +55,11 @@ def inverse_path(length: Column) -> Column:
     return 1.0 / (1 + length)
 
 
-def resnik(x: Column, y: Column) -> Column:
-    """Largest information content among common subsumers; 0 if only the artificial root is one."""
+def resnik(x: Column, y: Column, proper_ancestor: bool = False) -> Column:
+    """Largest information content among common subsumers (``proper_ancestor``: other than x and y); 0 if only the artificial root is one."""
     shared = F.array_intersect(F.map_keys(x["up"]), F.map_keys(y["up"]))
+    if proper_ancestor:
+        shared = F.filter(shared, lambda k: (x["up"][k]["dist"] > 0) & (y["up"][k]["dist"] > 0))
     return F.coalesce(F.array_max(F.transform(shared, lambda k: x["up"][k]["ic"])), F.lit(0.0))
 
 

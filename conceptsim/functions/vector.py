@@ -50,3 +50,10 @@ def to_binary(fx: Column, fy: Column) -> tuple[Column, Column]:
     axis = F.array_sort(F.array_union(fx, fy))
     flag = lambda f: F.transform(axis, lambda a: F.array_contains(f, a).cast("double"))
     return flag(fx), flag(fy)
+
+
+def term_dot(x: Column, y: Column) -> Column:
+    """Inner product of two lists of (term, weight), each term once per list: one sort of both, then equal neighbours are multiplied."""
+    start = F.struct(F.lit("").alias("t"), F.lit(0.0).alias("w"), F.lit(0.0).alias("s"))
+    step = lambda a, e: F.struct(e["term"].alias("t"), e["weight"].alias("w"), (a["s"] + F.when(a["t"] == e["term"], a["w"] * e["weight"]).otherwise(0.0)).alias("s"))
+    return F.aggregate(F.array_sort(F.concat(x, y)), start, step, lambda a: a["s"])

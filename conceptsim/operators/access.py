@@ -10,12 +10,12 @@ from pyspark.sql import functions as F
 from ..model import SCHEMAS, OntologyTables, union
 from ..sources import activity, corpus, star, web
 from ..sources.edge_list import edge_list
-from ..sources.owl import read as read_owl
+from ..sources import frames, owl, wordnet
 from . import hierarchy as H
 from . import information as I
 from . import text as X
 from . import unify as U
-from .scratch import written
+from .scratch import small, written
 
 _ADAPTERS: dict[str, Callable[..., OntologyTables]] = {
     "geo": star.geo,
@@ -23,7 +23,10 @@ _ADAPTERS: dict[str, Callable[..., OntologyTables]] = {
     "web": web.site_tree,
     "corpus": corpus.feeds,
     "behaviour": activity.kinds,
-    "owl": read_owl,
+    "owl": owl.read,
+    "rdfs": lambda spark, path, ontology: owl.read(spark, path, ontology, "rdfs:Class"),
+    "frames": frames.read,
+    "lexical": wordnet.read,
     "edges": lambda spark, df, **o: edge_list(df, **o),
 }
 FIVE = ("geo", "catalog", "web", "corpus", "behaviour")
@@ -174,13 +177,22 @@ class Kb:
     def described(self) -> DataFrame:
         return X.describe(self._concepts, self._descriptions)
 
-    def term_weights(self) -> DataFrame:
+    def term_counts(self) -> DataFrame:
+        """(ontology, concept, term, tf): the corpus is read and stemmed once."""
+        return self._once("counts", lambda: written(X.term_counts(self.described(), ["ontology", "concept"]), "counts"))
+
+    def term_weights(self, keys: DataFrame | None = None) -> DataFrame:
+        """TF-IDF rows of all concepts, or of ``keys`` (ontology, concept); document frequencies are always those of the whole corpus."""
         key = ["ontology", "concept"]
-        return self._once("weights", lambda: written(X.tfidf(X.term_counts(self.described(), key), key, self._concepts.count()), "weights"))
+        n = self._once("n", self._concepts.count)
+        df = self._once("df", lambda: written(X.frequencies(self.term_counts()), "df"))
+        rows = self.term_counts() if keys is None else self.term_counts().join(small(keys), key, "left_semi")
+        return X.weighted(rows, df, key, n)
 
-    def term_vectors(self) -> DataFrame:
-        """(ontology, concept, terms, norm)."""
-        return self._once("vectors", lambda: written(self.term_weights().groupBy("ontology", "concept").agg(F.map_from_entries(F.collect_list(F.struct("term", "weight"))).alias("terms"), F.sum(F.col("weight") * F.col("weight")).alias("norm")), "vectors"))
+    def term_vectors(self, keys: DataFrame | None = None) -> DataFrame:
+        """(ontology, concept, terms, norm): terms is an array of (term, weight)."""
+        made = lambda: self.term_weights(keys).groupBy("ontology", "concept").agg(F.collect_list(F.struct("term", "weight")).alias("terms"), F.sum(F.col("weight") * F.col("weight")).alias("norm"))
+        return self._once("vectors", lambda: written(made(), "vectors")) if keys is None else made()
 
     # ---- queries, checks, display -------------------------------------------------------------------------
     def register_views(self) -> None:
@@ -210,9 +222,11 @@ class Kb:
         below = self.closure().where((F.col("ontology") == ontology) & (F.col("ancestor") == concept) & (F.col("dist") <= depth)).select("ontology", "concept", F.col("dist").alias("level"))
         return below.join(self.root_paths(), ["ontology", "concept"]).join(self._concepts.select("ontology", "concept", "label"), ["ontology", "concept"]).select(F.concat_ws(" / ", "path").alias("path"), "level", "concept", "label")
 
-    def show_tree(self, ontology: str, concept: str, depth: int = 2, limit: int = 200) -> str:
-        rows = self.tree_rows(ontology, concept, depth).orderBy("path").limit(limit).collect()
-        return "\n".join("  " * r.level + f"{r.label} [{r.concept}]" for r in rows)
+    def show_tree(self, ontology: str, concept: str, depth: int = 2, limit: int = 10_000) -> str:
+        """At most ``limit`` lines; a last line says so if there are more."""
+        rows = self.tree_rows(ontology, concept, depth).orderBy("path").limit(limit + 1).collect()
+        lines = ["  " * r.level + f"{r.label} [{r.concept}]" for r in rows[:limit]]
+        return "\n".join(lines + ["... more"] * (len(rows) > limit))
 
     def survey(self) -> DataFrame:
         """(ontology, component, n) with the total over all ontologies (NULL) by grouping sets."""

@@ -12,23 +12,23 @@ from pyspark.sql import functions as F
 
 from ..model import ROOT
 from . import unify as U
-from .scratch import cut
+from .scratch import cut, small
 
 
 def closure(concepts: DataFrame, isa: DataFrame, max_depth: int | None = None) -> DataFrame:
     """(ontology, concept, ancestor, dist): reflexive, shortest distances. Semi-naive: a round extends only the newest rows."""
     edges = isa.select("ontology", F.col("child").alias("ancestor"), "parent").where(F.col("parent") != ROOT)
     front = concepts.select("ontology", "concept", F.col("concept").alias("ancestor"), F.lit(0).alias("dist"))
-    done = front = cut(front)
-    level = 0
+    front = cut(front)
+    fronts, level = [front], 0  # each round stores its own rows only
     while max_depth is None or level < max_depth:
         level += 1
         step = front.join(edges, ["ontology", "ancestor"]).select("ontology", "concept", F.col("parent").alias("ancestor")).distinct()
-        front = cut(step.join(done, ["ontology", "concept", "ancestor"], "left_anti").withColumn("dist", F.lit(level)))
+        front = cut(step.join(reduce(DataFrame.unionByName, fronts), ["ontology", "concept", "ancestor"], "left_anti").withColumn("dist", F.lit(level)))
         if front.isEmpty():
             break
-        done = cut(done.unionByName(front))
-    return done
+        fronts.append(front)
+    return reduce(DataFrame.unionByName, fronts)
 
 
 def closure_by_doubling(concepts: DataFrame, isa: DataFrame) -> DataFrame:
@@ -46,7 +46,7 @@ def closure_by_doubling(concepts: DataFrame, isa: DataFrame) -> DataFrame:
 def depths(clo: DataFrame, concepts: DataFrame, isa: DataFrame, mode: str = "super_root") -> DataFrame:
     """(ontology, concept, depth): edges to the unified root (1 for the roots of ontologies; 0 where they are merged)."""
     tops = U.roots(concepts, isa).select("ontology", F.col("concept").alias("ancestor"))
-    return clo.join(F.broadcast(tops) if mode != "none" else tops, ["ontology", "ancestor"]).groupBy("ontology", "concept").agg((F.min("dist") + (0 if mode == "merged_root" else 1)).alias("depth"))
+    return clo.join(small(tops), ["ontology", "ancestor"]).groupBy("ontology", "concept").agg((F.min("dist") + (0 if mode == "merged_root" else 1)).alias("depth"))
 
 
 def max_depth(isa: DataFrame, limit: int = 10_000) -> int:

@@ -28,14 +28,15 @@ class Engine:
         self.costs, self.root_depth, self.rule, self.proper = costs, root_depth, rule, proper_ancestor
 
     # ---- inputs: only what the measures need is joined --------------------------------------------------
-    def inputs(self, needs: set[str]) -> DataFrame:
+    def inputs(self, needs: set[str], keys: DataFrame | None = None) -> DataFrame:
+        """``keys``: the concepts that will be asked for, where they are few; term vectors are then made for these only."""
         df = self.kb.concepts().select(*KEY)
         if needs & {"profile", "mrca"}:
             df = df.join(self._profiles if self._profiles is not None else self.kb.profiles(), KEY)
         if "path" in needs:
             df = df.join(self.kb.root_paths(), KEY, "left")
         if "terms" in needs:
-            df = df.join(self.kb.term_vectors(), KEY, "left")
+            df = df.join(self.kb.term_vectors(keys), KEY, "left")
         if "features" in needs:
             if self.features is None:
                 raise ValueError("this measure needs feature sets")
@@ -51,7 +52,7 @@ class Engine:
             get = lambda n: F.col(c)[n] if n in names else None
             return R.Inputs(get("p"), get("features"), get("path"), get("terms"), get("norm"))
 
-        ctx = R.Context(F.col("__m") if "__m" in both.columns else None, self.kb.longest() if any(m.name == "edge" or m.family in ("combination", "user") for m in chosen) else 0, self.costs, self.root_depth)
+        ctx = R.Context(F.col("__m") if "__m" in both.columns else None, self.kb.longest() if any(m.name == "edge" or m.family in ("combination", "user") for m in chosen) else 0, self.costs, self.root_depth, self.proper)
         return [m.fn(side("x"), side("y"), ctx).cast("double").alias(m.name) for m in chosen]
 
     def _with_mrca(self, both: DataFrame, chosen: list[R.Measure]) -> DataFrame:
@@ -76,10 +77,11 @@ class Engine:
         each = F.explode(F.array(*[F.struct(F.lit(m.name).alias("measure"), F.col(m.name).alias("similarity")) for m in chosen]))
         return out.select(*cols, each.alias("r")).select(*cols, "r.measure", "r.similarity")
 
-    def _against(self, x: tuple[str, str], targets: DataFrame, measures: list[str | int], wide: bool = False) -> DataFrame:
-        """One query row, broadcast, against a set of targets."""
+    def _against(self, x: tuple[str, str], targets: DataFrame, measures: list[str | int], wide: bool = False, few: bool = False) -> DataFrame:
+        """One query row, broadcast, against a set of targets. ``few``: the targets are a list or a subtree, not everything."""
         chosen = [R.measure(m) for m in measures]
-        data = self.inputs({n for m in chosen for n in m.needs})
+        keys = targets.select(*KEY).union(self.kb.spark.createDataFrame([x], "ontology string, concept string")).distinct() if few else None
+        data = self.inputs({n for m in chosen for n in m.needs}, keys)
         one = data.where((F.col("ontology") == x[0]) & (F.col("concept") == x[1])).select(F.col("ontology").alias("query_ontology"), F.col("concept").alias("query_concept"), F.col("v").alias("x"))
         both = data.join(targets.select(*KEY).distinct(), KEY, "left_semi").withColumnRenamed("v", "y").crossJoin(F.broadcast(one))
         return self._finish(both, chosen, wide)
@@ -97,14 +99,14 @@ class Engine:
     # ---- services -------------------------------------------------------------------------------------------
     def similarity(self, x, y, measures, wide: bool = False) -> DataFrame:
         measures = [measures] if isinstance(measures, (str, int)) else list(measures)
-        return self._against(self.kb.resolve(x), self.targets([y]), measures, wide)
+        return self._against(self.kb.resolve(x), self.targets([y]), measures, wide, True)
 
     def similarity_value(self, x, y, measure: str | int) -> float:
         return self.similarity(x, y, measure).first().similarity
 
     def similarity_to(self, x, measures, concepts: list | None = None, subtree=None, wide: bool = False) -> DataFrame:
         measures = [measures] if isinstance(measures, (str, int)) else list(measures)
-        return self._against(self.kb.resolve(x), self.targets(concepts, subtree), measures, wide)
+        return self._against(self.kb.resolve(x), self.targets(concepts, subtree), measures, wide, concepts is not None or subtree is not None)
 
     def _extreme(self, x, k: int, measures, concepts, subtree, include_self: bool, best: bool) -> DataFrame:
         if k <= 0:

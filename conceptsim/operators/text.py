@@ -39,7 +39,16 @@ def term_counts(docs: DataFrame, key: list[str], stem: bool = True, stop: list[s
 
 def tfidf(counts: DataFrame, key: list[str], n_docs: int, idf: str = "plain", tf: str = "raw") -> DataFrame:
     """(key..., term, tf, df, weight). ``n_docs``: documents in the corpus, empty ones included."""
-    df = counts.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    return weighted(counts, frequencies(counts), key, n_docs, idf, tf)
+
+
+def frequencies(counts: DataFrame) -> DataFrame:
+    """(term, df): in how many documents each term occurs."""
+    return counts.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+
+
+def weighted(counts: DataFrame, df: DataFrame, key: list[str], n_docs: int, idf: str = "plain", tf: str = "raw") -> DataFrame:
+    """TF-IDF of some documents' counts under given document frequencies."""
     inverse = {"plain": F.log(F.lit(float(n_docs)) / F.col("df")), "smooth": F.log((F.lit(float(n_docs)) + 1) / (F.col("df") + 1))}[idf]
     amount = {"raw": F.col("tf").cast("double"), "log": 1 + F.log(F.col("tf").cast("double"))}[tf]
     return counts.join(df, "term").select(*key, "term", "tf", "df", (amount * inverse).alias("weight"))

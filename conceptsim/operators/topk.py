@@ -96,16 +96,23 @@ def posting_top_k(weights: DataFrame, key: str, k: int, kind: str = "cosine", qu
     return scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 
 
-def lsh_top_k(sets: DataFrame, key: str, features: str, k: int, threshold: float = 0.5, tables: int = 8, buckets: int = 1 << 18) -> DataFrame:
-    """Approximate: MinHash candidates, then the exact extended Jaccard of the feature sets. (query, key, similarity, rank)."""
-    from pyspark.ml.feature import HashingTF, MinHashLSH
-
-    rows = sets.where(F.size(features) > 0)
-    tf = HashingTF(inputCol=features, outputCol="__v", numFeatures=buckets, binary=True).transform(rows)
-    model = MinHashLSH(inputCol="__v", outputCol="__h", numHashTables=tables, seed=7).fit(tf)
-    near = model.approxSimilarityJoin(tf, tf, 1 - threshold + 0.05, "d")
-    both = near.select(F.col(f"datasetA.{key}").alias("query"), F.col(f"datasetB.{key}").alias(key), F.col(f"datasetA.{features}").alias("a"), F.col(f"datasetB.{features}").alias("b")).where(F.col("query") != F.col(key))
-    scored = both.select("query", key, vector.binary("extended_jaccard", F.col("a"), F.col("b")).alias("similarity")).where(F.col("similarity") >= threshold)
+def lsh_top_k(sets: DataFrame, key: str, features: str, k: int, threshold: float = 0.5, bands: int = 24, rows: int | None = None) -> DataFrame:
+    """Approximate: sets that agree in a band of minimum hashes, then their exact extended Jaccard. (query, key, similarity, rank).
+
+    ``rows`` per band: by default as many as still find a pair at the threshold with a probability of 0.99. Only keys travel through the
+    bands; each pair is scored once, by two joins.
+    """
+    if rows is None:
+        rows = max(1, max((r for r in range(1, 9) if 1 - (1 - threshold**r) ** bands >= 0.99), default=1))
+    data = sets.where(F.size(features) > 0).select(F.col(key).alias("k"), F.array_distinct(features).alias("f"))
+    hashed = data.select("k", F.transform("f", lambda x: F.xxhash64(x)).alias("h"))
+    low = lambda i: F.array_min(F.transform("h", lambda x: F.xxhash64(x, F.lit(i))))
+    band = F.array(*[F.xxhash64(F.lit(b), *[low(b * rows + r) for r in range(rows)]) for b in range(bands)])
+    flat = hashed.select("k", F.explode(band).alias("band"))
+    pairs = flat.select(F.col("k").alias("a"), "band").join(flat.select(F.col("k").alias("b"), "band"), "band").where("a < b").select("a", "b").distinct()
+    both = pairs.join(data.select(F.col("k").alias("a"), F.col("f").alias("fa")), "a").join(data.select(F.col("k").alias("b"), F.col("f").alias("fb")), "b")
+    near = both.select("a", "b", vector.binary("extended_jaccard", F.col("fa"), F.col("fb")).alias("similarity")).where(F.col("similarity") >= threshold)
+    scored = near.select(F.explode(F.array(F.struct(F.col("a").alias("query"), F.col("b").alias("k"), "similarity"), F.struct(F.col("b").alias("query"), F.col("a").alias("k"), "similarity"))).alias("r")).select("r.query", F.col("r.k").alias(key), "r.similarity")
     w = Window.partitionBy("query").orderBy(F.desc(F.round("similarity", DIGITS)), key)
     return scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k)
 

@@ -19,8 +19,8 @@ from ..operators import service as S
 from ..operators import text as X
 from ..operators import topk
 from ..operators import unify as U
-from ..operators.access import FIVE, Kb
-from ..operators.scratch import scratch
+from ..operators.access import FIVE, Kb, load_ontology
+from ..operators.scratch import scratch, small, written
 from ..sources.common import key, table
 from ..sources.edge_list import edge_list
 from ..streaming import activity as stream
@@ -29,6 +29,7 @@ from . import oracles as O
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 _KBS: dict[tuple, Kb] = {}
+_MADE: dict[tuple, DataFrame] = {}
 NATION, PART, PAGE, DOC = ("geo", "nation:0"), ("catalog", "part:0"), ("web", "page:3"), ("corpus", "doc:1")
 FIVE_MEASURES = ("conceptual", "inverse_path", "edge", "resnik", "lin")
 r6 = lambda c: F.round(F.col(c) if isinstance(c, str) else c, 6)
@@ -42,6 +43,13 @@ def kb_of(spark: SparkSession, sf_dir: str, ontologies: tuple[str, ...] = FIVE,
     return _KBS[k]
 
 
+def _once(spark: SparkSession, sf_dir: str, what: str, make):
+    k = (spark.sparkContext.applicationId, sf_dir, what)
+    if k not in _MADE:
+        _MADE[k] = make()
+    return _MADE[k]
+
+
 def engine_of(spark: SparkSession, sf_dir: str) -> S.Engine:
     return S.Engine(kb_of(spark, sf_dir))
 
@@ -77,7 +85,7 @@ def kb_isa(spark, sf):
     return kb_of(spark, sf).isa()
 
 
-@query("SELECT ontology, ontology || ':thing' AS concept FROM (SELECT DISTINCT ontology FROM concepts)")
+@query("SELECT ontology, concept FROM concepts WHERE concept NOT IN (SELECT child FROM isa)")
 def kb_roots(spark, sf):
     return kb_of(spark, sf).roots()
 
@@ -313,20 +321,28 @@ def t_tokens(spark, sf):
     return table(spark, sf, "documents").select("doc_id", F.size(t).cast("long").alias("n_tokens"), F.size(F.array_distinct(t)).cast("long").alias("n_distinct"))
 
 
-@query(stem.stem_sql(f"(SELECT DISTINCT w AS word FROM (SELECT unnest({O.TOKENS}) AS w FROM documents WHERE lang = 'en'))", "word", "stem"), prefix=False)
+@query(stem.stem_sql(f"(SELECT DISTINCT w AS word FROM (SELECT unnest({O.TOKENS}) AS w FROM documents))", "word", "stem"), prefix=False)
 def t_stem_vocab(spark, sf):
-    words = table(spark, sf, "documents").where("lang = 'en'").select(F.explode(X.tokens(F.col("text"))).alias("word")).distinct()
+    words = table(spark, sf, "documents").select(F.explode(X.tokens(F.col("text"))).alias("word")).distinct()
     return stem.stem_words(words, "word", "stem")
 
 
+def doc_counts(spark, sf):
+    """Term counts of a folder's documents, made and stored once per session."""
+
+    def make():
+        return written(X.term_counts(table(spark, sf, "documents").select("doc_id", "text"), ["doc_id"]), "doc-counts")
+
+    return _once(spark, sf, "counts", make)
+
+
 def doc_weights(spark, sf):
-    docs = table(spark, sf, "documents").select("doc_id", "text")
-    return X.tfidf(X.term_counts(docs, ["doc_id"]), ["doc_id"], docs.count())
+    return _once(spark, sf, "weights", lambda: written(X.tfidf(doc_counts(spark, sf), ["doc_id"], table(spark, sf, "documents").count()), "doc-weights"))
 
 
 @query(O.DOC_TERMS + "SELECT term, df FROM dfs")
 def t_df(spark, sf):
-    return X.term_counts(table(spark, sf, "documents").select("doc_id", "text"), ["doc_id"]).groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    return X.frequencies(doc_counts(spark, sf))
 
 
 @query(O.DOC_TERMS + "SELECT doc_id, term, tf, df, round(weight, 6) AS weight FROM weights")
@@ -384,7 +400,7 @@ def v_norms(spark, sf):
 @query("WITH n AS (SELECT DISTINCT p_name AS a FROM part) SELECT x.a, y.a AS b, levenshtein(x.a, y.a)::int AS edit FROM n x JOIN n y ON x.a < y.a", prefix=False)
 def s_char(spark, sf):
     n = table(spark, sf, "part").select(F.col("p_name").alias("a")).distinct()
-    return n.join(F.broadcast(n.withColumnRenamed("a", "b")), F.col("a") < F.col("b")).select("a", "b", sequence.char_edit(F.col("a"), F.col("b")).alias("edit"))
+    return n.join(small(n.withColumnRenamed("a", "b")), F.col("a") < F.col("b")).select("a", "b", sequence.char_edit(F.col("a"), F.col("b")).alias("edit"))
 
 
 def user_pairs(spark, sf):
@@ -400,7 +416,15 @@ def s_seq(spark, sf):
     return user_pairs(spark, sf).select("user_id", sequence.seq_edit(F.col("seq"), F.col("q")).alias("edit"), sequence.seq_worst_cost(F.size("seq"), F.size("q")).cast("double").alias("worst"))
 
 
-@query(None)
+_WEIGHTED = """WITH RECURSIVE n AS (SELECT DISTINCT p_name AS a FROM part), q AS (SELECT min(a) AS q FROM n),
+    st AS (SELECT a, q, 0 AS i, [0.0::double] AS prev, list_transform(range(0, length(q) + 1), lambda j: j::double) AS cur FROM n, q
+      UNION ALL SELECT a, q, CASE WHEN len(cur) > length(q) THEN i + 1 ELSE i END, CASE WHEN len(cur) > length(q) THEN cur ELSE prev END,
+        CASE WHEN len(cur) > length(q) THEN [cur[1] + 1.0::double] ELSE list_append(cur, least(prev[len(cur)] + CASE WHEN substr(a, i, 1) = substr(q, len(cur)::int, 1) THEN 0.0::double ELSE 1.5::double END, prev[len(cur) + 1] + 1.0::double, cur[len(cur)] + 1.0::double)) END
+        FROM st WHERE NOT (i = length(a) AND len(cur) > length(q)))
+    SELECT a, cur[length(q) + 1] AS cost, round(1 - cur[length(q) + 1] / (1.5 * least(length(a), length(q)) + abs(length(a) - length(q))), 6)::double AS similarity FROM st WHERE i = length(a) AND len(cur) > length(q)"""
+
+
+@query(_WEIGHTED, prefix=False)
 def s_seq_weighted(spark, sf):
     """Insertions and deletions cost 1, replacements 1.5, over the letters of part names."""
     n = table(spark, sf, "part").select(F.col("p_name").alias("a")).distinct()
@@ -588,6 +612,57 @@ for _m in FIVE_MEASURES:
     _top_queries(_m)
 
 
+_ALL_TEXT = O.terms(O.CONCEPT_TEXT, "concept") + """, dots AS (SELECT b.concept AS y, sum(a.weight * b.weight) AS d FROM weights a JOIN weights b USING (term) WHERE a.concept = 'nation:0' GROUP BY 1),
+    other AS (SELECT c.ontology AS oy, c.concept AS y, coalesce(d / (sqrt(na.xx) * sqrt(nb.xx)), 0) AS v FROM concepts c LEFT JOIN dots ON dots.y = c.concept LEFT JOIN norm na ON na.concept = 'nation:0' LEFT JOIN norm nb ON nb.concept = c.concept)"""
+_ALL_SEQUENCE = O.ROOT_PATHS + f""", sq AS (SELECT b.concept AS y, a.path AS p, b.path AS q, list_distinct(list_concat(a.path, b.path)) AS axis FROM paths a, paths b WHERE a.concept = 'nation:0'),
+    other AS (SELECT c.ontology AS oy, c.concept AS y, 1 - levenshtein({O.seq_text("p", "axis")}, {O.seq_text("q", "axis")})::double / greatest(len(p), len(q)) AS v FROM sq JOIN concepts c ON c.concept = sq.y)"""
+
+
+def _top_other(measure: str, source: str) -> None:
+    for best in (True, False):
+        sql = source + f"SELECT oy AS ontology, y AS concept, round(v, 6) AS similarity, row_number() OVER (ORDER BY round(v, 6) {'DESC' if best else 'ASC'}, oy, y)::int AS rank FROM other WHERE y <> 'nation:0' QUALIFY rank <= 10"
+        find = S.Engine.most_similar if best else S.Engine.most_dissimilar
+        query(sql, f"w_{'top' if best else 'bottom'}10_{measure}")(lambda spark, sf, find=find: find(engine_of(spark, sf), NATION, 10, measure).selectExpr(*_RANKED))
+
+
+_top_other("sequence", _ALL_SEQUENCE)
+_top_other("tfidf", _ALL_TEXT)
+
+
+@query(O.scores(_ALL_NATION) + ", each_one AS (" + _long().replace("SELECT y AS concept", "SELECT oy AS ontology, y AS concept") + " WHERE y <> 'nation:0') SELECT ontology, concept, measure, similarity, row_number() OVER (PARTITION BY measure ORDER BY similarity DESC, ontology, concept)::int AS rank FROM each_one QUALIFY rank <= 5")
+def w_top_several(spark, sf):
+    """The five most similar by each of several measures, in one pass."""
+    return engine_of(spark, sf).most_similar(NATION, 5, list(FIVE_MEASURES)).selectExpr("measure", *_RANKED)
+
+
+@query(_TABLE + "SELECT s.y AS concept, " + ", ".join(f"round({m}, 6) AS {m}" if m in ("sequence", "tfidf") else f"round(s.{m}, 6) AS {m}" for m in [*SIX, "edge"]) + " FROM scored s JOIN sv USING (y) JOIN tx USING (y)")
+def w_measure_table_seven(spark, sf):
+    """The edge measure beside the six."""
+    rows = engine_of(spark, sf).similarity_to(NATION, [*SIX, "edge"], TABLE_TARGETS, wide=True)
+    return rows.select("concept", *[r6(m).alias(m) for m in [*SIX, "edge"]])
+
+
+query(O.scores(_ALL_PART, proper=True) + "SELECT y AS concept, round(lin, 6) AS lin, round(resnik, 6) AS resnik FROM scored", "i_proper")(
+    lambda spark, sf: S.Engine(kb_of(spark, sf), proper_ancestor=True).similarity_to(PART, ["lin", "resnik"], subtree=("catalog", "catalog:thing"), wide=True).select("concept", r6("lin").alias("lin"), r6("resnik").alias("resnik"))
+)
+
+
+@query(
+    """WITH l AS (SELECT l_orderkey, l_linenumber, l_returnflag, l_linestatus, l_quantity, l_shipdate, l_partkey, 'part:' || l_partkey AS part FROM lineitem WHERE l_orderkey % 20 = 0),
+    f AS (SELECT DISTINCT l_orderkey AS o, unnest(['part=' || l_partkey, 'flag=' || l_returnflag, 'status=' || l_linestatus]) AS f FROM l), g AS (SELECT o, list_sort(list(f)) AS s FROM f GROUP BY o),
+    q AS (SELECT s AS t FROM g WHERE o = (SELECT min(o) FROM g))
+    SELECT o AS l_orderkey, round(len(list_intersect(s, t))::double / (len(s) + len(t) - len(list_intersect(s, t))), 6) AS similarity FROM g, q""",
+    prefix=False,
+)
+def w_individuals(spark, sf):
+    """Individuals as resources: orders by the values and links of their line items, one against all of a query set."""
+    line = table(spark, sf, "lineitem").where("l_orderkey % 20 = 0")
+    said = F.explode(F.array(F.concat(F.lit("part="), "l_partkey"), F.concat(F.lit("flag="), "l_returnflag"), F.concat(F.lit("status="), "l_linestatus")))
+    f = M.feature_sets(line.select("l_orderkey", said.alias("f")).distinct(), ["l_orderkey"], F.col("f"))
+    one = f.orderBy("l_orderkey").limit(1).select(F.col("features").alias("g"))
+    return f.crossJoin(F.broadcast(one)).select("l_orderkey", r6(vector.binary("extended_jaccard", F.col("features"), F.col("g"))).alias("similarity"))
+
+
 @query(_top("lin", True, "SELECT 'part:0' AS x, concept AS y FROM closure WHERE ancestor = 'type:ECONOMY'", "part:0"))
 def w_top_subtree(spark, sf):
     return engine_of(spark, sf).most_similar(PART, 10, "lin", subtree=("catalog", "type:ECONOMY")).selectExpr(*_RANKED)
@@ -645,9 +720,9 @@ def w_event_strings(spark, sf):
 _NATIONS = "SELECT a.concept AS x, b.concept AS y FROM concepts a JOIN concepts b ON a.kind = 'nation' AND b.kind = 'nation'"
 
 
-@query(O.scores("SELECT 'customer:' || o_custkey AS x, 'part:' || l_partkey AS y FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_orderkey < 100 GROUP BY ALL") + "SELECT x, y, round(conceptual, 6) AS conceptual, round(lin, 6) AS lin FROM scored")
+@query(O.scores("SELECT 'customer:' || o_custkey AS x, 'part:' || l_partkey AS y FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE o_orderkey % 20 = 0 GROUP BY ALL") + "SELECT x, y, round(conceptual, 6) AS conceptual, round(lin, 6) AS lin FROM scored")
 def f_pairs(spark, sf):
-    o, line = table(spark, sf, "orders").where("o_orderkey < 100"), table(spark, sf, "lineitem")
+    o, line = table(spark, sf, "orders").where("o_orderkey % 20 = 0"), table(spark, sf, "lineitem")
     pairs = o.join(line, o.o_orderkey == line.l_orderkey).select(F.lit("geo").alias("query_ontology"), key("customer", F.col("o_custkey")).alias("query_concept"), F.lit("catalog").alias("ontology"), key("part", F.col("l_partkey")).alias("concept")).distinct()
     rows = engine_of(spark, sf).similarity_pairs(pairs, ["conceptual", "lin"], wide=True)
     return rows.select(F.col("query_concept").alias("x"), F.col("concept").alias("y"), r6("conceptual").alias("conceptual"), r6("lin").alias("lin"))
@@ -682,13 +757,13 @@ _topk_query("climb", "conceptual", "f_topk_climb_conceptual")
 
 
 @query(
-    f"""WITH s AS ({PART_FEATURES}), t AS (SELECT p_partkey, unnest(f) AS term FROM s), d AS (SELECT a.p_partkey AS query, b.p_partkey, count(*)::double AS i FROM t a JOIN t b ON a.term = b.term AND a.p_partkey <> b.p_partkey WHERE a.p_partkey < 50 GROUP BY ALL),
+    f"""WITH s AS ({PART_FEATURES}), t AS (SELECT p_partkey, unnest(f) AS term FROM s), d AS (SELECT a.p_partkey AS query, b.p_partkey, count(*)::double AS i FROM t a JOIN t b ON a.term = b.term AND a.p_partkey <> b.p_partkey WHERE a.p_partkey % 20 = 0 GROUP BY ALL),
     v AS (SELECT query, p_partkey, i / (5 + 5 - i) AS s FROM d) SELECT query, p_partkey, round(s, 6) AS similarity, row_number() OVER (PARTITION BY query ORDER BY round(s, 6) DESC, p_partkey)::int AS rank FROM v QUALIFY rank <= 10""",
     prefix=False,
 )
 def f_topk_posting(spark, sf):
     rows = M.part_features(table(spark, sf, "part")).select("p_partkey", F.explode("features").alias("term"))
-    return topk.posting_top_k(rows, "p_partkey", 10, "extended_jaccard", rows.where("p_partkey < 50").select("p_partkey").distinct()).select("query", "p_partkey", r6("similarity").alias("similarity"), "rank")
+    return topk.posting_top_k(rows, "p_partkey", 10, "extended_jaccard", rows.where("p_partkey % 20 = 0").select("p_partkey").distinct()).select("query", "p_partkey", r6("similarity").alias("similarity"), "rank")
 
 
 @query(None)
@@ -741,7 +816,7 @@ def op_leaves(spark, sf):
     return kb_of(spark, sf).leaves().groupBy("ontology").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT ontology, 1::bigint AS n FROM (SELECT DISTINCT ontology FROM concepts)")
+@query("SELECT ontology, count(*) AS n FROM concepts c ANTI JOIN isa i ON i.ontology = c.ontology AND i.child = c.concept GROUP BY 1")
 def op_roots(spark, sf):
     return kb_of(spark, sf).roots().groupBy("ontology").agg(F.count(F.lit(1)).alias("n"))
 
@@ -777,7 +852,7 @@ def op_asof_event(spark, sf):
 
 @query(O.DOC_TERMS + "SELECT term, df FROM dfs WHERE df >= 50")
 def op_df_terms(spark, sf):
-    return X.term_counts(table(spark, sf, "documents").select("doc_id", "text"), ["doc_id"]).groupBy("term").agg(F.count(F.lit(1)).alias("df")).where("df >= 50")
+    return X.frequencies(doc_counts(spark, sf)).where("df >= 50")
 
 
 _GEO = "FROM customer JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey"
@@ -864,10 +939,22 @@ def op_count_distinct(spark, sf):
     return kb_of(spark, sf).isa().groupBy("ontology").agg(F.countDistinct("parent").alias("parents"))
 
 
-@query(None)
+@query("SELECT * FROM (VALUES ('distinct terms', true), ('heavy terms', true), ('median length', true), ('median by sketch', true)) v(sketch, within)", prefix=False)
 def op_sketches(spark, sf):
-    """Approximate distinct counts and quantiles of similarities."""
-    return nation_rows(spark, sf).agg(F.approx_count_distinct("y").alias("targets"), F.percentile_approx("s", 0.5).alias("median"), F.percentile_approx("s", 0.9).alias("p90"))
+    """Sketches against exact values: distinct terms within 5 %, the ten heaviest terms, quantiles of document lengths within a rank error of 2 %."""
+    counts = doc_counts(spark, sf)
+    df = X.frequencies(counts)
+    exact = counts.agg(F.countDistinct("term").alias("n"), F.approx_count_distinct("term", 0.02).alias("m"))
+    distinct = exact.select(F.lit("distinct terms").alias("sketch"), (F.abs(F.col("m") - F.col("n")) <= 0.05 * F.col("n")).alias("within"))
+    top = df.orderBy(F.desc("df"), "term").limit(10).agg(F.min("df").alias("least"))
+    heavy = counts.agg(F.expr("approx_top_k(term, 10, 10000)").alias("t")).select(F.explode("t.item").alias("term")).join(df, "term").crossJoin(F.broadcast(top))
+    heavy = heavy.agg(F.lit("heavy terms").alias("sketch"), ((F.count(F.lit(1)) == 10) & (F.min("df") >= 0.95 * F.min("least"))).alias("within"))
+    size = counts.groupBy("doc_id").agg(F.sum("tf").cast("double").alias("n"))
+    guess = size.agg(F.percentile_approx("n", 0.5, 1000).cast("double").alias("a"), F.expr("kll_sketch_get_quantile_double(kll_sketch_agg_double(n), 0.5)").alias("b"))
+    rank = lambda c: F.avg((F.col("n") <= F.col(c)).cast("double"))
+    at = size.crossJoin(F.broadcast(guess)).agg(*[F.struct((rank(c) - 0.5).alias("over"), (F.avg((F.col("n") < F.col(c)).cast("double")) - 0.5).alias("under")).alias(c) for c in ("a", "b")])
+    near = lambda c, name: at.select(F.lit(name).alias("sketch"), ((F.col(f"{c}.over") >= -0.02) & (F.col(f"{c}.under") <= 0.02)).alias("within"))
+    return distinct.union(heavy).union(near("a", "median length")).union(near("b", "median by sketch"))
 
 
 @query("SELECT concept, ancestor FROM closure WHERE ontology = 'geo' AND concept LIKE 'nation:%'")
@@ -907,16 +994,22 @@ def op_correlated(spark, sf):
     return spark.sql("SELECT n_name, (SELECT count(*) FROM customer_rows WHERE c_nationkey = n_nationkey) AS customers FROM nation_rows")
 
 
-@query("SELECT user_id, round(sum(value * (extract(hour FROM ts) + 1)) / sum(extract(hour FROM ts) + 1), 6) AS weighted FROM events GROUP BY user_id", prefix=False)
+@query(
+    """WITH e AS (SELECT user_id, value, extract(hour FROM ts) + 1 AS w FROM events), c AS (SELECT user_id, value, sum(w) OVER (PARTITION BY user_id ORDER BY value) AS upto, sum(w) OVER (PARTITION BY user_id) AS total FROM e)
+    SELECT user_id, min(value) AS median FROM c WHERE 2 * upto >= total GROUP BY user_id""",
+    prefix=False,
+)
 def op_udaf_weighted(spark, sf):
-    """A user aggregate as a grouped Arrow function (only where no built-in one serves)."""
+    """A user aggregate without a built-in form, the weighted median, as a grouped Arrow function; a user's events fit one worker."""
 
     @F.pandas_udf("double")
-    def weighted(v: pd.Series, w: pd.Series) -> float:
-        return float((v * w).sum() / w.sum())
+    def weighted_median(v: pd.Series, w: pd.Series) -> float:
+        order = v.argsort(kind="stable")
+        upto = w.iloc[order].cumsum()
+        return float(v.iloc[order][(2 * upto >= w.sum()).to_numpy()].iloc[0])
 
     e = table(spark, sf, "events").select("user_id", "value", (F.hour("ts") + 1).alias("w"))
-    return e.groupBy("user_id").agg(r6(weighted("value", "w")).alias("weighted"))
+    return e.groupBy("user_id").agg(weighted_median("value", "w").alias("median"))
 
 
 @query("SELECT concept, round(depth::double / (SELECT max(depth) FROM depth), 6) AS value FROM depth WHERE ontology = 'web'")
@@ -935,23 +1028,126 @@ def op_sample_pairs(spark, sf):
     return rows.sample(fraction=0.1, seed=5).groupBy("x").agg(F.count(F.lit(1)).alias("n"), F.avg("s").alias("mean"))
 
 
+_STRATA = {"ECONOMY": "1999", "LARGE": "4000", "PROMO": "8000"}
+
+
+@query(
+    "WITH h AS (SELECT p_partkey, p_type, substr(md5(p_partkey::varchar), 1, 4) AS h FROM part) SELECT p_partkey, p_type FROM h WHERE h < CASE p_type " + " ".join(f"WHEN '{t}' THEN '{h}'" for t, h in _STRATA.items()) + " ELSE '' END",
+    prefix=False,
+)
+def op_sample_stratified(spark, sf):
+    """A stratified sample by hash: a tenth, a quarter and a half of three types; the same rows on every run and engine."""
+    limit = F.lit("")
+    for t, h in _STRATA.items():
+        limit = F.when(F.col("p_type") == t, h).otherwise(limit)
+    p = table(spark, sf, "part").select("p_partkey", "p_type")
+    return p.where(F.substring(F.md5(F.col("p_partkey").cast("string")), 1, 4) < limit)
+
+
+@query(
+    "SELECT format, ontology, count(*) AS n FROM concepts, (VALUES ('parquet'), ('csv'), ('json')) v(format) WHERE ontology IN ('geo', 'web') GROUP BY ALL"
+)
+def op_sinks_round_trip(spark, sf):
+    """Similarities written in three formats, one folder per ontology, and counted as read back."""
+    from ..operators import sinks
+
+    rows, out = engine_of(spark, sf).similarity_to(NATION, "conceptual").where("ontology IN ('geo', 'web')"), None
+    for fmt in ("parquet", "csv", "json"):
+        path = f"{scratch(spark).rstrip('/')}/results-{fmt}-{uuid.uuid4().hex}"
+        sinks.write_results(rows, path, fmt)
+        back = spark.read.format(fmt).option("header", "true").load(path).groupBy("ontology").agg(F.count(F.lit(1)).alias("n")).select(F.lit(fmt).alias("format"), "ontology", "n")
+        out = back if out is None else out.union(back)
+    return out
+
+
+def _written_text(spark, rows: DataFrame, column, around: tuple[str, str] | None = None) -> str:
+    """A text fixture in the shared folder; ``around``: the first and the last line of a single file."""
+    path = f"{scratch(spark).rstrip('/')}/fixture-{uuid.uuid4().hex}"
+    lines = rows.select(F.lit(1).alias("at"), column.alias("value"))
+    if around:
+        lines = lines.union(spark.createDataFrame([(0, around[0]), (2, around[1])], lines.schema)).coalesce(1).sortWithinPartitions("at")
+    lines.select("value").write.text(path)
+    return path
+
+
+_RDF = ('<rdf:RDF xmlns:rdf="http://www.w3.org/1999/02/22-rdf-syntax-ns#" xmlns:rdfs="http://www.w3.org/2000/01/rdf-schema#" xmlns:owl="http://www.w3.org/2002/07/owl#">', "</rdf:RDF>")
+
+
+def _language_query(adapter: str, line, around: tuple[str, str] | None = None) -> None:
+    @query("SELECT child, parent FROM isa WHERE ontology = 'geo'", f"kb_read_{adapter}")
+    def run(spark, sf):
+        isa = kb_of(spark, sf).isa().where("ontology = 'geo'")
+        got = load_ontology(spark, adapter, _written_text(spark, isa, line(F.col("child"), F.col("parent")), around), ontology="copy")
+        return got.isa.select("child", "parent")
+
+
+for _tag, _adapter in (("owl:Class", "owl"), ("rdfs:Class", "rdfs")):
+    _language_query(_adapter, lambda c, p, t=_tag: F.format_string(f'<{t} rdf:ID="%s"><rdfs:label>%s</rdfs:label><rdfs:subClassOf rdf:resource="#%s"/></{t}>', c, c, p), _RDF)
+_language_query("frames", lambda c, p: F.format_string("(defconcept %s (?x %s)\n  :documentation \"one %s\")", F.translate(c, ":", "."), F.translate(p, ":", "."), c))
+ORACLES["kb_read_frames"] = O.PREFIX + "SELECT replace(child, ':', '.') AS child, replace(parent, ':', '.') AS parent FROM isa WHERE ontology = 'geo'"
+
+_SENSES = [
+    "  1 A licence line of the database, skipped by the reader",
+    "00001740 03 n 01 entity 0 002 ~ 00001930 n 0000 ~ 00002137 n 0000 | what exists",
+    "00001930 03 n 01 physical_entity 0 001 @ 00001740 n 0000 | what has a body",
+    "00002137 03 n 02 abstraction 0 abstract_entity 0 001 @ 00001740 n 0000 | a general concept",
+    "00015388 05 n 0a animal 0 animate_being 0 beast 0 brute 0 creature 0 fauna 0 a 0 b 0 c 0 d 0 001 @ 00001930 n 0000 | a living thing that moves",
+    "01503061 05 n 01 bird 0 001 @ 00015388 n 0000 | has feathers",
+    "02062744 05 n 01 whale 0 002 @ 00015388 n 0000 @ 01503061 n 0000 | two parents, for the test",
+    "05200169 07 n 01 hotness 0 002 @ 00002137 n 0000 ! 05015117 n 0101 | high temperature",
+    "05015117 07 n 01 coldness 0 002 @i 00002137 n 0000 ! 05200169 n 0101 | low temperature",
+]
+
+
+@query(
+    "SELECT * FROM (VALUES ('isa', 'abstraction, abstract entity', 'entity'), ('isa', 'animal, animate being, beast, brute, creature, fauna, a, b, c, d', 'physical entity'), ('isa', 'bird', 'animal, animate being, beast, brute, creature, fauna, a, b, c, d'), ('isa', 'coldness', 'abstraction, abstract entity'), ('isa', 'hotness', 'abstraction, abstract entity'), ('isa', 'physical entity', 'entity'), ('isa', 'whale', 'animal, animate being, beast, brute, creature, fauna, a, b, c, d'), ('isa', 'whale', 'bird'), ('antonym', 'coldness', 'hotness'), ('antonym', 'hotness', 'coldness')) v(relation, a, b)",
+    prefix=False,
+)
+def kb_read_lexical(spark, sf):
+    t = load_ontology(spark, "lexical", _written_text(spark, spark.createDataFrame([(x,) for x in _SENSES], "line string"), F.col("line")), ontology="senses")
+    name = t.concepts.select("concept", "label")
+    both = t.isa.select(F.lit("isa").alias("relation"), "child", "parent").union(t.concept_pairs.select("relation", "concept_a", "concept_b"))
+    return both.join(name.toDF("child", "a"), "child").join(name.toDF("parent", "b"), "parent").select("relation", "a", "b")
+
+
+@query(O.scores("SELECT 'nation:0' AS x, concept AS y FROM concepts WHERE ontology IN ('geo', 'corpus')") + "SELECT y AS concept, CASE WHEN oy = 'geo' THEN round(conceptual, 6) END AS conceptual, CASE WHEN oy = 'geo' THEN round(inverse_path, 6) END AS inverse_path FROM scored")
+def u_isolated(spark, sf):
+    """Ontologies without a common root: pairs across them have no value."""
+    e = S.Engine(kb_of(spark, sf, ("geo", "corpus"), "none"))
+    return e.similarity_to(NATION, ["conceptual", "inverse_path"], wide=True).select("concept", r6("conceptual").alias("conceptual"), r6("inverse_path").alias("inverse_path"))
+
+
 # ---- accuracy -----------------------------------------------------------------------------------------------------------------
 
 
 @query(
-    """WITH v AS (SELECT vec_id, label, embedding::double[] AS e, sqrt(list_dot_product(embedding::double[], embedding::double[])) AS n FROM embeddings), p AS (SELECT a.vec_id AS q, a.label = b.label AS ok, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.e, b.e) / a.n / b.n, 6) DESC, b.vec_id) AS r FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE a.vec_id < 50)
+    """WITH v AS (SELECT vec_id, label, embedding::double[] AS e, sqrt(list_dot_product(embedding::double[], embedding::double[])) AS n FROM embeddings), p AS (SELECT a.vec_id AS q, a.label = b.label AS ok, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.e, b.e) / a.n / b.n, 6) DESC, b.vec_id) AS r FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0)
     SELECT round(avg(ok::int), 6) AS agreement, count(*) AS n FROM p WHERE r <= 10""",
     prefix=False,
 )
 def acc_label_agreement(spark, sf):
-    """Share of same-label vectors among the ten nearest of 50 queries (base rate 1/10)."""
+    """Share of same-label vectors among the ten nearest of every twentieth vector (base rate 1/10)."""
     v = table(spark, sf, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("e")).withColumn("n", vector.l2_norm(F.col("e")))
-    q = v.where("vec_id < 50").select(F.col("vec_id").alias("q"), F.col("label").alias("l"), F.col("e").alias("g"), F.col("n").alias("m"))
-    s = v.join(F.broadcast(q), F.col("vec_id") != F.col("q")).select("q", (F.col("label") == F.col("l")).cast("int").alias("ok"), "vec_id", F.round(vector.dot(F.col("g"), F.col("e")) / F.col("m") / F.col("n"), 6).alias("s"))
+    q = v.where("vec_id % 20 = 0").select(F.col("vec_id").alias("q"), F.col("label").alias("l"), F.col("e").alias("g"), F.col("n").alias("m"))
+    s = v.join(small(q), F.col("vec_id") != F.col("q")).select("q", (F.col("label") == F.col("l")).cast("int").alias("ok"), "vec_id", F.round(vector.dot(F.col("g"), F.col("e")) / F.col("m") / F.col("n"), 6).alias("s"))
     r = s.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "vec_id"))).where("r <= 10")
     return r.agg(F.round(F.avg("ok"), 6).alias("agreement"), F.count(F.lit(1)).alias("n"))
 
 
+def holders(docs: DataFrame, bench: DataFrame, k: int = 5) -> DataFrame:
+    """(item_id, doc_id) of the documents that contain a passage: seeds of ``k`` whole words inside the passage find candidates by an equi join, which are
+    then verified. Passages too short for a seed meet all documents, if they are few."""
+    gap = r"\s+"
+    grams = lambda c, first, less: F.transform(F.sequence(F.lit(first), F.size(c) - less), lambda i: F.xxhash64(F.concat_ws(" ", F.slice(c, i, k))))
+    b = bench.where("text is not null").select("item_id", F.col("text").alias("passage"), F.split("text", gap).alias("w"))
+    seeds = b.where(F.size("w") >= k + 2).select("item_id", F.xxhash64(F.concat_ws(" ", F.slice("w", 2, k))).alias("h"))
+    words = docs.select("doc_id", F.split("text", gap).alias("w")).where(F.size("w") >= k)
+    found = words.select("doc_id", F.explode(grams(F.col("w"), 1, k - 1)).alias("h")).join(small(seeds), "h").select("item_id", "doc_id").distinct()
+    long = found.join(docs.select("doc_id", "text"), "doc_id").join(small(b.select("item_id", "passage")), "item_id").where(F.col("text").contains(F.col("passage"))).select("item_id", "doc_id")
+    short = b.where(F.size("w") < k + 2).select("item_id", "passage")
+    return long if short.isEmpty() else long.union(docs.join(small(short), F.col("text").contains(F.col("passage"))).select("item_id", "doc_id"))
+
+
 _MRR_SRC = "SELECT 'd' || doc_id AS id, text FROM documents UNION ALL SELECT 'b' || item_id, text FROM benchmark"
 
 
@@ -973,7 +1169,7 @@ def acc_benchmark_mrr(spark, sf):
     dots = w.where("id LIKE 'd%'").join(q, "term").groupBy("q", F.col("id").alias("d")).agg(F.sum(F.col("weight") * F.col("wq")).alias("s"))
     s = dots.join(n.select(F.col("id").alias("d"), F.col("xx").alias("a")), "d").join(n.select(F.col("id").alias("q"), F.col("xx").alias("b")), "q").withColumn("s", F.round(F.col("s") / (F.sqrt("a") * F.sqrt("b")), 6))
     rk = s.withColumn("r", F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "d"))).where("r <= 100").select("q", "d", "r")
-    truth = docs.join(F.broadcast(bench.select("item_id", F.col("text").alias("passage"))), F.col("text").contains(F.col("passage"))).select(F.concat(F.lit("b"), F.col("item_id").cast("string")).alias("q"), F.concat(F.lit("d"), F.col("doc_id").cast("string")).alias("d"))
+    truth = holders(docs, bench).select(F.concat(F.lit("b"), F.col("item_id").cast("string")).alias("q"), F.concat(F.lit("d"), F.col("doc_id").cast("string")).alias("d"))
     hit = truth.join(rk, ["q", "d"], "left").groupBy("q").agg(F.min("r").alias("r"))
     return hit.agg(F.round(F.avg(F.coalesce(1.0 / F.col("r"), F.lit(0.0))), 6).alias("mrr"), F.count(F.lit(1)).alias("n"))
 
@@ -1007,3 +1203,26 @@ def stream_daily_counts(spark, sf):
 )
 def stream_session_strings(spark, sf):
     return stream.run_available(stream.sessions(stream.event_stream(spark, sf))).select("user_id", "n", "string")
+
+
+@query("SELECT w::varchar AS start, 'key:' || event_type || '/' || json_extract_string(props, '$.k') AS concept, count(*) AS n FROM events, LATERAL (SELECT unnest([time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 18 HOUR, time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 12 HOUR, time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR, time_bucket(INTERVAL 6 HOUR, ts)]) AS w) GROUP BY ALL", prefix=False)
+def stream_sliding_counts(spark, sf):
+    """Windows of a day that begin every six hours."""
+    got = stream.run_available(stream.instance_counts(stream.event_stream(spark, sf), "1 day", "6 hours"))
+    return got.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "concept", "n")
+
+
+@query("SELECT date_trunc('day', ts)::varchar AS day, 'key:' || event_type || '/' || json_extract_string(props, '$.k') AS concept, count(*) AS n FROM events GROUP BY ALL", prefix=False)
+def stream_upsert_counts(spark, sf):
+    """Update mode into a table whose newest rows count."""
+    target = f"{scratch(spark).rstrip('/')}/upsert-{uuid.uuid4().hex}"
+    stream.upsert(stream.instance_counts(stream.event_stream(spark, sf)), target).start().awaitTermination()
+    return stream.latest(spark, target, ["start", "concept"]).select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("day"), "concept", "n")
+
+
+@query(", c AS (SELECT date_trunc('day', ts)::varchar AS day, 'key:' || event_type || '/' || k AS concept, count(*) AS n FROM evs GROUP BY ALL) SELECT day, ancestor, sum(n)::bigint AS n FROM c JOIN closure USING (concept) GROUP BY ALL")
+def stream_ancestor_counts(spark, sf):
+    """Counts of a stream joined with the static closure, summed per ancestor and day."""
+    counts = stream.instance_counts(stream.event_stream(spark, sf))
+    got = stream.run_available(stream.with_ancestors(counts, kb_of(spark, sf).closure()))
+    return got.groupBy(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("day"), "ancestor").agg(F.sum("n").alias("n"))

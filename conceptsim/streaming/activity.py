@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators.scratch import scratch
+from ..operators.scratch import scratch, small
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -46,32 +46,54 @@ def sessions(stream: DataFrame, gap: str = "30 minutes", delay: str | None = "1
 
 def with_ancestors(counts: DataFrame, closure: DataFrame) -> DataFrame:
     """Stream-static join: every count is also counted for the ancestors of its concept."""
-    return counts.join(F.broadcast(closure.where("ontology = 'behaviour'").select("concept", "ancestor")), "concept")
+    return counts.join(small(closure.where("ontology = 'behaviour'").select("concept", "ancestor")), "concept")
 
 
-def run_available(result: DataFrame, mode: str = "complete") -> DataFrame:
-    """Process what is there and return the sink's rows (memory sink: for results that fit the driver)."""
+def run_available(result: DataFrame, mode: str = "complete", keys: list[str] | None = None, report: dict | None = None) -> DataFrame:
+    """Process what is there into a Parquet table of the shared folder and return its rows; nothing passes the driver.
+
+    ``complete``: the rows of the last batch; ``append``: those of all batches; ``update``: the newest row of each of ``keys``. ``report`` receives
+    the number of rows that came too late for the watermark.
+    """
     spark = result.sparkSession
-    name = f"sink_{uuid.uuid4().hex}"
-    q = result.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{scratch(spark).rstrip('/')}/{name}").trigger(availableNow=True).start()
+    target = f"{scratch(spark).rstrip('/')}/sink-{uuid.uuid4().hex}"
+    done: list[int] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{target}/batch={number}")
+        done.append(number)
+
+    q = result.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", f"{target}-state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    if report is not None:
+        report["late"] = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+    if not done:
+        return spark.createDataFrame([], result.schema)
+    if mode == "complete":
+        return spark.read.schema(result.schema).parquet(f"{target}/batch={done[-1]}")
+    rows = spark.read.schema(result.schema.add("batch", "long")).parquet(target)
+    return rows.drop("batch") if mode == "append" else _newest(rows, keys or [])
+
+
+def _newest(rows: DataFrame, keys: list[str]) -> DataFrame:
+    if not keys:
+        raise ValueError("update mode needs the keys whose newest row counts")
+    rest = [c for c in rows.columns if c not in keys and c != "batch"]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("r")).select(*keys, "r.*")
 
 
-def upsert(stream: DataFrame, target: str, keys: list[str]):
-    """foreachBatch sink in update mode: the newest count per key replaces the older one in a Parquet table with one folder per batch."""
+def upsert(stream: DataFrame, target: str):
+    """foreachBatch sink in update mode: a Parquet table with one folder per batch, so that a repeated batch replaces itself."""
 
     def write(batch: DataFrame, number: int) -> None:
-        batch.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{target}/batch={number:012d}")
+        batch.write.mode("overwrite").parquet(f"{target}/batch={number}")
 
     return stream.writeStream.foreachBatch(write).outputMode("update").option("checkpointLocation", f"{target}-state").trigger(availableNow=True)
 
 
 def latest(spark: SparkSession, target: str, keys: list[str]) -> DataFrame:
-    """The current rows of an ``upsert`` table."""
-    rows = spark.read.option("recursiveFileLookup", "true").parquet(target)
-    rest = [c for c in rows.columns if c not in keys and c != "batch"]
-    return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("r")).select(*keys, "r.*")
+    """The current rows of an ``upsert`` table: the newest of each key."""
+    return _newest(spark.read.parquet(target), keys)
 
 
 def user_strings(stream: DataFrame, longest: int = 200) -> DataFrame:

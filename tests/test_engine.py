@@ -86,7 +86,7 @@ def test_sequence_join_and_lsh(spark):
     got = {(r.a, r.b): round(r.similarity, 6) for r in topk.sequence_join(df, "k", 0.8).collect()}
     assert got == {(0, 1): round(5 / 6, 6), (0, 3): round(5 / 6, 6), (1, 3): round(5 / 6, 6)}
     sets = spark.createDataFrame([(i, [f"w{j}" for j in range(i // 2 * 10, i // 2 * 10 + 20)]) for i in range(12)], "k int, f array<string>")
-    near = topk.lsh_top_k(sets, "k", "f", 1, 0.9, tables=16).collect()
+    near = topk.lsh_top_k(sets, "k", "f", 1, 0.9).collect()
     assert len(near) >= 10 and all(r.similarity == 1 and r["query"] // 2 == r.k // 2 for r in near)
 
 
@@ -152,7 +152,7 @@ def test_streaming_equals_batch(spark, sf):
     assert sum(n for _, _, n in full) == events.count()
     closed = {tuple(r) for r in stream.run_available(stream.instance_counts(stream.once(stream.event_stream(spark, sf)), delay=None), "append").collect()}
     assert closed and closed <= full
-    users = stream.run_available(stream.user_strings(stream.event_stream(spark, sf)), "update").collect()
+    users = stream.run_available(stream.user_strings(stream.event_stream(spark, sf)), "update", ["user_id"]).collect()
     batch = {r.user_id: "".join(r.seq) for r in W.event_seqs(spark, sf).collect()}
     assert {r.user_id: r.string for r in users} == batch
 
