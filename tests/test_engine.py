@@ -1,5 +1,8 @@
 """Golden values, services, strategies against brute force, adapters, validation, streaming."""
 
+import os
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -183,3 +186,56 @@ def test_sinks(spark, engine, tmp_path):
         assert back.where("ontology = 'geo'").count() == rows.where("ontology = 'geo'").count()
     with pytest.raises(ValueError):
         sinks.write_results(rows, str(tmp_path / "x"), "xls")
+
+
+def test_lsh_recall_against_all_pairs(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    sets = {r.doc_id: frozenset(r.text.lower().split()) for r in docs.where("text is not null").collect()}
+    rng = random.Random(3)
+    for i in list(sets)[:60]:  # versions of a text at many similarities
+        w = sorted(sets[i])
+        sets[10_000 + i] = frozenset(w[: len(w) - rng.randrange(0, max(1, len(w) // 2))])
+    df = spark.createDataFrame([(k, list(v)) for k, v in sets.items()], "k long, f array<string>")
+    want = {(a, b) for a in sets for b in sets if a != b and sets[a] and sets[b] and len(sets[a] & sets[b]) >= 0.6 * len(sets[a] | sets[b])}
+    got = {(r["query"], r.k) for r in topk.lsh_top_k(df, "k", "f", 1000, 0.6).collect()}
+    assert len(want) > 60 and got <= want and len(got) >= 0.95 * len(want)
+
+
+def test_language_readers(spark, tmp_path):
+    (tmp_path / "f.plm").write_text('(defmodule "X")\n(defconcept Person (?p Agent) :documentation "a \\"human\\" being")\n;; (defrelation r)\n(defconcept\n  Student (?x Person)\n  :=> (and (age ?x ?y)))\n(defconcept Tutor ((?x Student) (?x Employee)))\n(defconcept Alone)\n')
+    t = load_ontology(spark, "frames", str(tmp_path / "f.plm"), ontology="f")
+    assert {(r.child, r.parent) for r in t.isa.collect()} == {("Person", "Agent"), ("Student", "Person"), ("Tutor", "Student"), ("Tutor", "Employee")}
+    assert {r.concept: r.documentation for r in t.concepts.collect()} == {"Person": 'a \\"human\\" being', "Student": None, "Tutor": None, "Alone": None, "Agent": None, "Employee": None}
+    (tmp_path / "data.noun").write_text("\n".join(W._SENSES) + "\n")
+    lex = load_ontology(spark, "lexical", str(tmp_path / "data.noun"), ontology="w")
+    kb = Kb(spark, [lex])
+    assert {r.concept for r in kb.antonyms("w", "05200169").collect()} == {"05015117"}
+    e = Engine(kb)
+    assert e.similarity_value(("w", "01503061"), ("w", "02062744"), "inverse_path") == pytest.approx(0.5)
+    assert kb.concepts().where("concept = '00015388'").first().label.startswith("animal, animate being")
+
+
+def test_late_rows_are_counted_and_updates_replace(spark, tmp_path):
+    base = "2024-01-0"
+    for i, rows in enumerate([[(1, f"{base}5 10:00:00"), (2, f"{base}5 11:00:00")], [(3, f"{base}5 12:00:00"), (4, f"{base}8 00:00:00")], [(5, f"{base}1 00:00:00"), (6, f"{base}8 01:00:00")]]):
+        df = spark.createDataFrame([(n, t, 7, "view", 1.0, '{"k": 3}') for n, t in rows], "event_id long, ts string, user_id long, event_type string, value double, props string")
+        df.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(str(tmp_path / "events.parquet"))
+        os.utime(next(p for p in sorted((tmp_path / "events.parquet").glob("*.parquet"), key=os.path.getmtime)[-1:]), (1_700_000_000 + i, 1_700_000_000 + i))
+    report = {}
+    got = stream.run_available(stream.instance_counts(stream.event_stream(spark, str(tmp_path), 1)), "update", ["start", "concept"], report)
+    assert report["late"] == 1 and {(str(r.start)[:10], r.n) for r in got.collect()} == {("2024-01-05", 3), ("2024-01-08", 2)}
+
+
+def test_many_symbols_fall_back_to_the_fold(spark, monkeypatch):
+    from conceptsim.functions import sequence
+
+    df = spark.createDataFrame([(list("kitten"), list("sitting")), ([], list("ab")), (list("abc"), list("abc"))], "x array<string>, y array<string>")
+    plain = [r[0] for r in df.select(sequence.seq_edit(F.col("x"), F.col("y"))).collect()]
+    monkeypatch.setattr(sequence, "LAST_POINT", sequence.FIRST_POINT)
+    assert [r[0] for r in df.select(sequence.seq_edit(F.col("x"), F.col("y"))).collect()] == plain == [3.0, 2.0, 0.0]
+
+
+def test_passages_are_found_by_seeds(spark):
+    docs = spark.createDataFrame([(0, "a b c d e f g h i"), (1, "xa b c d e f g hx"), (2, "a  b c d e f g h"), (3, "zz short one zz"), (4, None)], "doc_id long, text string")
+    bench = spark.createDataFrame([(0, "a b c d e f g h"), (1, "short one"), (2, None)], "item_id long, text string")
+    assert sorted(map(tuple, W.holders(docs, bench).collect())) == [(0, 0), (0, 1), (1, 3)]
