@@ -7,8 +7,9 @@ Gray code of its quantised log ratio), so a step is one 32-bit integer.
 Alignment: recordings of equal fingerprints are one class from the start. Pairs of integers ``GAP`` steps apart are seeds. Each seed names its
 smallest recording as hub; the votes of the others per time offset to the hub are the offset histograms (a Spark aggregate), whose best bin places a
 recording in the hub's group. Within a group all pairs are compared by the share of differing bits over their overlap, and a spanning
-forest of the links (bit error <= ``MAX_ERROR``) leaves it; components are the classes. Rows stay linear in the number of seeds; groups over
-``GROUP_BYTES`` are dealt as pairs of blocks.
+forest of the links (bit error <= ``MAX_ERROR``) leaves it; components are the classes. Rows stay linear in the number of seeds. A group over
+``GROUP_BYTES`` is cut into blocks that each meet the hub; only recordings which that leaves outside the group's largest component meet the rest, in
+pairs of blocks.
 
 Cases: null or too short audio has no steps and is alone; rows that repeat an id are one recording; null ids are left out of
 groups and get themselves (null) as class; an empty table gives an empty result; other columns are ignored.
@@ -25,6 +26,7 @@ from pyspark.sql import functions as F
 
 from .common import mix, written
 from .graph import components
+from .groups import across, apart, hub_first, sized
 
 RATE = 8000
 FRAME = 2048
@@ -33,6 +35,10 @@ GAP = 6
 MAX_ERROR = 0.2
 MIN_OVERLAP = 16
 GROUP_BYTES = 1 << 20
+#: Cells of the matrix in which a block's recordings are laid out; where lengths differ so much that it would be larger, pairs are compared one by one.
+GRID_CELLS = 1 << 22
+#: Frames whose spectra are made at once (about 25 kB each).
+FRAMES = 1024
 WIDTH = 8  # time steps that a filter spans
 # Fixed values: (kind, first pitch class, height) of each filter. Kinds: 0 mean, 1 upper against lower half, 2 earlier
 # against later half, 3 diagonal quarters, 4 middle third against the outer ones in pitch, 5 the same in time.
@@ -58,9 +64,11 @@ def chroma(samples: np.ndarray) -> np.ndarray:
     """Normalised pitch-class energies, frames x 12."""
     if len(samples) < FRAME:
         return np.zeros((0, 12), np.float32)
-    view = np.lib.stride_tricks.sliding_window_view(samples.astype(np.float32), FRAME)[::HOP]
-    power = np.abs(np.fft.rfft(view * _WINDOW, axis=1)[:, _USE]).astype(np.float32) ** 2
-    c = power @ _FOLD12
+    view = np.lib.stride_tricks.sliding_window_view(samples, FRAME)[::HOP]
+    c = np.empty((len(view), 12), np.float32)
+    for at in range(0, len(view), FRAMES):  # a long recording's spectra are never held at once
+        power = np.abs(np.fft.rfft(view[at : at + FRAMES] * _WINDOW, axis=1)[:, _USE]).astype(np.float32) ** 2
+        c[at : at + FRAMES] = power @ _FOLD12
     norm = np.linalg.norm(c, axis=1, keepdims=True)
     return np.divide(c, norm, out=np.zeros_like(c), where=norm > 1e-3)
 
@@ -153,9 +161,11 @@ def group_links(ids: list[int], shift: list[int], prints: list[np.ndarray], max_
     n = len(ids)
     low = min(-s for s in shift)
     width = max(len(p) - s for p, s in zip(prints, shift, strict=True)) - low
-    grid, used = np.zeros((n, width), np.uint32), np.zeros((n, width), bool)
-    for i, (p, s) in enumerate(zip(prints, shift, strict=True)):
-        grid[i, -s - low : len(p) - s - low], used[i, -s - low : len(p) - s - low] = p, True
+    dense = n * width <= GRID_CELLS
+    if dense:
+        grid, used = np.zeros((n, width), np.uint32), np.zeros((n, width), bool)
+        for i, (p, s) in enumerate(zip(prints, shift, strict=True)):
+            grid[i, -s - low : len(p) - s - low], used[i, -s - low : len(p) - s - low] = p, True
     root = list(range(n))
 
     def find(x: int) -> int:
@@ -165,9 +175,13 @@ def group_links(ids: list[int], shift: list[int], prints: list[np.ndarray], max_
 
     out = []
     for i in range(n - 1):
-        both = used[i] & used[i + 1 :]
-        wrong = (np.bitwise_count(grid[i] ^ grid[i + 1 :]) * both).sum(1, dtype=np.int64)
-        overlap = both.sum(1)
+        if dense:
+            both = used[i] & used[i + 1 :]
+            wrong = (np.bitwise_count(grid[i] ^ grid[i + 1 :]) * both).sum(1, dtype=np.int64)
+            overlap = both.sum(1)
+        else:
+            share, overlap = np.asarray([bit_error(prints[i], prints[j], shift[j] - shift[i]) for j in range(i + 1, n)]).T
+            wrong = np.round(share * 32 * overlap)
         for j in (np.flatnonzero((overlap >= min_overlap) & (wrong <= max_error * 32 * overlap)) + i + 1).tolist():
             if side is not None and side[i] == side[j]:
                 continue
@@ -204,6 +218,12 @@ def _verify(max_error: float, min_overlap: int):
     return run
 
 
+def _links(dealt: DataFrame, rep: DataFrame, max_error: float, min_overlap: int) -> DataFrame:
+    """(u, v): links among the members (hub, rep, delta, own) that meet in a block (i = j) or in a pair of blocks."""
+    groups = dealt.select("hub", "rep", "delta", "own", "i", "j").join(rep.select("rep", "print"), "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
+    return groups.mapInArrow(_verify(max_error, min_overlap), "u long, v long")
+
+
 def recording_classes(df: DataFrame, id_col: str, media_col: str, decode: Callable = pcm, max_error: float = MAX_ERROR, min_overlap: int = MIN_OVERLAP) -> DataFrame:
     """id, class_id (smallest id of the class), class_size, n_steps, fingerprint (hash): one row per row."""
     prints = written(fingerprints(df, id_col, media_col, decode), "prints")
@@ -214,12 +234,14 @@ def recording_classes(df: DataFrame, id_col: str, media_col: str, decode: Callab
     hubs = seeds.groupBy("seed").agg(F.min(F.struct("rep", "t")).alias("h"), F.max("rep").alias("last")).where("h.rep < last").select("seed", F.col("h.rep").alias("hub"), F.col("h.t").alias("t0"))
     votes = seeds.join(hubs, "seed").groupBy("hub", "rep", (F.col("t") - F.col("t0")).alias("delta")).agg(F.count(F.lit(1)).alias("votes"))
     member = votes.groupBy("hub", "rep").agg(F.max_by("delta", F.struct("votes", F.negative(F.abs("delta")), "delta")).alias("delta"))
-    member = written(member.join(rep.select("rep", "print"), "rep"), "audio-member")
-    size = member.groupBy("hub").agg(F.sum(F.size("print")).alias("all")).where("all > 0").select("hub", F.ceil(F.col("all") * 4 / GROUP_BYTES).cast("int").alias("blocks"))
-    dealt = member.join(size, "hub").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("hub", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "rep", "own", "delta", "print")
-    links = dealt.repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep").mapInArrow(_verify(max_error, min_overlap), "u long, v long")
-    roots = components(links)
+    member = sized(written(member.join(rep.select("rep", (4 * F.size("print")).alias("bytes")), "rep"), "audio-member"), GROUP_BYTES)
+    roots = components(_links(hub_first(member), rep, max_error, min_overlap))
+    # groups of several blocks: what is not yet tied to the group's largest component meets the rest
+    wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").withColumn("root", F.coalesce("root", "rep"))
+    part = written(apart(wide, GROUP_BYTES), "audio-apart")
+    if not part.isEmpty():
+        more = _links(across(wide, part), rep, max_error, min_overlap)
+        roots = components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
     known = real.join(rep.select("f1", "f2", "rep"), ["f1", "f2"]).join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")
     code = F.concat(F.lpad(F.hex("f1"), 16, "0"), F.lpad(F.hex("f2"), 16, "0")).alias("fingerprint")
     rows = known.select("id", F.coalesce("root", "rep").alias("class_id"), F.size("print").alias("n_steps"), code)

@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 
 from .common import Words, ascii_lower, mix, packed, rolling, slices, texts_of, unpacked, written
 from .graph import components
+from .groups import across, apart, hub_first, sized
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -255,29 +256,10 @@ def _key() -> Column:
 
 def _links(dealt: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     """(u, v): true links among the members (hub, rep, own) that meet in a block (i = j) or in a pair of blocks."""
-    groups = dealt.join(sets.drop("bytes"), "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
+    groups = dealt.select("hub", "rep", "own", "i", "j").join(sets.drop("bytes"), "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
     return groups.mapInArrow(_verify(threshold), "u long, v long")
 
 
-def _blocks(size: Column) -> Column:
-    return F.ceil(size / GROUP_BYTES).cast("int")
-
-
-def _apart(members: DataFrame) -> DataFrame:
-    """hub, main (the root most of its bytes have), apart, tied (blocks outside and inside it) of groups (hub, root, bytes) with several roots."""
-    by_root = members.groupBy("hub", "root").agg(F.sum("bytes").alias("s"))
-    by_hub = by_root.groupBy("hub").agg(F.max_by("root", F.struct("s", "root")).alias("main"), F.max("s").alias("s"), F.sum("s").alias("all")).where("s < all")
-    return by_hub.select("hub", "main", _blocks(F.col("all") - F.col("s")).alias("apart"), _blocks(F.col("s")).alias("tied"))
-
-
-def _across(members: DataFrame, part: DataFrame) -> DataFrame:
-    """Members outside the main component of their group meet each other and all the rest, in pairs of blocks."""
-    loose, spread = F.col("root") != F.col("main"), F.xxhash64("rep")
-    own = F.when(loose, F.pmod(spread, "apart")).otherwise(F.col("apart") + F.pmod(spread, "tied")).cast("int")
-    other = F.sequence(F.lit(0), F.col("apart") - 1 + F.when(loose, F.col("tied")).otherwise(F.lit(0)))
-    return members.join(part, "hub").select("hub", "rep", own.alias("own"), F.explode(other).alias("other")).select("hub", "rep", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
-
-
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = True) -> DataFrame:
     """key, rep (smallest key of equal word sequences), class_id (smallest key of the class) of every key of ``docs``.
 
@@ -294,23 +276,20 @@ def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BAN
     some = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
     sets = written(some.mapInArrow(_sets(weighted), "rep long, shingles array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
     member = member.join(sets.groupBy("rep").agg(F.sum("bytes").alias("bytes")), "rep")
-    member = member.join(member.groupBy("hub").agg(_blocks(F.sum("bytes")).alias("blocks")), "hub")
-    # every block with the hub: about a row per member
-    own = F.when(F.col("rep") == F.col("hub"), F.sequence(F.lit(0), F.col("blocks") - 1)).otherwise(F.array(F.pmod(F.xxhash64("rep"), "blocks").cast("int")))
-    first = member.select("hub", "rep", F.explode(own).alias("own")).select("*", F.col("own").alias("i"), F.col("own").alias("j"))
-    roots = components(_links(first, sets, threshold))
+    member = sized(member, GROUP_BYTES)
+    roots = components(_links(hub_first(member), sets, threshold))
     # groups of several blocks: what is not yet tied to the group's largest component meets what it may be like
     wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").select("hub", "rep", "bytes", F.coalesce("root", "rep").alias("root"))
-    part = written(_apart(wide), "apart")
+    part = written(apart(wide, GROUP_BYTES), "apart")
     if not part.isEmpty():
-        dealt = _across(wide, part.where(f"apart <= {DIRECT}"))
+        dealt = across(wide, part.where(f"apart <= {DIRECT}"))
         many = part.where(f"apart > {DIRECT}").select("hub")
         if not many.isEmpty():
             mixed = wide.join(many, "hub", "left_semi")
             finer = written(texts.join(mixed.select(F.col("rep").alias("key")).distinct(), "key", "left_semi").mapInArrow(_finer(weighted), "rep long, bands array<long>"), "finer")
             fine = mixed.join(finer, "rep").select("hub", "rep", "bytes", "root", F.explode("bands").alias("band"))
             fine = fine.select(F.xxhash64("hub", "band").alias("hub"), "rep", "bytes", "root").distinct()
-            dealt = dealt.unionByName(_across(fine, _apart(fine)))
+            dealt = dealt.unionByName(across(fine, apart(fine, GROUP_BYTES)))
         more = _links(dealt, sets, threshold)
         roots = components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
     known = sketch.where(~empty).join(rep.select("words", "rep"), "words").select("key", "rep").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")

@@ -739,6 +739,30 @@ def test_audio_classes_against_all_pairs(spark):
     assert chroma.recording_classes(df.limit(0), "id", "audio").count() == 0
 
 
+def test_audio_blocks_meet_the_hub_first(spark, monkeypatch):
+    """Small blocks give the classes of one block, and recordings alike are dealt about once each."""
+    rng = np.random.default_rng(4)
+    base = [tune(s) for s in (1, 2)]
+    joined = np.concatenate([base[0][: 60 * chroma.HOP], base[1][: 60 * chroma.HOP]])  # shares seeds with both
+    media = [(b + rng.normal(0, 60, len(b))).astype("<i2") for b in base for _ in range(25)] + [joined, tune(3), np.concatenate([tune(8, 40), base[0][: 30 * chroma.HOP]])]
+    df = spark.createDataFrame([(i, m.tobytes()) for i, m in enumerate(media)], "id long, audio binary")
+    got, rows = [], []
+    links = chroma._links
+    monkeypatch.setattr(chroma, "_links", lambda dealt, *a: (rows.append(dealt.groupBy("hub").count().agg(F.max("count")).first()[0]), links(dealt, *a))[1])
+    for unit, cells in ((1 << 20, 1 << 22), (1200, 1 << 22), (1200, 0)):
+        monkeypatch.setattr(chroma, "GROUP_BYTES", unit)
+        monkeypatch.setattr(chroma, "GRID_CELLS", cells)  # not passed on to workers that already run; group_links is compared below
+        got.append(sorted((r.id, r.class_id) for r in chroma.recording_classes(df, "id", "audio").collect()))
+    assert got[0] == got[1] == got[2] and len({c for _, c in got[0]}) < 8
+    assert max(rows) < 6 * len(media)
+    prints, shift = [chroma.fingerprint(m) for m in media[:6] + media[-3:]], [0, 0, 3, 0, 0, 0, 1, 0, 5]
+    dense = chroma.group_links(list(range(9)), shift, prints, 0.3, 16)
+    monkeypatch.setattr(chroma, "GRID_CELLS", 1 << 22)
+    assert dense and chroma.group_links(list(range(9)), shift, prints, 0.3, 16) == dense
+    monkeypatch.setattr(chroma, "FRAMES", 7)
+    assert all(np.bitwise_count(chroma.fingerprint(m) ^ p).sum() <= 2 for m, p in zip(media, prints[:6], strict=False))
+
+
 # ---- pipeline -----------------------------------------------------------------------------------------------------------------------------
 
 
