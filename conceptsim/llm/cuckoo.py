@@ -5,8 +5,8 @@ indexes. A filter answers "certainly absent" or "maybe present"; a maybe is veri
 digest's bucket. Filters insert and delete; an overflow doubles the filter and refills it from the stored keys.
 
 Spark plan: (1) ``mapInArrow`` runs one index per input partition over (digest, doc_id) only, so a group of copies shrinks to one
-row per partition before any shuffle; (2) those rows are dealt by digest and merged by one index per partition; (3) the classes
-are joined back to (digest, doc_id). No text is shuffled. Step 3 is an ordinary equi join, whose hot keys AQE splits.
+row per partition before any shuffle; (2) those rows are dealt and sorted by digest and merged by indexes of at most ``LIVE_KEYS`` live digests; (3) the
+classes are joined back to (digest, doc_id). No text is shuffled. Step 3 is an ordinary equi join, whose hot keys AQE splits.
 
 Cases: null text counts as empty; null doc_id is smaller than any id; rows that repeat a doc_id and text are one document each,
 and exactly one of them has ``kept`` (or stays: the one of the smallest row hash); an empty table gives an empty result; other columns are
@@ -26,7 +26,7 @@ from .common import ascii_lower, packed, packed_hash, unpacked
 
 SLOTS = 4
 KICKS = 200
-#: Live keys of one partition's first-level index; a fuller one is handed on and begun anew (the second level merges).
+#: Live keys of one index; a fuller one is handed on and begun anew (first level: the second merges; second level: between two digests).
 LIVE_KEYS = 200_000
 
 
@@ -160,10 +160,15 @@ def _local(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _merge(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    index = CuckooIndex()
+    """Rows come sorted by digest, so a full index holds finished classes only once the digest changes: it is handed on and begun anew."""
+    index, last = CuckooIndex(), None
     for b in batches:
         for row in zip(*(b.column(n).to_pylist() for n in _ARROW.names), strict=True):
+            if row[0] != last and index.live >= LIVE_KEYS:
+                yield from _emit(index)
+                index = CuckooIndex()
             absorb(index, *row)
+            last = row[0]
     yield from _emit(index)
 
 
@@ -175,7 +180,7 @@ def digests(docs: DataFrame) -> DataFrame:
 def classes(docs: DataFrame) -> DataFrame:
     """digest, top (the doc_id that stays), size, n_top (rows that have that doc_id) of every distinct normalised text."""
     parts = digests(docs).mapInArrow(_local, _PART)
-    return parts.repartition("digest").mapInArrow(_merge, _PART)
+    return parts.repartition("digest").sortWithinPartitions("digest").mapInArrow(_merge, _PART)
 
 
 def exact_duplicates(docs: DataFrame) -> DataFrame:

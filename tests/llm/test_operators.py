@@ -57,6 +57,23 @@ def low(t):
 # ---- exact dedup ---------------------------------------------------------------------------------------------------
 
 
+def test_cuckoo_second_level_hands_on_full_indexes(monkeypatch):
+    """Classes are whole although an index never holds more than a few digests."""
+    rng = random.Random(3)
+    rows = sorted((hashlib.sha256(bytes([rng.randrange(40)])).digest(), rng.randrange(500), rng.randrange(1, 4), 1) for _ in range(300))
+    monkeypatch.setattr(cuckoo, "LIVE_KEYS", 3)
+    cols = [list(c) for c in zip(*rows, strict=True)]
+    parts = [cuckoo.pa.RecordBatch.from_arrays([cuckoo.pa.array(c[a : a + 7], f.type) for c, f in zip(cols, cuckoo._ARROW, strict=True)], schema=cuckoo._ARROW) for a in range(0, 300, 7)]
+    got = list(cuckoo._merge(iter(parts)))
+    assert max(b.num_rows for b in got) <= 3
+    want = {}
+    for key, top, size, n in rows:
+        old = want.get(key, (-1, 0, 0))
+        want[key] = (max(top, old[0]), size + old[1], n + old[2] if top == old[0] else n if top > old[0] else old[2])
+    flat = [tuple(r.values()) for b in got for r in b.to_pylist()]
+    assert len(flat) == len(want) and {r[0]: r[1:] for r in flat} == want
+
+
 def test_cuckoo_index_inserts_deletes_and_grows():
     index, live = cuckoo.CuckooIndex(2), {}
     rng = random.Random(1)
