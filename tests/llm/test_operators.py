@@ -398,6 +398,27 @@ def test_schedule_against_plain_edf(spark):
     assert sorted((r["__mix"].slot, r["__mix"].source, r["__mix"].block) for r in got) == want
 
 
+@pytest.mark.parametrize("lookup", [1 << 16, 4])
+def test_mixing_more_sources_than_slots_of_a_period(spark, monkeypatch, lookup):
+    """Two large sources and 1,500 of one block per period, of many sizes: every slot is used, in its window, with a deviation under one block."""
+    monkeypatch.setattr(mixing, "LOOKUP", lookup)
+    rng = random.Random(6)
+    counts = {f"s{i}": rng.choice([1, 1, 1, 2, 3, 5, 30]) for i in range(1500)} | {"big": 900, "large": 260}
+    rows = [(i, s) for i, s in enumerate(s for s, n in counts.items() for _ in range(n))]
+    weights = {"big": 30.0, "large": 10.0}
+    got = [r["__mix"] for r in mixing.mix(spark.createDataFrame(rows, "doc_id long, source string"), weights, block=1, period=40).collect()]
+    slots = sorted((x.slot, x.source, x.block, x.release, x.deadline) for x in got)
+    assert [x[0] for x in slots] == list(range(len(rows))) and all(x[3] <= x[0] < x[4] for x in slots)
+    assert len({(x[1], x[2]) for x in slots}) == len(rows)
+    quota = {s: {"big": 30, "large": 10}.get(s, 1) for s in counts}
+    first = sum(min(quota[s], n) for s, n in counts.items())
+    seen = collections.Counter()
+    for at, name, *_ in slots[:first]:
+        seen[name] += 1
+        assert all(abs(seen[s] - (at + 1) * quota[s] / first) < 1 for s in ("big", "large", "s0", "s1"))
+    assert all(seen[s] == min(quota[s], n) for s, n in counts.items())
+
+
 # ---- language, toxicity ----------------------------------------------------------------------------------------------------------
 
 
