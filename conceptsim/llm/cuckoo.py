@@ -18,7 +18,7 @@ from __future__ import annotations
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -172,9 +172,14 @@ def _merge(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield from _emit(index)
 
 
+def _digest() -> Column:
+    """Known not to be null, so that a join on it puts no filter before it that would compute it a second time."""
+    return F.coalesce(F.unhex(F.sha2(ascii_lower(F.col("text")), 256)), F.lit(b""))
+
+
 def digests(docs: DataFrame) -> DataFrame:
     """(digest, doc_id) of every row."""
-    return docs.select(F.unhex(F.sha2(ascii_lower(F.col("text")), 256)).alias("digest"), F.col("doc_id").cast("long").alias("doc_id"))
+    return docs.select(_digest().alias("digest"), F.col("doc_id").cast("long").alias("doc_id"))
 
 
 def classes(docs: DataFrame) -> DataFrame:
@@ -186,7 +191,8 @@ def classes(docs: DataFrame) -> DataFrame:
 def exact_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256: one row per row of ``docs``."""
     rows = digests(docs).join(classes(docs), "digest")
-    same = F.col("doc_id").eqNullSafe(F.col("top"))
+    # no join key, unlike a null-safe equality: both branches are dealt by digest alone and share that exchange
+    same = F.coalesce(F.col("doc_id") == F.col("top"), F.col("doc_id").isNull() & F.col("top").isNull())
     once = rows.where(~(same & (F.col("n_top") > 1))).withColumn("kept", same)
     # rows that repeat the largest doc_id of their text: one of them stays
     again = rows.where(same & (F.col("n_top") > 1)).withColumn("kept", F.row_number().over(Window.partitionBy("digest").orderBy("doc_id")) == 1)
@@ -195,7 +201,7 @@ def exact_duplicates(docs: DataFrame) -> DataFrame:
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns whatever their names."""
-    rows = packed(docs, digest=F.unhex(F.sha2(ascii_lower(F.col("text")), 256)), doc=F.col("doc_id").cast("long"))
+    rows = packed(docs, digest=_digest(), doc=F.col("doc_id").cast("long"))
     rows = rows.join(classes(docs).select("digest", "top", "n_top"), "digest").where(F.col("doc").eqNullSafe(F.col("top")))
     w = Window.partitionBy("digest").orderBy(packed_hash(docs))  # taken after the join, so that both branches share its exchanges
     again = rows.where("n_top > 1").withColumn("nth", F.row_number().over(w)).where("nth = 1").drop("nth")
