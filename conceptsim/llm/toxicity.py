@@ -9,8 +9,8 @@ words, exclamation and question marks, punctuation, signs, digits, obfuscated wo
 Scoring is one ``mapInArrow`` pass in which all words of a slice are hashed and looked up at once.
 
 Cases: null text counts as empty and is scored like any text; without labels of both kinds every score is the share of
-toxic labels (0 without labels); repeated labels of a doc_id count as their largest; rows with null doc_id are scored, never learned
-from; an empty table gives an empty result; all columns may be carried along (``drop_toxic``).
+toxic labels (0 without labels); repeated labels of a doc_id count as their largest; of rows that repeat a doc_id one text is learned
+from (smallest hash); rows with null doc_id are scored, never learned from; an empty table gives an empty result; all columns may be carried along (``drop_toxic``).
 """
 
 from __future__ import annotations
@@ -254,8 +254,9 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAIN) -> Mode
     ok = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.max("toxic") > 0).cast("int").alias("toxic"))
     ok = ok.where(F.crc32(F.col("doc_id").cast("string")) % 4 != 2).orderBy(F.xxhash64("doc_id", F.lit(11)), "doc_id").limit(max_rows)
     fold = F.pmod(F.xxhash64("doc_id", F.lit(13)), F.lit(5)).cast("int").alias("fold")
-    # at most max_rows pairs of numbers are broadcast; the sample is stored, so that every step below sees the same rows
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(ok), "doc_id").select("text", "toxic", fold)
+    # at most max_rows pairs of numbers are broadcast; one text of each doc_id is stored, so that the sample is bounded and every step below sees the same rows
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(ok), "doc_id")
+    rows = rows.groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text", "toxic")).alias("r")).select("r.text", "r.toxic", fold)
     rows = written(rows, "labelled")
     n, bad = rows.agg(F.count(F.lit(1)), F.coalesce(F.sum("toxic"), F.lit(0))).first()
     model = Model(prior=bad / n if n else 0.0)

@@ -464,6 +464,14 @@ def test_toxicity_is_the_same_for_any_partitioning(spark, sf):
     assert len({m.score(texts).tobytes() for m in models}) == 1
 
 
+def test_toxicity_sample_is_bounded_when_ids_repeat(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
+    hot = docs.where("doc_id = 1").select("doc_id", F.explode(F.sequence(F.lit(1), F.lit(3000))).alias("n"), "text")
+    many = docs.select("doc_id", "text").unionByName(hot.select("doc_id", "text"))
+    a, b = toxicity.train(docs, labels), toxicity.train(many, labels)
+    assert a.prior == b.prior and a.score([b"you idiot", b"plain words"]).tolist() == b.score([b"you idiot", b"plain words"]).tolist()
+
+
 def test_toxicity_features_by_hand():
     """The dense features of one text at a time, in plain Python."""
     entries = {"scum": 2.0, "idiot": 1.5, "worthless": 3.0}
