@@ -275,11 +275,13 @@ def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BAN
     member = written(flat.join(hubs, "band").select("hub", "rep").distinct(), "member")
     some = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
     sets = written(some.mapInArrow(_sets(weighted), "rep long, shingles array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
-    member = member.join(sets.groupBy("rep").agg(F.sum("bytes").alias("bytes")), "rep")
-    member = sized(member, GROUP_BYTES)
+    # members with their sizes are stored: what follows reads them several times, and no join by text is run again for it
+    member = written(member.join(sets.groupBy("rep").agg(F.sum("bytes").alias("bytes")), "rep"), "weighed")
+    member = written(sized(member, GROUP_BYTES), "sized")
     roots = components(_links(hub_first(member), sets, threshold))
     # groups of several blocks: what is not yet tied to the group's largest component meets what it may be like
     wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").select("hub", "rep", "bytes", F.coalesce("root", "rep").alias("root"))
+    wide = written(wide, "wide")
     part = written(apart(wide, GROUP_BYTES), "apart")
     if not part.isEmpty():
         dealt = across(wide, part.where(f"apart <= {DIRECT}"))

@@ -259,6 +259,18 @@ def test_alike_copies_are_not_dealt_in_pairs_of_blocks(spark, monkeypatch):
     assert dealt[0][0] <= dealt[0][1] * (200 + 20)
 
 
+def test_members_are_joined_with_their_sizes_once(spark, monkeypatch):
+    base, seen = words(random.Random(4), 300, 10_000), []
+    copies = [(i, " ".join([*base[:i], f"c{i}", *base[i + 1 :]])) for i in range(60)] + [(60, " ".join([*base[:60], *words(random.Random(5), 60, 10_000), *base[120:]]))]
+    monkeypatch.setattr(dartminhash, "GROUP_BYTES", 24_000)
+    for name in ("hub_first", "apart", "across"):
+        real = getattr(dartminhash, name)
+        monkeypatch.setattr(dartminhash, name, lambda members, *a, f=real, n=name: (seen.append((n, members._jdf.queryExecution().optimizedPlan().toString())), f(members, *a))[1])
+    got = {r.doc_id: r.class_id for r in dartminhash.near_duplicates(spark.createDataFrame(copies, "doc_id long, text string")).collect()}
+    assert got == near_classes_of([i for i, _ in copies], [t for _, t in copies])
+    assert {n for n, _ in seen} >= {"hub_first", "apart"} and not [n for n, plan in seen if "Join" in plan]
+
+
 def test_components(spark):
     rng = random.Random(2)
     pairs = [(i, i + 1) for i in range(60) if i % 20 != 19] + [(rng.randrange(100, 160), rng.randrange(100, 160)) for _ in range(45)] + [(7, 7)]
