@@ -239,3 +239,20 @@ def test_passages_are_found_by_seeds(spark):
     docs = spark.createDataFrame([(0, "a b c d e f g h i"), (1, "xa b c d e f g hx"), (2, "a  b c d e f g h"), (3, "zz short one zz"), (4, None)], "doc_id long, text string")
     bench = spark.createDataFrame([(0, "a b c d e f g h"), (1, "short one"), (2, None)], "item_id long, text string")
     assert sorted(map(tuple, W.holders(docs, bench).collect())) == [(0, 0), (0, 1), (1, 3)]
+
+
+def test_set_top_k_joins_classes_of_equal_sets(spark):
+    rng = random.Random(6)
+    kinds = [tuple(sorted(rng.sample("abcdefgh", rng.randrange(1, 5)))) for _ in range(9)]
+    sets = {i: kinds[i % 9] for i in range(120)} | {120: ()}
+    df = spark.createDataFrame([(i, list(f)) for i, f in sets.items()], "k long, f array<string>").repartition(3)
+    seen = topk.set_top_k(df, "k", "f", 4, "extended_jaccard", df.where("k % 20 = 0"))
+    got = sorted((r["query"], r["rank"], r.k, round(r.similarity, 6)) for r in seen.collect())
+    want = []
+    for q in range(0, 120, 20):
+        like = {i: len(set(f) & set(sets[q])) / len(set(f) | set(sets[q])) for i, f in sets.items() if i != q}
+        want += [(q, n, i, round(like[i], 6)) for n, i in enumerate(sorted((i for i in like if like[i] > 0), key=lambda i: (-round(like[i], 6), i))[:4], 1)]
+    assert got == sorted(want)
+    copies = df.select((F.col("k") + 1000).alias("k"), "f").union(df)
+    rows = lambda d: topk.set_top_k(d, "k", "f", 4, "extended_jaccard", d.where("k % 20 = 0")).count()
+    assert rows(copies) == 2 * rows(df)
