@@ -256,3 +256,25 @@ def test_set_top_k_joins_classes_of_equal_sets(spark):
     copies = df.select((F.col("k") + 1000).alias("k"), "f").union(df)
     rows = lambda d: topk.set_top_k(d, "k", "f", 4, "extended_jaccard", d.where("k % 20 = 0")).count()
     assert rows(copies) == 2 * rows(df)
+
+
+def test_sequence_links_against_all_pairs(spark, monkeypatch):
+    def edit(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row[0] = row[0], i
+            for j, y in enumerate(b, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+        return row[-1]
+
+    rng = random.Random(2)
+    texts = ["".join(rng.choices("abc", k=rng.choice([1, 2, 5, 30, 63, 64, 65, 130]))) for _ in range(40)]
+    texts += ["".join(c for c in t if rng.random() < 0.8) for t in texts[:20]] + texts[:10] + ["", ""]
+    x = [topk.np.array([ord(c) - 97 for c in t], dtype=int) for t in texts]
+    assert topk.edit_distances(x, x[::-1]).tolist() == [[edit(a, b) for b in texts[::-1]] for a in texts]
+    df = spark.createDataFrame([(i, list(t)) for i, t in enumerate(texts)], "k long, seq array<string>")
+    monkeypatch.setattr(topk, "BLOCK", 7)
+    for t in (0.3, 0.6, 1.0):
+        like = lambda a, b, t=t: 1 - edit(a, b) / max(len(a), len(b), 1) >= t - 1e-12
+        want = [(i, texts.index(a), texts.count(a), sum(like(a, b) for b in texts) - 1) for i, a in enumerate(texts)]
+        assert sorted(map(tuple, topk.sequence_links(df, "k", t).collect())) == want
