@@ -278,3 +278,13 @@ def test_sequence_links_against_all_pairs(spark, monkeypatch):
         like = lambda a, b, t=t: 1 - edit(a, b) / max(len(a), len(b), 1) >= t - 1e-12
         want = [(i, texts.index(a), texts.count(a), sum(like(a, b) for b in texts) - 1) for i, a in enumerate(texts)]
         assert sorted(map(tuple, topk.sequence_links(df, "k", t).collect())) == want
+
+
+#: Queries whose result must come from rows of given tables (at least one input file of the final plan), as their SQL says.
+FROM_TABLES = ("f_measures",)
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_results_are_read_from_tables(spark, sf, name):
+    assert W.QUERIES[name](spark, sf).inputFiles()
+    test_against_the_other_engine(spark, sf, name)
