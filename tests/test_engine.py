@@ -281,7 +281,7 @@ def test_sequence_links_against_all_pairs(spark, monkeypatch):
 
 
 #: Queries whose result must come from rows of given tables (at least one input file of the final plan), as their SQL says.
-FROM_TABLES = ("f_measures", "h_max_depth", "kb_antonyms", "kb_attributes", "kb_methods", "kb_ontologies", "kb_read_lexical", "kb_relationships")
+FROM_TABLES = ("f_measures", "h_max_depth", "kb_antonyms", "kb_attributes", "kb_methods", "kb_ontologies", "kb_read_lexical", "kb_relationships", "m_binary_toy")
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
