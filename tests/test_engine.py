@@ -288,3 +288,28 @@ FROM_TABLES = ("f_measures", "h_max_depth", "kb_antonyms", "kb_attributes", "kb_
 def test_results_are_read_from_tables(spark, sf, name):
     assert W.QUERIES[name](spark, sf).inputFiles()
     test_against_the_other_engine(spark, sf, name)
+
+
+def test_ranking_by_text_counts_where_the_texts_lie(spark, sf, monkeypatch):
+    from conceptsim.functions.stem import porter_stem, stem_word
+    from conceptsim.operators import text as X
+
+    vocabulary = spark.read.parquet(f"{sf}/documents.parquet").select(F.explode(F.array_distinct(X.tokens(F.col("text")))).alias("word")).distinct()
+    vocabulary = vocabulary.union(spark.createDataFrame([(w,) for w in "agreed feed hopping filing relational conditional vileli adoption controll rate cease skies plastered triplicate aed ties sky".split()], "word string"))
+    assert [r for r in vocabulary.select("word", porter_stem("word").alias("stem")).collect() if stem_word(r.word) != r.stem] == []
+    texts = [("d1", "hot water and cold water"), ("d2", "cold stones, old stones"), ("d2", "water"), ("d3", ""), ("d4", None), (None, "cold"), ("d5", "hot hot sand")]
+    docs = spark.createDataFrame(texts, "id string, text string")
+    asks = spark.createDataFrame([("b1", "cold waters"), ("b2", "nothing known"), (None, "sand")], "id string, text string")
+    src = docs.union(asks)
+    of, norm = {}, {}
+    for r in X.tfidf(X.term_counts(src, ["id"]), ["id"], src.count()).where("weight <> 0 AND id IS NOT NULL").collect():
+        of.setdefault(r.id, {})[r.term] = r.weight
+        norm[r.id] = norm.get(r.id, 0) + r.weight**2
+    want = []
+    for q in ("b1", "b2"):
+        both = [(-round(sum(v * of[d].get(t, 0) for t, v in of[q].items()) / (norm[q] * norm[d]) ** 0.5, 6), d) for d in of if d[0] == "d" and set(of[d]) & set(of[q])]
+        want += [(q, d, n) for n, (_, d) in enumerate(sorted(both)[:2], 1)]
+    for terms in (X.MAX_TERMS, 0):
+        monkeypatch.setattr(X, "MAX_TERMS", terms)
+        assert sorted(map(tuple, X.ranked_by_text(docs, asks, 2).collect())) == sorted(want) and len(want) == 2
+    assert "Exchange" not in X.counts_by_text(docs.where("id = 'd1'"))._jdf.queryExecution().executedPlan().toString()
