@@ -313,3 +313,18 @@ def test_ranking_by_text_counts_where_the_texts_lie(spark, sf, monkeypatch):
         monkeypatch.setattr(X, "MAX_TERMS", terms)
         assert sorted(map(tuple, X.ranked_by_text(docs, asks, 2).collect())) == sorted(want) and len(want) == 2
     assert "Exchange" not in X.counts_by_text(docs.where("id = 'd1'"))._jdf.queryExecution().executedPlan().toString()
+
+
+def test_lsh_queries_and_copies(spark):
+    rng = random.Random(9)
+    base = [rng.sample(range(5000), 60) for _ in range(30)]
+    sets = {i: frozenset(base[i % 30]) if i < 90 else frozenset(base[i % 30][: rng.randrange(45, 60)]) for i in range(150)}
+    df = spark.createDataFrame([(i, [f"w{x}" for x in s]) for i, s in sets.items()], "k long, f array<string>").repartition(3)
+    got = {}
+    for r in topk.lsh_top_k(df, "k", "f", 4, 0.6, queries=df.where("k % 20 = 0")).collect():
+        got.setdefault(r["query"], {})[r["rank"]] = (r.k, round(r.similarity, 6))
+    for q in range(0, 150, 20):
+        like = {i: round(len(s & sets[q]) / len(s | sets[q]), 6) for i, s in sets.items() if i != q}
+        best = sorted((i for i in like if like[i] >= 0.6), key=lambda i: (-like[i], i))[:4]
+        assert got[q] == {n: (i, like[i]) for n, i in enumerate(best, 1)}
+    assert set(got) == set(range(0, 150, 20))
