@@ -328,3 +328,9 @@ def test_lsh_queries_and_copies(spark):
         best = sorted((i for i in like if like[i] >= 0.6), key=lambda i: (-like[i], i))[:4]
         assert got[q] == {n: (i, like[i]) for n, i in enumerate(best, 1)}
     assert set(got) == set(range(0, 150, 20))
+
+
+def test_lexical_lines_are_made_from_all_parts(spark, sf):
+    rows = W.QUERIES["kb_read_lexical"](spark, sf).collect()
+    parts = spark.read.parquet(f"{sf}/part.parquet").count()
+    assert sum(r.relation == "isa" and r.a.startswith("part ") for r in rows) == parts and ("antonym", "hot", "cold") in {(r.relation, r.a.split()[0], r.b.split()[0]) for r in rows}
