@@ -47,6 +47,15 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: A side is broadcast by hint only if it has at most so many rows; beyond it Catalyst chooses.
+BROADCAST_ROWS = 500_000
+
+
+def small(df: DataFrame, counted: DataFrame) -> DataFrame:
+    """``df`` with a broadcast hint if a bounded count of the rows it is made of (it stops one beyond the limit) shows that it is small."""
+    return F.broadcast(df) if counted.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+
+
 def quoted(name: str) -> Column:
     """The column of exactly this name, whatever characters it has."""
     return F.col("`" + name.replace("`", "``") + "`")

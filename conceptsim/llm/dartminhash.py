@@ -10,6 +10,7 @@ Bands of r coordinates are joined. To stay linear, each bucket names its smalles
 members of its buckets, so every candidate pair meets in some group. Inside a group all similarities are computed exactly from the
 shingles (a matrix product over shared shingles; a shingle that occurs c times is c elements there, which makes the count of common elements the
 weighted intersection) and only stars of true links leave it. A group over ``GROUP_BYTES`` is cut into blocks, and each block meets the hub.
+Members travel as texts, which take a third of the room of their shingles' hashes, and are shingled where they meet.
 
 Members that this leaves outside such a group's largest component must still meet the others. If they fill at most ``DIRECT`` blocks, each of these
 meets every block of the group, a bounded number of rows per member. If they are more, the members of the group get finer bands (more
@@ -32,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Words, ascii_lower, mix, packed, rolling, slices, texts_of, unpacked, written
+from .common import Words, ascii_lower, mix, packed, rolling, slices, small, texts_of, unpacked, written
 from .graph import components
 from .groups import across, apart, hub_first, sized
 
@@ -142,7 +143,11 @@ class Shingled:
             return self.value, self.n
         e = np.repeat(self.value, self.count)
         nth = np.arange(len(e)) - np.repeat(np.cumsum(self.count) - self.count, self.count)
-        return np.where(nth == 0, e, mix(e ^ mix(nth.astype(np.uint64)))), np.bincount(self.doc, self.count, len(self.n)).astype(np.int64)
+        return np.where(nth == 0, e, mix(e ^ mix(nth.astype(np.uint64)))), self.sizes(weighted)
+
+    def sizes(self, weighted: bool) -> np.ndarray:
+        """The number of elements per text."""
+        return np.bincount(self.doc, self.count, len(self.n)).astype(np.int64) if weighted else self.n
 
 
 def _lists(flat: np.ndarray, sizes: np.ndarray) -> pa.Array:
@@ -158,16 +163,8 @@ def _sketch(bands: int, rows: int, weighted: bool):
                 some = s.n > 0
                 band = s.bands(bands, rows, weighted)[some].reshape(-1)
                 words = [hashlib.blake2b(b" ".join(t.lower().split()), digest_size=16).digest() for t in texts]
-                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(words, pa.binary()), pa.array(s.n), _lists(band, np.where(some, bands, 0))], names=["key", "words", "n", "bands"])
-
-    return run
-
-
-def _sets(weighted: bool):
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch, "text"):
-                yield pa.RecordBatch.from_arrays([part.column("key"), _lists(*Shingled(texts_of(part, "text")).elements(weighted))], names=["rep", "shingles"])
+                size = 8 * s.sizes(weighted) + MEMBER_BYTES
+                yield pa.RecordBatch.from_arrays([part.column("key"), pa.array(words, pa.binary()), pa.array(s.n), pa.array(size), _lists(band, np.where(some, bands, 0))], names=["key", "words", "n", "bytes", "bands"])
 
     return run
 
@@ -177,7 +174,7 @@ def _finer(weighted: bool):
         for batch in batches:
             for part in slices(batch, "text"):
                 band = Shingled(texts_of(part, "text")).bands(FINE_BANDS, FINE_ROWS, weighted)
-                yield pa.RecordBatch.from_arrays([part.column("key"), _lists(band.reshape(-1), np.full(part.num_rows, FINE_BANDS))], names=["rep", "bands"])
+                yield pa.RecordBatch.from_arrays([part.column("rep"), _lists(band.reshape(-1), np.full(part.num_rows, FINE_BANDS))], names=["rep", "bands"])
 
     return run
 
@@ -220,7 +217,7 @@ def links_of(members: list[int], sets: list[np.ndarray], threshold: float, side:
     return [(m, low[x]) for x, m in zip(label.tolist(), members, strict=True) if m != low[x]]
 
 
-def _verify(threshold: float):
+def _verify(threshold: float, weighted: bool):
     """Rows come sorted by (hub, i, j); a group may continue in the next batch."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,13 +232,15 @@ def _verify(threshold: float):
 
         for batch in batches:
             found: list[tuple[int, int]] = []
-            cols = [batch.column(n).to_pylist() for n in ("hub", "i", "j", "rep", "own")]
-            sets = batch.column("shingles")
-            for x, (hub, i, j, rep, own) in enumerate(zip(*cols, strict=True)):
-                if (hub, i, j) != open_key:
-                    found += close()
-                    open_key, rows = (hub, i, j), []
-                rows.append((rep, own, sets[x].values.to_numpy()))
+            for part in slices(batch, "text"):
+                cols = [part.column(n).to_pylist() for n in ("hub", "i", "j", "rep", "own")]
+                flat, sizes = Shingled(texts_of(part, "text")).elements(weighted)
+                for hub, i, j, rep, own, to, size in zip(*cols, np.cumsum(sizes).tolist(), sizes.tolist(), strict=True):
+                    if (hub, i, j) != open_key:
+                        found += close()
+                        open_key, rows = (hub, i, j), []
+                    if size:  # a row without words may repeat a member's doc_id
+                        rows.append((rep, own, flat[to - size : to].copy()))
             if found:
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*found, strict=True)], names=["u", "v"])
         if found := close():
@@ -254,10 +253,10 @@ def _key() -> Column:
     return F.coalesce(F.col("doc_id").cast("long"), -1 - F.xxhash64(ascii_lower(F.col("text"))).bitwiseAND(F.lit((1 << 62) - 1)))
 
 
-def _links(dealt: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
-    """(u, v): true links among the members (hub, rep, own) that meet in a block (i = j) or in a pair of blocks."""
-    groups = dealt.select("hub", "rep", "own", "i", "j").join(sets.drop("bytes"), "rep").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
-    return groups.mapInArrow(_verify(threshold), "u long, v long")
+def _links(dealt: DataFrame, threshold: float, weighted: bool) -> DataFrame:
+    """(u, v): true links among the members (hub, rep, text, own) that meet in a block (i = j) or in a pair of blocks."""
+    groups = dealt.select("hub", "rep", "text", "own", "i", "j").repartition("hub", "i", "j").sortWithinPartitions("hub", "i", "j", "rep")
+    return groups.mapInArrow(_verify(threshold, weighted), "u long, v long")
 
 
 def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = True) -> DataFrame:
@@ -266,33 +265,35 @@ def near_classes(docs: DataFrame, threshold: float = THRESHOLD, bands: int = BAN
     ``weighted``: a shingle weighs as much as it occurs; else every distinct shingle weighs one.
     """
     texts = docs.select(_key().alias("key"), "text")
-    sketch = written(texts.mapInArrow(_sketch(bands, rows, weighted), "key long, words binary, n long, bands array<long>"), "sketch")
+    sketch = written(texts.mapInArrow(_sketch(bands, rows, weighted), "key long, words binary, n long, bytes long, bands array<long>"), "sketch")
     empty = F.col("n") == 0
     rep = sketch.where(~empty).groupBy("words").agg(F.min("key").alias("rep"), F.min_by("bands", "key").alias("bands"))
     rep = written(rep, "rep")
     flat = rep.select("rep", F.explode("bands").alias("band"))
     hubs = flat.groupBy("band").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).where("hub < last").select("band", "hub")
     member = written(flat.join(hubs, "band").select("hub", "rep").distinct(), "member")
-    some = texts.join(member.select(F.col("rep").alias("key")).distinct(), "key", "left_semi")
-    sets = written(some.mapInArrow(_sets(weighted), "rep long, shingles array<long>").withColumn("bytes", 8 * F.size("shingles") + MEMBER_BYTES), "sets")
     # members with their sizes are stored: what follows reads them several times, and no join by text is run again for it
-    member = written(member.join(sets.groupBy("rep").agg(F.sum("bytes").alias("bytes")), "rep"), "weighed")
+    member = written(member.join(sketch.where(~empty).groupBy(F.col("key").alias("rep")).agg(F.sum("bytes").alias("bytes")), "rep"), "weighed")
     member = written(sized(member, GROUP_BYTES), "sized")
-    roots = components(_links(hub_first(member), sets, threshold))
+    # each member's text is stored once with the groups it goes to, so that it is moved to them without another join
+    groups = member.groupBy(F.col("rep").alias("key")).agg(F.collect_list(F.struct("hub", "blocks")).alias("groups"))
+    held = written(texts.join(small(groups, member), "key").select(F.col("key").alias("rep"), "text", "groups"), "held")
+    roots = components(_links(hub_first(held.select("rep", "text", F.inline("groups"))), threshold, weighted))
     # groups of several blocks: what is not yet tied to the group's largest component meets what it may be like
     wide = member.where("blocks > 1").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left").select("hub", "rep", "bytes", F.coalesce("root", "rep").alias("root"))
     wide = written(wide, "wide")
     part = written(apart(wide, GROUP_BYTES), "apart")
     if not part.isEmpty():
+        held = held.where(F.exists("groups", lambda g: g.blocks > 1)).select("rep", "text")
         dealt = across(wide, part.where(f"apart <= {DIRECT}"))
         many = part.where(f"apart > {DIRECT}").select("hub")
         if not many.isEmpty():
             mixed = wide.join(many, "hub", "left_semi")
-            finer = written(texts.join(mixed.select(F.col("rep").alias("key")).distinct(), "key", "left_semi").mapInArrow(_finer(weighted), "rep long, bands array<long>"), "finer")
+            finer = written(held.join(mixed.select("rep").distinct(), "rep", "left_semi").mapInArrow(_finer(weighted), "rep long, bands array<long>"), "finer")
             fine = mixed.join(finer, "rep").select("hub", "rep", "bytes", "root", F.explode("bands").alias("band"))
             fine = fine.select(F.xxhash64("hub", "band").alias("hub"), "rep", "bytes", "root").distinct()
             dealt = dealt.unionByName(across(fine, apart(fine, GROUP_BYTES)))
-        more = _links(dealt, sets, threshold)
+        more = _links(dealt.join(held, "rep"), threshold, weighted)
         roots = components(roots.select(F.col("node").alias("u"), F.col("root").alias("v")).unionByName(more))
     known = sketch.where(~empty).join(rep.select("words", "rep"), "words").select("key", "rep").join(roots.select(F.col("node").alias("rep"), "root"), "rep", "left")
     out = known.select("key", "rep", F.coalesce("root", "rep").alias("class_id"))

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from conceptsim.llm import chroma, cuckoo, dartminhash, graph, langid, mixing, pieces, sitetext, substring, toxicity, wavelet
+from conceptsim.llm import chroma, common, cuckoo, dartminhash, graph, langid, mixing, pieces, sitetext, substring, toxicity, wavelet
 from conceptsim.llm.common import written
 from conceptsim.llm.queries import tokenizer_path
 
@@ -271,6 +271,40 @@ def test_members_are_joined_with_their_sizes_once(spark, monkeypatch):
     assert {n for n, _ in seen} >= {"hub_first", "apart"} and not [n for n, plan in seen if "Join" in plan]
 
 
+def _shuffled(spark):
+    """Bytes that the session's tasks have written for shuffles so far."""
+    sc = spark.sparkContext._jsc.sc()
+    sc.listenerBus().waitUntilEmpty(30_000)
+    return sc.statusStore().executorList(False).apply(0).totalShuffleWrite()
+
+
+@pytest.mark.parametrize("limit", [500_000, 0])  # the members' groups are broadcast, or joined by a shuffle of the texts
+def test_members_move_as_texts_and_once(spark, monkeypatch, limit):
+    rng, texts = random.Random(6), []
+    for i in range(300):
+        w = words(rng, 600, 100_000)
+        texts += [" ".join(w), " ".join([*w[:300], f"new{i}", *w[301:]])]
+    docs = written(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3), "docs")
+    monkeypatch.setattr(common, "BROADCAST_ROWS", limit)
+    kept, before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold"), _shuffled(spark)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        got = {r.doc_id: r.class_id for r in dartminhash.near_duplicates(docs).collect()}
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", kept)
+    assert got == {i: i - i % 2 for i in range(600)}
+    assert _shuffled(spark) - before < (1.1 if limit else 1.6) * sum(map(len, texts))  # shingles' hashes, joined and dealt, took 2.9
+
+
+def test_empty_texts_that_repeat_members_ids_link_nothing(spark):
+    base = words(random.Random(12), 300, 10_000)
+    less = [f"n{i}" if i % 75 < 8 else w for i, w in enumerate(base)]  # enough in common to meet, not to be near copies
+    a, b = shingles(" ".join(base)), shingles(" ".join(less))
+    assert 0.65 < len(a & b) / len(a | b) < 0.79
+    df = spark.createDataFrame([(1, " ".join(base)), (1, ""), (2, " ".join(less)), (2, None)], "doc_id long, text string")
+    assert sorted((r.doc_id, r.class_id) for r in dartminhash.near_duplicates(df).collect()) == [(1, 1), (1, 1), (2, 2), (2, 2)]
+
+
 def test_components(spark):
     rng = random.Random(2)
     pairs = [(i, i + 1) for i in range(60) if i % 20 != 19] + [(rng.randrange(100, 160), rng.randrange(100, 160)) for _ in range(45)] + [(7, 7)]
