@@ -10,7 +10,7 @@ Bands of r coordinates are joined. To stay linear, each bucket names its smalles
 members of its buckets, so every candidate pair meets in some group. Inside a group all similarities are computed exactly from the
 shingles (a matrix product over shared shingles; a shingle that occurs c times is c elements there, which makes the count of common elements the
 weighted intersection) and only stars of true links leave it. A group over ``GROUP_BYTES`` is cut into blocks, and each block meets the hub.
-Members travel as texts, which take a third of the room of their shingles' hashes, and are shingled where they meet.
+Members travel as texts, which take about half the room of their shingles' hashes, and are shingled where they meet.
 
 Members that this leaves outside such a group's largest component must still meet the others. If they fill at most ``DIRECT`` blocks, each of these
 meets every block of the group, a bounded number of rows per member. If they are more, the members of the group get finer bands (more
