@@ -258,6 +258,13 @@ def test_set_top_k_joins_classes_of_equal_sets(spark):
     assert rows(copies) == 2 * rows(df)
 
 
+def test_posting_top_k_asks_for_every_part(spark, sf):
+    seen = W.QUERIES["f_topk_posting"](spark, sf)
+    parts = [r[0] for r in spark.read.parquet(f"{sf}/part.parquet").select("p_partkey").collect()]
+    assert sorted(r[0] for r in seen.select("query").distinct().collect()) == sorted(parts)
+    test_against_the_other_engine(spark, sf, "f_topk_posting")
+
+
 def test_sequence_links_against_all_pairs(spark, monkeypatch):
     def edit(a, b):
         row = list(range(len(b) + 1))
