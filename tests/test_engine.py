@@ -265,6 +265,39 @@ def test_posting_top_k_asks_for_every_part(spark, sf):
     test_against_the_other_engine(spark, sf, "f_topk_posting")
 
 
+@pytest.mark.parametrize("kind", ["extended_jaccard", "cosine", "overlap"])
+@pytest.mark.parametrize("small_set", [8, 3, 0])
+def test_set_top_k_of_mixed_sizes_against_all_pairs(spark, monkeypatch, kind, small_set):
+    monkeypatch.setattr(topk, "SMALL_SET", small_set)
+    rng = random.Random(small_set)
+    sets = {i: frozenset(rng.sample(["a", "b", "ab", "1:a", "c", "d", "", "é"], rng.randrange(1, 7))) for i in range(150)} | {150: frozenset([None]), 151: frozenset([None, "a"])}
+    df = spark.createDataFrame([(i, list(f)) for i, f in sets.items()], "k long, f array<string>").repartition(3)
+    got = sorted((r["query"], r["rank"], r.k, round(r.similarity, 6)) for r in topk.set_top_k(df, "k", "f", 5, kind).collect())
+
+    def like(x, y):
+        n = len((x & y) - {None})
+        return n / {"extended_jaccard": len(x) + len(y) - n, "cosine": (len(x) * len(y)) ** 0.5, "overlap": min(len(x), len(y))}[kind]
+
+    want = []
+    for q, x in sets.items():
+        near = [(-round(like(x, y), 6), i) for i, y in sets.items() if i != q and like(x, y) > 0]
+        want += [(q, n, i, -s) for n, (s, i) in enumerate(sorted(near)[:5], 1)]
+    assert got == sorted(want)
+
+
+def test_small_sets_meet_by_subsets(spark, monkeypatch):
+    """All sets share a term: the pairs that share it only are not made, and no set needs a round for fewer terms than its best classes share."""
+    rounds, tables, write = [], [], topk.written
+    monkeypatch.setattr(topk, "written", lambda df, name: tables.append((name, write(df, name))) or tables[-1][1])
+    subsets = topk._subsets
+    monkeypatch.setattr(topk, "_subsets", lambda size: rounds.append(size) or subsets(size))
+    sets = [["all", f"x{i}", f"y{j}"] for i in range(12) for j in range(12)]
+    df = spark.createDataFrame(list(enumerate(sets)), "k long, f array<string>")
+    rows = topk.set_top_k(df, "k", "f", 10, "extended_jaccard").collect()
+    assert len(rows) == 1440 and {r.similarity for r in rows} == {0.5}
+    assert set(rounds) == {2} and [t.count() for name, t in tables if name == "subsets"] == [144]
+
+
 def test_sequence_links_against_all_pairs(spark, monkeypatch):
     def edit(a, b):
         row = list(range(len(b) + 1))
