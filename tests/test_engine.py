@@ -320,6 +320,45 @@ def test_sequence_links_against_all_pairs(spark, monkeypatch):
         assert sorted(map(tuple, topk.sequence_links(df, "k", t).collect())) == want
 
 
+@pytest.mark.parametrize("bits", [2**29, 0])
+def test_edit_distances_within_a_threshold(monkeypatch, bits):
+    """Pairs lie side by side in words: any lengths, alphabets and places in a word; exact within the threshold and never too small."""
+    monkeypatch.setattr(topk, "TABLE_BITS", bits)
+    monkeypatch.setattr(topk, "LANES", 128)
+    monkeypatch.setattr(topk, "CELLS", 2**8)
+
+    def edit(a, b):
+        row = topk.np.arange(len(b) + 1)
+        for i, x in enumerate(a, 1):
+            last, row = row, topk.np.minimum(row + 1, topk.np.concatenate(([i], row[:-1] + (b != x))))
+            row[0] = i
+            row = topk.np.minimum.accumulate(row - topk.np.arange(len(row))) + topk.np.arange(len(row))
+        return int(row[-1])
+
+    rng = topk.np.random.default_rng(4)
+    x = [rng.integers(0, k, n) for k in (1, 3, 300) for n in [0, 1, 2, 17, 40, 40, 41, 63, 64, 65, 130, 300]] + [rng.integers(0, 5, 66) for _ in range(150)]
+    y = [a[rng.random(len(a)) < 0.7] for a in x[::2]] + [rng.integers(0, 5, n) for n in (66, 66, 70, 280)] + [topk.np.array([], int)]
+    want = topk.np.array([[edit(a, b) for b in y] for a in x])
+    worst = topk.np.maximum(1, [[max(len(a), len(b)) for b in y] for a in x])
+    assert (topk.edit_distances(x, y) == want).all() and (topk.edit_distances(y, x) == want.T).all()
+    for t in (0.2, 0.5, 0.9, 1.0):
+        got, near = topk.edit_distances(x, y, t), 1 - want / worst >= t - 1e-12
+        assert (got[near] == want[near]).all() and (got >= want).all()
+        assert ((1 - got / worst >= t - 1e-12) == near).all()
+
+
+def test_sequence_links_of_long_symbols_and_many_blocks(spark, monkeypatch):
+    monkeypatch.setattr(topk, "SYMBOLS", 300)
+    rng = random.Random(3)
+    words = ["", "a", "ab", "b", "é,", None, *(f"s{i}" for i in range(300))]
+    seqs = [rng.choices(words[: rng.choice([3, 6, 306])], k=rng.choice([1, 3, 8, 9, 30])) for _ in range(140)] + [[f"s{i}" for i in range(300)], [f"s{i}" for i in range(299)]]
+    df = spark.createDataFrame(list(enumerate(seqs)), "k long, seq array<string>")
+    place = {w: i for i, w in enumerate(words)}
+    like = topk.edit_distances(*[[topk.np.array([place[w] for w in s]) for s in seqs]] * 2) / topk.np.array([[max(len(a), len(b)) for b in seqs] for a in seqs])
+    want = [(i, seqs.index(s), seqs.count(s), int((1 - like[i] >= 0.4 - 1e-12).sum()) - 1) for i, s in enumerate(seqs)]
+    assert sorted(map(tuple, topk.sequence_links(df, "k", 0.4).collect())) == want
+
+
 #: Queries whose result must come from rows of given tables (at least one input file of the final plan), as their SQL says.
 FROM_TABLES = ("f_measures", "h_max_depth", "kb_antonyms", "kb_attributes", "kb_methods", "kb_ontologies", "kb_read_lexical", "kb_relationships", "m_binary_toy")
 
